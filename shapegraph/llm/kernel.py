@@ -115,10 +115,12 @@ def window_hashes(words: np.ndarray, width: int) -> np.ndarray:
     """Hashes of all windows of ``width`` successive words; windows over a row's end are the caller's to skip."""
     if len(words) < width:
         return np.zeros(0, np.uint64)
+    # odd factors without a common pattern: those of a progression would make repeated words collide
+    factors = mix64(np.arange(1, width + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
     with np.errstate(over="ignore"):
         total = np.zeros(len(words) - width + 1, np.uint64)
         for k in range(width):
-            total += words[k : len(words) - width + 1 + k] * (np.uint64(0x9E3779B97F4A7C15) * np.uint64(2 * k + 1) | np.uint64(1))
+            total += words[k : len(words) - width + 1 + k] * factors[k]
     return mix64(total + np.uint64(width))
 
 
