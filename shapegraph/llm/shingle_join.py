@@ -47,7 +47,7 @@ class JoinParams:
     width: int = 5
     percent: int = 75
     cells: int = 1 << 20
-    small_group: int = 24
+    small_group: int = 8
     block: int = 1024
 
 
@@ -233,11 +233,11 @@ def verified(pairs: DataFrame, texts: DataFrame, params: JoinParams) -> DataFram
     held = kept(texts.join(wanted, "doc_id", "left_semi").distinct())
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets = _SetMemo(params.width)
         for batch in batches:
-            good: list[bool] = []
-            sides = [_sets_by_row(batch.column(k), params.width) for k in (2, 3)]
-            for x, y in zip(*sides, strict=True):
-                good.append(linked(x, y, params.percent))
+            a, b = (batch.column(k).to_pylist() for k in (0, 1))
+            texts_a, texts_b = kernel.strings(batch.column(2)), kernel.strings(batch.column(3))
+            good = [linked(sets.of(i, texts_a, k), sets.of(j, texts_b, k), params.percent) for k, (i, j) in enumerate(zip(a, b, strict=True))]
             yield batch.select([0, 1]).filter(pa.array(good, pa.bool_()))
 
     named = lambda side: held.select(F.col("doc_id").alias(side), F.col("text").alias(f"text_{side}"))
@@ -245,13 +245,24 @@ def verified(pairs: DataFrame, texts: DataFrame, params: JoinParams) -> DataFram
     return both.mapInArrow(check, "a long, b long").distinct()
 
 
-def _sets_by_row(column: pa.Array, width: int) -> Iterator[np.ndarray]:
-    last: tuple[bytes, np.ndarray] | None = None
-    for text in kernel.strings(column):
-        value = text.as_py()
-        if last is None or last[0] != value:
-            last = (value, next(shingle_sets(np.frombuffer(value, np.uint8), np.array([0, len(value)]), width)))
-        yield last[1]
+class _SetMemo:
+    """Sets of the texts met lately, by document; of bounded size."""
+
+    def __init__(self, width: int, most: int = 2_000_000):
+        self.width, self.most, self.held, self.size = width, most, {}, 0
+
+    def of(self, doc: int, texts: pa.Array, at: int) -> np.ndarray:
+        text = texts[at].as_buffer()
+        key = (doc, text.size)
+        found = self.held.get(key)
+        if found is None or found[0] != text.to_pybytes():
+            own = next(shingle_sets(np.frombuffer(text, np.uint8), np.array([0, text.size]), self.width))
+            if self.size > self.most:
+                self.held.clear()
+                self.size = 0
+            found = self.held[key] = (text.to_pybytes(), own)
+            self.size += len(own) + text.size // 8
+        return found[1]
 
 
 def _different(size_a, map_a, size_b, map_b, percent: int) -> np.ndarray:
@@ -351,11 +362,11 @@ def _across(members: DataFrame, member: DataFrame, sized: DataFrame, links: Data
     """Links between different components within large groups: the exact second round."""
     found = components(links.toDF("u", "v"))
     group = members.select("token", F.col("a").alias("doc_id"), F.col("b").alias("place")).join(member, "doc_id")
-    group = group.groupBy("token", "rep").agg(F.min("place").alias("place"))
-    group = group.join(sized.select("rep", F.col("n_shingles").alias("size"), "bitmap"), "rep").join(found.withColumnRenamed("node", "rep"), "rep", "left")
-    group = group.withColumn("comp", F.coalesce("component", "rep")).drop("component")
-    counts = group.groupBy("token").agg(F.count("*").alias("n"), F.countDistinct("comp").alias("n_comps")).where("n_comps > 1")
-    group = group.join(counts, "token").withColumn("blocks", F.ceil(F.col("n") / (params.block // 2)).cast("int"))
+    group = group.groupBy("token", "rep").agg(F.min("place").alias("place")).join(found.withColumnRenamed("node", "rep"), "rep", "left")
+    group = group.select("token", "rep", "place", F.coalesce("component", "rep").alias("comp"))
+    counts = group.groupBy("token").agg(F.count("*").alias("n"), F.min("comp").alias("low"), F.max("comp").alias("high")).where("low < high").select("token", "n")
+    group = group.join(counts, "token").join(sized.select("rep", F.col("n_shingles").alias("size"), "bitmap"), "rep")
+    group = group.withColumn("blocks", F.ceil(F.col("n") / (params.block // 2)).cast("int"))
     group = group.withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
     other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
     group = group.withColumn("other", other).select("token", "rep", "size", "place", "comp", "bitmap", "block", F.least("block", "other").alias("block_i"), F.greatest("block", "other").alias("block_j"))
