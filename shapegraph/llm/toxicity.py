@@ -44,7 +44,8 @@ class ToxicityParams:
     ridge: float = 1e-6
     sparsity: float = 2e-4
     min_docs: int = 3
-    steps: int = 300
+    screen: float = 1.0
+    steps: int = 400
     threshold: float = 0.7
 
 
@@ -119,6 +120,10 @@ def fit(row: np.ndarray, slot: np.ndarray, y: np.ndarray, params: ToxicityParams
     row, slot = pairs >> params.bits, pairs & (width - 1)
     docs_with = np.bincount(slot, minlength=width)
     frequent = (docs_with >= params.min_docs) & (docs_with <= 0.5 * n)
+    # screened: words whose share of toxic texts is within ``screen`` deviations of the mean can't gain a weight worth having
+    toxic_with, mean = np.bincount(slot, y[row], width), float(y.mean())
+    frequent &= np.abs(toxic_with - mean * docs_with) >= params.screen * np.sqrt(np.maximum(docs_with, 1) * mean * (1 - mean))
+    frequent[[t for family in families for t in term_slots(family, params.bits)]] = True
     use = frequent[slot]
     index = np.full(width, -1)
     names = np.unique(slot[use])
@@ -130,10 +135,23 @@ def fit(row: np.ndarray, slot: np.ndarray, y: np.ndarray, params: ToxicityParams
     def gap(w: np.ndarray) -> np.ndarray:
         return np.append(w, 0.0)[swaps[:, 0]] - np.append(w, 0.0)[swaps[:, 1]]
 
+    def bend(v: np.ndarray) -> np.ndarray:
+        """The gradient's change along ``v`` at its steepest."""
+        moved = 0.25 * np.bincount(column, np.bincount(row, v[column], n)[row], k) / n + params.ridge * v
+        if len(swaps):
+            change = 2 * params.fairness * gap(v) / len(swaps)
+            moved += np.bincount(np.where(swaps < 0, k, swaps).T.ravel(), np.concatenate([change, -change]), k + 1)[:k]
+        return moved
+
     w, ahead, momentum = np.zeros(k), np.zeros(k), 1.0
-    rarity = 1 / np.sqrt(np.maximum(docs_with[names], 1))
-    size = np.maximum(np.bincount(row, minlength=n), 1)
-    step = 4.0 / max(1.0, float(np.percentile(size, 95)) / 4)
+    pace = np.sqrt(n / np.maximum(docs_with[names], 1))  # rarer words move faster
+    v = np.sqrt(pace) / max(1.0, float(np.linalg.norm(np.sqrt(pace))))
+    steepest = 1.0
+    for _ in range(30):
+        v = np.sqrt(pace) * bend(np.sqrt(pace) * v)
+        steepest = float(np.linalg.norm(v)) or 1.0
+        v /= steepest
+    step = 1 / (1.1 * steepest)
     for _ in range(params.steps):
         z = np.bincount(row, ahead[column], n) + bias
         residual = 1 / (1 + np.exp(-np.clip(z, -30, 30))) - y
@@ -143,8 +161,8 @@ def fit(row: np.ndarray, slot: np.ndarray, y: np.ndarray, params: ToxicityParams
             both = np.bincount(np.where(swaps < 0, k, swaps).T.ravel(), np.concatenate([change, -change]), k + 1)
             grad += both[:k]
         bias -= 0.5 * float(residual.mean())
-        moved = ahead - step * grad * rarity * np.sqrt(n)
-        limit = step * params.sparsity * rarity * np.sqrt(n)
+        moved = ahead - step * grad * pace
+        limit = step * params.sparsity * pace
         moved = np.sign(moved) * np.maximum(np.abs(moved) - limit, 0)
         following = (1 + np.sqrt(1 + 4 * momentum**2)) / 2
         ahead = moved + (momentum - 1) / following * (moved - w)
