@@ -98,15 +98,21 @@ def presence(row: np.ndarray, slot: np.ndarray, bits: int, weights: np.ndarray |
     return np.unique(np.concatenate([pairs, repeats]))
 
 
-def term_slots(terms: tuple[str, ...], bits: int) -> list[int]:
-    data = [t.encode() for t in terms]
-    offsets = np.cumsum([0, *map(len, data)])
-    return word_slots(np.frombuffer(b"".join(data), np.uint8), offsets, bits)[1][: len(terms)].tolist()
+def term_slots(term: str, bits: int) -> list[int]:
+    """All slots that a mention of the term sets: its word's, its beginnings'."""
+    data = term.encode()
+    return word_slots(np.frombuffer(data, np.uint8), np.array([0, len(data)]), bits)[1].tolist()
 
 
-def counterfactuals(row: np.ndarray, slot: np.ndarray, families: tuple[tuple[str, ...], ...], bits: int) -> list[tuple[int, int]]:
-    """(term, other term) slots for each mention of an identity term in a labelled row: what a swap takes away and brings."""
-    return [(mine, other) for family in families for slots in [term_slots(family, bits)] for mine in slots for _ in range(int(len(np.unique(row[slot == mine])))) for other in slots if other != mine]
+def counterfactuals(row: np.ndarray, slot: np.ndarray, families: tuple[tuple[str, ...], ...], bits: int) -> list[tuple[int, list[int], list[int]]]:
+    """(texts, slots taken away, slots brought in) for each swap of a term that labelled texts mention by another of its family."""
+    found = []
+    for family in families:
+        slots = {term: term_slots(term, bits) for term in family}
+        for term, mine in slots.items():
+            if texts := len(np.unique(row[slot == mine[0]])):
+                found += [(texts, mine, other) for name, other in slots.items() if name != term]
+    return found
 
 
 def fit(row: np.ndarray, slot: np.ndarray, y: np.ndarray, params: ToxicityParams = ToxicityParams(), families: tuple[tuple[str, ...], ...] = IDENTITY_TERMS) -> ToxicityModel:
@@ -123,25 +129,29 @@ def fit(row: np.ndarray, slot: np.ndarray, y: np.ndarray, params: ToxicityParams
     # screened: words whose share of toxic texts is within ``screen`` deviations of the mean can't gain a weight worth having
     toxic_with, mean = np.bincount(slot, y[row], width), float(y.mean())
     frequent &= np.abs(toxic_with - mean * docs_with) >= params.screen * np.sqrt(np.maximum(docs_with, 1) * mean * (1 - mean))
-    frequent[[t for family in families for t in term_slots(family, params.bits)]] = True
+    frequent[[t for family in families for term in family for t in term_slots(term, params.bits)]] = True
     use = frequent[slot]
     index = np.full(width, -1)
     names = np.unique(slot[use])
     index[names] = np.arange(len(names))
+    row_all, slot_all = row, slot
     row, column = row[use], index[slot[use]]
-    swaps = np.array([(index[a], index[b]) for a, b in counterfactuals(pairs >> params.bits, pairs & (width - 1), families, params.bits)], np.int64).reshape(-1, 2)
+    swaps = counterfactuals(row_all, slot_all, families, params.bits)
+    parts = [(i, index[t], sign) for i, (_, mine, other) in enumerate(swaps) for sign, own in ((1.0, mine), (-1.0, other)) for t in own if index[t] >= 0]
+    swap_row, swap_column, swap_sign = (np.array([x[j] for x in parts], kind) for j, kind in enumerate((np.int64, np.int64, float)))
+    times = np.array([x[0] for x in swaps], float)
     k = len(names)
 
-    def gap(w: np.ndarray) -> np.ndarray:
-        return np.append(w, 0.0)[swaps[:, 0]] - np.append(w, 0.0)[swaps[:, 1]]
+    def fair(v: np.ndarray) -> np.ndarray:
+        """The gradient of fairness * mean squared change of the logit by a swap."""
+        if not parts:
+            return np.zeros(k)
+        change = np.bincount(swap_row, swap_sign * v[swap_column], len(swaps))
+        return np.bincount(swap_column, swap_sign * (2 * params.fairness * times / times.sum() * change)[swap_row], k)
 
     def bend(v: np.ndarray) -> np.ndarray:
         """The gradient's change along ``v`` at its steepest."""
-        moved = 0.25 * np.bincount(column, np.bincount(row, v[column], n)[row], k) / n + params.ridge * v
-        if len(swaps):
-            change = 2 * params.fairness * gap(v) / len(swaps)
-            moved += np.bincount(np.where(swaps < 0, k, swaps).T.ravel(), np.concatenate([change, -change]), k + 1)[:k]
-        return moved
+        return 0.25 * np.bincount(column, np.bincount(row, v[column], n)[row], k) / n + params.ridge * v + fair(v)
 
     w, ahead, momentum = np.zeros(k), np.zeros(k), 1.0
     pace = np.sqrt(n / np.maximum(docs_with[names], 1))  # rarer words move faster
@@ -155,11 +165,7 @@ def fit(row: np.ndarray, slot: np.ndarray, y: np.ndarray, params: ToxicityParams
     for _ in range(params.steps):
         z = np.bincount(row, ahead[column], n) + bias
         residual = 1 / (1 + np.exp(-np.clip(z, -30, 30))) - y
-        grad = np.bincount(column, residual[row], k) / n + params.ridge * ahead
-        if len(swaps):
-            change = 2 * params.fairness * gap(ahead) / len(swaps)
-            both = np.bincount(np.where(swaps < 0, k, swaps).T.ravel(), np.concatenate([change, -change]), k + 1)
-            grad += both[:k]
+        grad = np.bincount(column, residual[row], k) / n + params.ridge * ahead + fair(ahead)
         bias -= 0.5 * float(residual.mean())
         moved = ahead - step * grad * pace
         limit = step * params.sparsity * pace
