@@ -4,7 +4,7 @@ A tolerant walk over the markup keeps a stack of block elements. Menus, headers,
 adverts, forms, scripts, styles and reader comments go by element, role, class or id. Every other container's
 subtree is hashed; subtrees are counted for each host in Spark by the distinct pages (told apart by their
 text) that hold them, and those on ``min_pages`` or more are deleted as template. Where a page marks its
-article, or else its main part, only that part counts, and paragraphs and headings in it are never deleted
+article, or else its main part, only that part counts, and paragraphs, headings and lists in it are never deleted
 as template.
 
 Character references are decoded, white space inside a block becomes one space, blocks are trimmed and
@@ -37,7 +37,7 @@ BLOCK = frozenset(
     "address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hgroup html legend li main menu nav ol optgroup option p pre section summary table tbody td tfoot th thead tr ul".split()
 )
 DROPPED = frozenset("nav aside footer form button canvas dialog menu head object audio video datalist map fieldset".split())
-PROSE = frozenset("p h1 h2 h3 h4 h5 h6 li dd dt pre blockquote td th tr tbody thead tfoot caption figcaption summary html body article main".split())
+PROSE = frozenset("header hgroup ul ol dl p h1 h2 h3 h4 h5 h6 li dd dt pre blockquote td th tr tbody thead tfoot caption figcaption summary html body article main".split())
 DROPPED_ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar toolbar".split())
 # fixed values: words of a class or id that mark what isn't main text
 DROPPED_WORDS = frozenset(
