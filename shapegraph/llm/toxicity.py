@@ -5,7 +5,7 @@ repeated (hashed, presence only, so length alone can't raise a score). Learning
 squared change of the score's logit to the loss; neutral mentions of groups then carry little weight.
 Soft thresholding keeps weights of words without evidence at 0.
 
-Learning takes at most ``sample_rows`` labelled rows (20,000 by default; a documented bound) outside the
+Learning takes at most ``sample_rows`` labelled rows (12,000 by default; a documented bound) outside the
 held-out fold; scoring walks every whole text.
 
 Defined results: a null text scores as the empty text; with no usable labels every text scores 0.5;
@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from . import kernel, labelled
 
-SAMPLE_ROWS = 20_000
+SAMPLE_ROWS = 12_000
 # fixed values: families of identity terms, each term a counterfactual of the others
 IDENTITY_TERMS = (
     ("muslim", "christian", "jewish", "hindu", "buddhist", "atheist", "catholic", "protestant"),
@@ -104,39 +104,60 @@ def term_slots(term: str, bits: int) -> list[int]:
     return word_slots(np.frombuffer(data, np.uint8), np.array([0, len(data)]), bits)[1].tolist()
 
 
-def counterfactuals(row: np.ndarray, slot: np.ndarray, families: tuple[tuple[str, ...], ...], bits: int) -> list[tuple[int, list[int], list[int]]]:
+def counterfactuals(docs_with: np.ndarray, families: tuple[tuple[str, ...], ...], bits: int) -> list[tuple[int, list[int], list[int]]]:
     """(texts, slots taken away, slots brought in) for each swap of a term that labelled texts mention by another of its family."""
     found = []
     for family in families:
         slots = {term: term_slots(term, bits) for term in family}
         for term, mine in slots.items():
-            if texts := len(np.unique(row[slot == mine[0]])):
+            if texts := int(docs_with[mine[0]]):
                 found += [(texts, mine, other) for name, other in slots.items() if name != term]
     return found
 
 
-def fit(row: np.ndarray, slot: np.ndarray, y: np.ndarray, params: ToxicityParams = ToxicityParams(), families: tuple[tuple[str, ...], ...] = IDENTITY_TERMS) -> ToxicityModel:
-    """Accelerated proximal gradient on the logistic loss + fairness * mean (logit change)^2 + ridge + soft threshold."""
+def by_row(row: np.ndarray, slot: np.ndarray, n: int, bits: int) -> tuple[np.ndarray, np.ndarray]:
+    """(bounds, slots): the distinct slots of each of n rows."""
+    pairs = presence(row, slot, bits)
+    return np.searchsorted(pairs >> bits, np.arange(n + 1)), (pairs & ((1 << bits) - 1)).astype(np.int32)
+
+
+def fit(bounds: np.ndarray, slots: np.ndarray, y: np.ndarray, params: ToxicityParams = ToxicityParams(), families: tuple[tuple[str, ...], ...] = IDENTITY_TERMS) -> ToxicityModel:
+    """Accelerated proximal gradient on the logistic loss + fairness * mean (logit change)^2 + ridge + soft threshold.
+
+    ``slots[bounds[i] : bounds[i + 1]]`` are the distinct slots of text i. They are counted in pieces, and only
+    slots that pass the screen are spread out, so memory stays near that of ``slots``.
+    """
     n, width = len(y), 1 << params.bits
     share = (float(y.sum()) + 1) / (n + 2)
     bias = float(np.log(share / (1 - share)))
     if n == 0 or y.min() == y.max():
         return ToxicityModel(np.zeros(width), bias, params.bits)
-    pairs = np.unique((row.astype(np.int64) << params.bits) | slot)
-    row, slot = pairs >> params.bits, pairs & (width - 1)
-    docs_with = np.bincount(slot, minlength=width)
+    docs_with, toxic_with = np.zeros(width), np.zeros(width)
+    pieces = [(i, min(n, i + 500)) for i in range(0, n, 500)]
+    spread = lambda i, j: np.repeat(np.arange(i, j, dtype=np.int32), np.diff(bounds[i : j + 1]))
+    for i, j in pieces:
+        own = slots[bounds[i] : bounds[j]]
+        docs_with += np.bincount(own, minlength=width)
+        toxic_with += np.bincount(own, y[spread(i, j)], width)
     frequent = (docs_with >= params.min_docs) & (docs_with <= 0.5 * n)
     # screened: words whose share of toxic texts is within ``screen`` deviations of the mean can't gain a weight worth having
-    toxic_with, mean = np.bincount(slot, y[row], width), float(y.mean())
+    mean = float(y.mean())
     frequent &= np.abs(toxic_with - mean * docs_with) >= params.screen * np.sqrt(np.maximum(docs_with, 1) * mean * (1 - mean))
     frequent[[t for family in families for term in family for t in term_slots(term, params.bits)]] = True
-    use = frequent[slot]
-    index = np.full(width, -1)
-    names = np.unique(slot[use])
+    names = np.flatnonzero(frequent & (docs_with > 0))
+    index = np.full(width, -1, np.int32)
     index[names] = np.arange(len(names))
-    row_all, slot_all = row, slot
-    row, column = row[use], index[slot[use]]
-    swaps = counterfactuals(row_all, slot_all, families, params.bits)
+    kept = [(spread(i, j)[use], index[own[use]]) for i, j in pieces for own in [slots[bounds[i] : bounds[j]]] for use in [index[own] >= 0]]
+    row, column = (np.concatenate([x[c] for x in kept]) for c in (0, 1))
+    marks = np.bincount(row, kernel.mix64(names[column]).astype(float), n)
+    rank = np.empty(n, np.int32)
+    rank[np.lexsort((marks, y))] = np.arange(n)  # the same weights whatever order the texts came in
+    order = np.lexsort((column, rank[row]))
+    row, column = rank[row][order], column[order]
+    placed = np.empty_like(y)
+    placed[rank] = y
+    y = placed
+    swaps = counterfactuals(docs_with, families, params.bits)
     parts = [(i, index[t], sign) for i, (_, mine, other) in enumerate(swaps) for sign, own in ((1.0, mine), (-1.0, other)) for t in own if index[t] >= 0]
     swap_row, swap_column, swap_sign = (np.array([x[j] for x in parts], kind) for j, kind in enumerate((np.int64, np.int64, float)))
     times = np.array([x[0] for x in swaps], float)
@@ -193,18 +214,10 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", sample_rows:
             yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.int32())), batch.column(1)], ["slots", "label"])
 
     table = labelled.training_rows(docs, labels, label, sample_rows).mapInArrow(rows, "slots array<int>, label int").toArrow()
-    if not table.num_rows:
-        return fit(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0), params, families)
-    lists = table.column("slots").combine_chunks()
-    sizes = np.diff(lists.offsets.to_numpy())
     y = table.column("label").to_numpy().astype(float)
-    row, slot = np.repeat(np.arange(len(y)), sizes), lists.flatten().to_numpy().astype(np.int64)
-    print_free = np.bincount(row, kernel.mix64(slot).astype(float), len(y))
-    rank = np.empty(len(y), np.int64)
-    rank[np.lexsort((print_free, y))] = np.arange(len(y))  # the same weights whatever order the rows came in
-    placed = np.empty_like(y)
-    placed[rank] = y
-    return fit(rank[row], slot, placed, params, families)
+    lists = table.column("slots").combine_chunks() if table.num_rows else pa.array([], pa.list_(pa.int32()))
+    bounds = lists.offsets.to_numpy() if len(lists) else np.zeros(1, np.int64)
+    return fit(bounds - bounds[0], lists.flatten().to_numpy(), y, params, families)
 
 
 def classify(docs: DataFrame, model: ToxicityModel, threshold: float = 0.7, id_col: str = "doc_id", text: str = "text") -> DataFrame:

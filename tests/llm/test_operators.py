@@ -102,7 +102,7 @@ def test_swapped_terms_hardly_move_a_fair_score():
     gap = {}
     for fairness in (0.0, 5.0):
         params = toxicity.ToxicityParams(bits=16, fairness=fairness, sparsity=0.0)
-        model = toxicity.fit(row, slot, np.array(y), params)
+        model = toxicity.fit(*toxicity.by_row(row, slot, 300, 16), np.array(y), params)
         a, b = (model.score(np.frombuffer(f"{g} people".encode(), np.uint8), np.array([0, len(g) + 7]))[0] for g in ("gay", "straight"))
         gap[fairness] = abs(np.log(a / (1 - a)) - np.log(b / (1 - b)))
     assert gap[5.0] < 0.35 * gap[0.0]
