@@ -147,6 +147,9 @@ def walk(page: str, dead: frozenset[int] | set[int] = frozenset()) -> tuple[list
                     break
                 if not block and stack[depth].name in BLOCK:
                     break
+            else:
+                if block and not stack[-1].unwanted:
+                    flush()  # a closing tag with nothing to close still parts two blocks
             continue
         top = stack[-1]
         if block:
