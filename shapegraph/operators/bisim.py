@@ -44,10 +44,11 @@ def _fold(seed: int, *columns: str) -> Column:
     return F.bit_xor(F.xxhash64(F.lit(seed), *columns))
 
 
-def _signatures(steps: DataFrame, state: DataFrame) -> DataFrame:
-    """(v, x1, x2): the folded set of steps and neighbours' blocks; a neighbour without steps is in the still block."""
+def _signatures(steps: DataFrame, state: DataFrame, still: tuple[Column, Column] | None = None) -> DataFrame:
+    """(v, x1, x2): the folded set of steps and neighbours' blocks; a neighbour without steps is in the block ``still``."""
+    s1, s2 = still or (F.lit(0), F.lit(0))
     near = steps.join(state.select(F.col("v").alias("w"), "b1", "b2"), "w", "left")
-    near = near.select("v", "step", F.coalesce("b1", F.lit(0)).alias("b1"), F.coalesce("b2", F.lit(0)).alias("b2")).distinct()
+    near = near.select("v", "step", F.coalesce("b1", s1).alias("b1"), F.coalesce("b2", s2).alias("b2")).distinct()
     return near.groupBy("v").agg(_fold(1, "step", "b1", "b2").alias("x1"), _fold(2, "step", "b1", "b2").alias("x2"))
 
 
@@ -73,29 +74,36 @@ def refine(triples: DataFrame, scope: LabelScope, *, max_rounds: int | None = No
         mark = lambda d: d.join(named, "v", "left").select("v", F.coalesce("s1", "b1").alias("b1"), F.coalesce("s2", "b2").alias("b2"))
         start, still = mark(start.unionAll(still)), still.limit(0)
     state = kept(start)
-    found = _frontier(steps, state, max_rounds) if mode == "frontier" else _by_signature(steps, state, max_rounds)
-    state, sizes, stable = found
-    full = state.select("v", "b1", "b2").unionAll(still)
+    apart = int(not still.isEmpty())
+    found = _frontier(steps, state, max_rounds) if mode == "frontier" else _by_signature(steps, state, max_rounds, apart)
+    state, sizes, stable, name = found
+    full = state.select("v", "b1", "b2").unionAll(still.select("v", name[0].cast("long").alias("b1"), name[1].cast("long").alias("b2")))
     names = full.groupBy("b1", "b2").agg(F.min("v").alias("block"))
     table = kept(full.join(names, ["b1", "b2"]).select("v", "block"))
     return Blocks(table, scope, len(sizes), stable, tuple(sizes))
 
 
-def _by_signature(steps: DataFrame, state: DataFrame, max_rounds: int | None) -> tuple[DataFrame, list[int], bool]:
-    sizes, count = [], _count(state)
+def _by_signature(steps: DataFrame, state: DataFrame, max_rounds: int | None, apart: int) -> tuple[DataFrame, list[int], bool, tuple[Column, Column]]:
+    """Rounds from one block of all vertices; ``apart`` is 1 if there are vertices without a step, which the first round parts from the others."""
+    spark, name, zero = steps.sparkSession, (1, 1), F.lit(0).cast("long")
+    still = (F.lit(1).cast("long"), F.lit(1).cast("long"))
+    sizes, count = [], max(1, _count(state))
     while max_rounds is None or len(sizes) < max_rounds:
-        joined = state.join(_signatures(steps, state), "v", "left")
-        folded = [F.coalesce(c, F.lit(0)) for c in ("x1", "x2")]
+        joined = state.join(_signatures(steps, state, still), "v", "left")
+        folded = [F.coalesce(c, zero) for c in ("x1", "x2")]
         state = kept(joined.select("v", F.xxhash64(F.lit(3), "b1", "b2", *folded).alias("b1"), F.xxhash64(F.lit(4), "b1", "b2", *folded).alias("b2")))
-        now = _count(state)
+        name = tuple(spark.sql(f"select xxhash64(3, {name[0]}L, {name[1]}L, 0L, 0L), xxhash64(4, {name[0]}L, {name[1]}L, 0L, 0L)").first())  # constants, no job
+        still = (F.lit(name[0]).cast("long"), F.lit(name[1]).cast("long"))
+        now = _count(state) + apart
         sizes.append(now)
         if now == count:
-            return state, sizes, True
+            return state, sizes, True, still
         count = now
-    return state, sizes, False
+    return state, sizes, False, still
 
 
-def _frontier(steps: DataFrame, state: DataFrame, max_rounds: int | None) -> tuple[DataFrame, list[int], bool]:
+def _frontier(steps: DataFrame, state: DataFrame, max_rounds: int | None) -> tuple[DataFrame, list[int], bool, tuple[Column, Column]]:
+    zero = (F.lit(0), F.lit(0))
     state = state.select("v", "b1", "b2", F.lit(0).cast("long").alias("x1"), F.lit(0).cast("long").alias("x2"))
     dirty, sizes = steps.select("v").distinct(), []
     while max_rounds is None or len(sizes) < max_rounds:
@@ -110,9 +118,9 @@ def _frontier(steps: DataFrame, state: DataFrame, max_rounds: int | None) -> tup
         sizes.append(_count(state))
         news = moved.where("left_block").select(F.col("v").alias("w"))
         if news.isEmpty():
-            return state, sizes, True
+            return state, sizes, True, zero
         dirty = steps.join(news, "w", "left_semi").select("v").distinct()
-    return state, sizes, False
+    return state, sizes, False, zero
 
 
 def unstable(triples: DataFrame, blocks: DataFrame, scope: LabelScope) -> DataFrame:
