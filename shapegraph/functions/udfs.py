@@ -7,15 +7,16 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def term_kind_arrow(terms: pd.Series) -> pd.Series:
     return terms.where(~terms.str.startswith('"'), "lit").str.split(":", n=1).str[0]
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def edge_entropy(counts: pd.Series) -> float:
     """Shannon entropy (bits) of the counts of a group."""
     p = counts.to_numpy(dtype=float)
@@ -23,7 +24,7 @@ def edge_entropy(counts: pd.Series) -> float:
     return float(-(p * np.log2(p)).sum()) if len(p) else 0.0
 
 
-@F.udtf(returnType="atom_no int, p string, s string, o string, in_head boolean")
+@F.udtf(returnType=T.StructType([T.StructField("atom_no", T.IntegerType()), *(T.StructField(c, T.StringType()) for c in ("p", "s", "o")), T.StructField("in_head", T.BooleanType())]))
 class ParseAtoms:
     """Rows of a pattern's atoms: ``select * from parse_atoms('x <- p(x,y)')``."""
 

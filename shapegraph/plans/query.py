@@ -128,14 +128,13 @@ def parse_bgp(text: str) -> PatternQuery:
 
 
 def classify(q: PatternQuery) -> str:
-    """atom, path, star, tree or graph, by the shape of the undirected pattern over its vertices."""
+    """atom, path (one directed chain), star (one vertex in every atom), tree or graph."""
     if len(q.atoms) == 1:
         return "atom"
-    degree = {v: sum(v in a.ends for a in q.atoms) for v in q.vertices}
     acyclic = all(a.s != a.o for a in q.atoms) and len(q.atoms) == len(q.vertices) - len(q.components()) and len({frozenset(a.ends) for a in q.atoms}) == len(q.atoms)
     if not acyclic:
         return "graph"
-    if max(degree.values()) <= 2 and not all(a.s == q.atoms[0].s for a in q.atoms):
+    if max(sum(a.s == v for a in q.atoms) for v in q.vertices) == 1 == max(sum(a.o == v for a in q.atoms) for v in q.vertices):
         return "path"
     if any(all(v in a.ends for a in q.atoms) for v in q.vertices):
         return "star"
