@@ -12,6 +12,7 @@ table gives no rows; columns other than those asked for are not read.
 
 from __future__ import annotations
 
+import heapq
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -161,7 +162,8 @@ def references(docs: DataFrame, rules: Rules = Rules(), lang: str = "lang", text
 
     gathered = docs.select(F.col(lang).cast("string").alias("lang"), F.col(text).cast("string").alias("text")).where(F.col("lang").isNotNull())
     counted = gathered.mapInArrow(gather, "lang string, word_id long, word string, n long").groupBy("lang", "word_id").agg(F.sum("n").alias("n"), F.min("word").alias("word"))
-    ranked = counted.withColumn("is_word", (F.col("word") != "").cast("int"))
+    kept_rows = counted.mapInArrow(_commonest(rules.common_words), "lang string, word_id long, n long, word string")
+    ranked = kept_rows.withColumn("is_word", (F.col("word") != "").cast("int"))
     ranked = ranked.withColumn("rank", F.row_number().over(Window.partitionBy("lang", "is_word").orderBy(F.desc("n"), "word_id")))
     rows = ranked.where((F.col("is_word") == 0) | (F.col("rank") <= rules.common_words)).collect()
     result = []
@@ -177,6 +179,28 @@ def references(docs: DataFrame, rules: Rules = Rules(), lang: str = "lang", text
     return result
 
 
+def _commonest(most: int):
+    """Each task passes on the histogram rows and its ``most`` commonest words of each language, so no task gathers a vocabulary."""
+
+    def top(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        best: dict[str, list[tuple[int, int, str]]] = {}
+        others: list[tuple[str, int, int, str]] = []
+        for batch in batches:
+            for lang, word_id, n, word in zip(*(batch.column(c).to_pylist() for c in range(4)), strict=True):
+                if not word:
+                    others.append((lang, word_id, n, word))
+                    continue
+                own = best.setdefault(lang, [])
+                own.append((-n, word_id, word))
+                if len(own) > 50 * most:
+                    own[:] = heapq.nsmallest(most, own)
+        rows = others + [(lang, word_id, -n, word) for lang, own in best.items() for n, word_id, word in heapq.nsmallest(most, own)]
+        a, b, c, d = zip(*rows, strict=True) if rows else ((), (), (), ())
+        yield pa.RecordBatch.from_arrays([pa.array(a, pa.string()), pa.array(b, pa.int64()), pa.array(c, pa.int64()), pa.array(d, pa.string())], ["lang", "word_id", "n", "word"])
+
+    return top
+
+
 def js_distance(p: np.ndarray, q: np.ndarray) -> np.ndarray:
     """The Jensen-Shannon distance (base 2, from 0 to 1) of each row of ``p`` to ``q``."""
     middle = (p + q) / 2
