@@ -37,6 +37,7 @@ from .storage import kept
 
 BITMAP = 512
 _CELLS_PER_ROW = 1 << 14
+_MARKS = 1 << 23
 
 
 @dataclass(frozen=True)
@@ -228,9 +229,24 @@ def linked(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
 
 
 def verified(pairs: DataFrame, texts: DataFrame, params: JoinParams) -> DataFrame:
-    """The pairs (a, b) whose texts link. Only texts of documents in some pair are shuffled."""
+    """The pairs (a, b) whose texts link. Only texts of documents in some pair are shuffled: a bit table of fixed size
+    holds back most others at the scan, and a semi join the rest."""
     wanted = pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct()
-    held = kept(texts.join(wanted, "doc_id", "left_semi").distinct())
+    cell = F.pmod(F.xxhash64("doc_id"), F.lit(_MARKS))
+    words = wanted.select(F.shiftright(cell, 6).alias("word"), cell.bitwiseAND(F.lit(63)).cast("int").alias("place"))
+    words = words.select("word", F.expr("shiftleft(1L, place)").alias("bit")).groupBy("word").agg(F.bit_or("bit").alias("bits")).toArrow()
+    marks = np.zeros(_MARKS // 64, np.uint64)
+    marks[words.column("word").to_numpy()] = words.column("bits").to_numpy().view(np.uint64)
+    shared = texts.sparkSession.sparkContext.broadcast(marks)
+
+    def marked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            at = batch.column(2).to_numpy()
+            hit = (shared.value[at >> 6] >> (at & 63).astype(np.uint64)) & np.uint64(1)
+            yield batch.select([0, 1]).filter(pa.array(hit == 1))
+
+    near = texts.where("doc_id is not null").select("doc_id", "text", cell.alias("cell")).mapInArrow(marked, "doc_id long, text string")
+    held = kept(near.join(wanted, "doc_id", "left_semi").distinct())
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sets = _SetMemo(params.width)
