@@ -9,6 +9,8 @@ from typing import Any
 
 from pyspark.sql import DataFrame, SparkSession
 
+_OWN: dict[str, str] = {}  # folders of sessions without the setting
+
 _BUILT: dict[tuple, Any] = {}
 
 
@@ -16,8 +18,7 @@ def shared_dir(spark: SparkSession) -> str:
     """``spark.checkpoint.dir`` of the session; a temporary folder only where none is set, as in tests."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not found:
-        found = f"file://{tempfile.mkdtemp(prefix='shared')}"
-        spark.conf.set("spark.checkpoint.dir", found)
+        found = _OWN.setdefault(spark.sparkContext.applicationId, f"file://{tempfile.gettempdir()}/shared-{uuid.uuid4().hex}")
     return found.rstrip("/")
 
 
