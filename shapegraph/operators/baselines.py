@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..plans.planner import connected_order
 from ..plans.query import Atom, PatternQuery, is_constant
-from ..storage import kept
+from ..storage import fresh_path, kept
 
 
 def _value(q: PatternQuery, v: str) -> str:
@@ -58,7 +58,7 @@ class MergeJoined:
     def __init__(self, triples: DataFrame, name: str, buckets: int = 8):
         self.spark, self.name = triples.sparkSession, name
         for end in ("s", "o"):
-            triples.select("s", "o", "p").repartition(buckets, end).write.bucketBy(buckets, end).sortBy(end).mode("overwrite").saveAsTable(f"{name}_by_{end}")
+            triples.select("s", "o", "p").repartition(buckets, end).write.bucketBy(buckets, end).sortBy(end).mode("overwrite").option("path", fresh_path(self.spark, "bucketed")).saveAsTable(f"{name}_by_{end}")
 
     def run(self, q: PatternQuery) -> DataFrame:
         seen: set[str] = set()

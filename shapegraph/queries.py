@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -52,7 +53,7 @@ def engine(spark: SparkSession, d: str, graph: str) -> ShapeEngine:
 
 def baseline(spark: SparkSession, d: str, graph: str, kind: str):
     made = {"perprop": baselines.PerProperty, "triple": baselines.TripleTable, "wide": baselines.PropertyTables, "six": baselines.SixOrders}
-    make = lambda: made[kind](triples(spark, d, graph)) if kind in made else baselines.MergeJoined(triples(spark, d, graph), f"merge_{graph.lower()}_{abs(hash(d)) % 10**8}")
+    make = lambda: made[kind](triples(spark, d, graph)) if kind in made else baselines.MergeJoined(triples(spark, d, graph), f"merge_{graph.lower()}_{uuid.uuid4().hex[:12]}")
     return once(spark, ("baseline", d, graph, kind), make)
 
 
