@@ -172,7 +172,9 @@ def _meet(params: JoinParams):
         large = np.flatnonzero(count[number] > params.small_group)
         if len(large):
             head = cut[number[large]]
-            for pivot in (head, head + count[number[large]] // 2):
+            size_of, own = count[number[large]], at[large]
+            turned = (head + (own + size_of // k) % size_of for k in (3, 5, 7))  # spread partners join what neighbours in size don't
+            for pivot in (head, head + size_of // 2, *turned):
                 good = possible(size[large], size[pivot], place[large], place[pivot]) & (doc[large] != doc[pivot])
                 yield rows(0, doc[pivot[good]], doc[large[good]], np.zeros(int(good.sum()), np.int64))
             yield rows(1, doc[large], place[large], token[large])
