@@ -10,7 +10,9 @@ Copies with equal sets are one class, so they are never paired with each other.
 prefix of many documents, not all pairs are made: the first round pairs each document with its neighbours
 in size order and with the first one; the links found give components; a second round compares, block by
 block, only documents of different components, by bitmaps, and sends on the pairs that may still link.
-No link between different components is lost, so components are exact.
+No link between different components is lost, so components are exact. Links never leave a component, so
+those of components with such shingles are counted there, block by block, from exact intersections of all
+their classes; a task passes on counts, not pairs. In other components all links are checked pairs.
 
 Sets are of 64-bit shingle hashes; classes are told apart by 128 bits and the size.
 
@@ -330,9 +332,73 @@ def _compare_blocks(params: JoinParams):
     return compare
 
 
-def near_duplicates(docs: DataFrame, params: JoinParams = JoinParams(), id_col: str = "doc_id", text: str = "text") -> DataFrame:
+def _overlaps(left: list[np.ndarray], right: list[np.ndarray] | None, columns: int = 2048) -> np.ndarray:
+    """Sizes of the intersections of each left with each right set (of the left ones where ``right`` is None)."""
+    values, column = np.unique(np.concatenate([*left, *(right or [])]), return_inverse=True)
+    row = np.repeat(np.arange(len(left) + len(right or [])), [len(s) for s in [*left, *(right or [])]])
+    mine = row < len(left)
+    n_left = np.bincount(column[mine], minlength=len(values))
+    shared = n_left > 1 if right is None else (n_left > 0) & (np.bincount(column[~mine], minlength=len(values)) > 0)
+    keep = shared[column]
+    row, column = row[keep], (np.cumsum(shared) - 1)[column[keep]]
+    order = np.argsort(column, kind="stable")
+    row, column = row[order], column[order]
+    both = np.zeros((len(left), len(left if right is None else right)), np.int64)
+    for begin in range(0, int(shared.sum()), columns):
+        a, b = np.searchsorted(column, [begin, begin + columns])
+        held = np.zeros((len(left) + len(right or []), columns), np.float32)
+        held[row[a:b], column[a:b] - begin] = 1
+        both += np.rint(held[: len(left)] @ (held if right is None else held[len(left) :]).T).astype(np.int64)
+    return both
+
+
+def _count_links(params: JoinParams):
+    """Over one (component, block i, block j): the links of each document with those of the other block."""
+
+    def count(table: pa.Table) -> pa.Table:
+        table = table.sort_by("rep")
+        rep, block = table.column("rep").to_numpy(), table.column("block").to_numpy()
+        first, second = int(table.column("block_i")[0].as_py()), int(table.column("block_j")[0].as_py())
+        sets = [s for _, _, buf, offsets in kernel.chunks(table.column("text").combine_chunks()) for s in shingle_sets(buf, offsets, params.width)]
+        left, right = np.flatnonzero(block == first), np.flatnonzero(block == second)
+        if not len(left) or not len(right):
+            return pa.table({"rep": pa.array([], pa.int64()), "n_links": pa.array([], pa.int64())})
+        both = _overlaps([sets[i] for i in left], None if first == second else [sets[j] for j in right])
+        size = np.array([len(s) for s in sets], np.int64)
+        link = (both > 0) & (100 * both >= params.percent * (size[left][:, None] + size[right][None, :] - both)) & (rep[left][:, None] != rep[right][None, :])
+        # rows with one doc_id are one document
+        a, at_a = np.unique(rep[left], return_index=True)
+        b, at_b = np.unique(rep[right], return_index=True)
+        link = np.logical_or.reduceat(np.logical_or.reduceat(link, at_a, 0), at_b, 1)
+        reps, counts = (a, link.sum(1)) if first == second else (np.concatenate([a, b]), np.concatenate([link.sum(1), link.sum(0)]))
+        return pa.table({"rep": reps, "n_links": counts.astype(np.int64)})
+
+    return count
+
+
+def _degrees(members: DataFrame, member: DataFrame, found: DataFrame, links: DataFrame, texts: DataFrame, params: JoinParams) -> DataFrame:
+    """(rep, n_links) of all classes with links. ``found`` has the exact components, ``members`` the documents of large groups."""
+    paired = links.select(F.col("a").alias("rep")).union(links.select("b")).groupBy("rep").agg(F.count("*").alias("n_links"))
+    large = members.select(F.col("a").alias("doc_id")).distinct().join(member, "doc_id").select(F.col("rep").alias("node"))
+    large = found.join(large.distinct(), "node", "left_semi").select("component").distinct()
+    counts = found.groupBy("component").agg(F.count("*").alias("n")).where("n > 2").join(large, "component", "left_semi")  # two linked classes have one link
+    inner = kept(found.join(counts, "component").select(F.col("node").alias("rep"), "component", "n"))
+    if inner.isEmpty():
+        return paired
+    group = texts.where("doc_id is not null").withColumnRenamed("doc_id", "rep").join(inner, "rep").distinct()
+    group = group.withColumn("blocks", F.ceil(F.col("n") / (params.block // 2)).cast("int"))
+    group = group.withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    group = group.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    group = group.select("component", "rep", "text", "block", F.least("block", "other").alias("block_i"), F.greatest("block", "other").alias("block_j"))
+    counted = group.groupBy("component", "block_i", "block_j").applyInArrow(_count_links(params), "rep long, n_links long")
+    counted = counted.groupBy("rep").agg(F.sum("n_links").alias("n_links"))
+    return kept(paired.join(inner.select("rep"), "rep", "left_anti").union(counted))
+
+
+def near_duplicates(docs: DataFrame, params: JoinParams = JoinParams(), id_col: str = "doc_id", text: str = "text", count_links: bool = True) -> DataFrame:
     """(doc_id, n_shingles, component_id, n_copies, n_links) of each row. component_id is the smallest doc_id reachable by links;
-    n_copies counts documents with the same set; n_links counts the checked links of the row's class that the rounds used."""
+    n_copies counts documents with the same set; n_links counts all other classes that the row's class links with, and is left
+    out without ``count_links``."""
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     table = count_table(texts, params)
     rows = kept(describe(texts, table, params))
@@ -358,12 +424,15 @@ def near_duplicates(docs: DataFrame, params: JoinParams = JoinParams(), id_col:
         links = kept(links.distinct())
     same_id = member.groupBy("doc_id").agg(F.min("rep").alias("u"), F.max("rep").alias("v")).where("u != v").select("u", "v")
     found = kept(components(links.toDF("u", "v").union(same_id)))
-    degree = links.select(F.col("a").alias("rep")).union(links.select("b")).groupBy("rep").count().withColumnRenamed("count", "n_links")
-    named = classes.join(found.withColumnRenamed("node", "rep"), "rep", "left").join(degree, "rep", "left")
-    named = named.select("f1", "f2", "n_shingles", F.coalesce("component", "rep").alias("component"), "n_copies", F.coalesce("n_links", F.lit(0)).alias("n_links"))
+    named = classes.join(found.withColumnRenamed("node", "rep"), "rep", "left")
+    n_links = []
+    if count_links:
+        named = named.join(_degrees(members, member, found, links, texts, params), "rep", "left")
+        n_links = [F.coalesce("n_links", F.lit(0)).alias("n_links")]
+    named = named.select("f1", "f2", "n_shingles", F.coalesce("component", "rep").alias("component"), "n_copies", *n_links)
     answer = rows.select("doc_id", "f1", "f2", "n_shingles").join(named, ["f1", "f2", "n_shingles"], "left")
     lone = F.coalesce("component", "doc_id")
-    return answer.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), lone).alias("component_id"), F.coalesce("n_copies", F.lit(1)).alias("n_copies"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
+    return answer.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), lone).alias("component_id"), F.coalesce("n_copies", F.lit(1)).alias("n_copies"), *n_links)
 
 
 def _widened(meet):
@@ -395,6 +464,6 @@ def _across(members: DataFrame, member: DataFrame, sized: DataFrame, links: Data
 def keep_one(docs: DataFrame, params: JoinParams = JoinParams()) -> DataFrame:
     """The rows of ``docs``, all columns, whose doc_id names its component; of repeated rows with one doc_id, one stays.
     Rows without a doc_id stay."""
-    found = near_duplicates(docs, params).where("doc_id is not null and doc_id != component_id").select("doc_id").distinct()
+    found = near_duplicates(docs, params, count_links=False).where("doc_id is not null and doc_id != component_id").select("doc_id").distinct()
     named = docs.where("doc_id is not null").join(found, "doc_id", "left_anti").dropDuplicates(["doc_id"])
     return named.select(*docs.columns).union(docs.where("doc_id is null"))

@@ -67,6 +67,26 @@ def test_jaccard_join_in_large_groups(spark):
     assert got == brute_components([(i, t) for i, t, _, _ in rows])
 
 
+def test_jaccard_join_counts_all_links(spark):
+    """n_links against brute force: large groups of several blocks, pairs, copies and lone texts."""
+    rng = np.random.default_rng(5)
+    rows = []
+    for c, n in enumerate((110, 40, 2, 3, 1)):
+        for _ in range(n):
+            w = [f"c{c}b{i}" for i in range(80)]
+            for k in rng.choice(80, rng.integers(0, 5), replace=False):
+                w[k] = f"z{len(rows)}_{k}"
+            rows.append((len(rows), " ".join(w), "en", "a"))
+    rows += [(1000 + i, rows[i][1], "en", "a") for i in range(0, 150, 7)] + [(3, rows[3][1], "en", "a")]
+    sets = {i: frozenset(tuple(t.split()[k : k + 5]) for k in range(76)) for i, t, _, _ in rows}
+    classes = list(set(sets.values()))
+    want = {s: sum(s != o and 100 * len(s & o) >= 75 * len(s | o) for o in classes) for s in classes}
+    params = shingle_join.JoinParams(small_group=6, block=32, cells=1 << 14)
+    got = shingle_join.near_duplicates(docs(spark, rows), params).collect()
+    assert len(got) == len(rows) and max(want.values()) > 30
+    assert {r["doc_id"]: r["n_links"] for r in got} == {i: want[s] for i, s in sets.items()}
+
+
 def test_classifier_on_odd_rows(spark, odd):
     labels = spark.createDataFrame([(1, 1, 0), (2, 0, 1), (None, 1, 1), (7, None, None), (99, 1, 0)], "doc_id long, quality int, toxic int")
     for module, threshold in ((quality_classifier.quality_scores, 0.5), (toxicity.toxicity_scores, 0.7)):
