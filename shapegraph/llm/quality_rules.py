@@ -3,10 +3,11 @@
 ``base_counts`` takes the plain counts of each text. ``references`` gathers, over the whole corpus,
 one histogram of character classes and one of common words for each language. ``judge`` measures the
 Jensen-Shannon distance of a document's histograms to the nearest reference and rejects documents far
-from all of them. Texts shorter than the guards are not judged by a distance, only by the base rules.
+from all of them. Texts shorter than the guards, and documents whose own language has no reference, are not
+judged by a distance, only by the base rules; their distances are given as 0.
 
 Defined results: a null or empty text has no words, so its counts are 0 and it fails the base rule on
-length; a null language takes no part in the references; repeated rows give repeated results; an empty
+length; a null language takes no part in the references and has none; repeated rows give repeated results; an empty
 table gives no rows; columns other than those asked for are not read.
 """
 
@@ -210,25 +211,28 @@ def js_distance(p: np.ndarray, q: np.ndarray) -> np.ndarray:
     return np.sqrt(np.clip((left + right) / 2, 0, 1))
 
 
-def judge(docs: DataFrame, refs: list[dict], rules: Rules = Rules(), id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """Counts, distances and verdict for each row; ``kept`` is false for a failed base rule or a far histogram."""
+def judge(docs: DataFrame, refs: list[dict], rules: Rules = Rules(), id_col: str = "doc_id", text: str = "text", lang: str = "lang") -> DataFrame:
+    """Counts, distances and verdict for each row; ``kept`` is false for a failed base rule or, in a language with a reference, a far histogram."""
+    known = {r["lang"] for r in refs}
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             n = batch.num_rows
             out = {k: np.zeros(n, np.int64) for k in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")}
             far_class, far_word = np.zeros(n), np.zeros(n)
+            covered = np.fromiter((x in known for x in batch.column(2).to_pylist()), bool, n)
             for a, b, buf, offsets in kernel.chunks(batch.column(1)):
                 counts, _, _ = _base(buf, offsets, rules)
                 for k, v in counts.items():
                     out[k][a:b] = v
-                if not refs:
+                own = covered[a:b]
+                if not own.any():
                     continue
                 shares = class_histograms(buf, offsets)
                 size = shares.sum(1)
                 p = shares / np.maximum(size, 1)[:, None]
                 by_class = np.min([js_distance(p, r["classes"]) for r in refs], 0)
-                far_class[a:b] = np.where(size >= rules.guard_chars, by_class, 0)
+                far_class[a:b] = np.where(own & (size >= rules.guard_chars), by_class, 0)
                 _, _, first, hashes = _lowered(buf, offsets)
                 hashes, row, by_word = hashes.view(np.int64), np.repeat(np.arange(b - a), np.diff(first)), np.ones(b - a)
                 for r in refs:
@@ -237,14 +241,15 @@ def judge(docs: DataFrame, refs: list[dict], rules: Rules = Rules(), id_col: str
                     found = np.bincount(row[hit] * len(r["words"]) + at[hit], minlength=(b - a) * len(r["words"])).reshape(b - a, -1)
                     total = found.sum(1)
                     by_word = np.minimum(by_word, np.where(total > 0, js_distance(found / np.maximum(total, 1)[:, None], r["shares"]), 1))
-                far_word[a:b] = np.where(np.diff(first) >= rules.guard_words, by_word, 0)
+                far_word[a:b] = np.where(own & (np.diff(first) >= rules.guard_words), by_word, 0)
             failed = (out["n_words"] < rules.min_words) | (100 * out["n_repeat_words"] > rules.repeat_percent * out["n_words"])
             keep = ~failed & (far_class <= rules.class_distance) & (far_word <= rules.word_distance)
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(v) for v in out.values()), pa.array(failed), pa.array(keep), pa.array(far_class), pa.array(far_word)], ["doc_id", *out, "base_failed", "kept", "class_distance", "word_distance"])
 
     kind = docs.select(id_col).schema[0].dataType.simpleString()
     schema = f"doc_id {kind}, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, kept boolean, class_distance double, word_distance double"
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text).cast("string").alias("text")).mapInArrow(score, schema)
+    language = (F.col(lang) if lang in docs.columns else F.lit(None)).cast("string").alias("lang")
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text).cast("string").alias("text"), language).mapInArrow(score, schema)
 
 
 def quality_rules(docs: DataFrame, rules: Rules = Rules()) -> DataFrame:

@@ -144,6 +144,17 @@ def test_distribution_rules_part_prose_from_junk(spark):
     assert quality_rules.js_distance(p, q)[0] == pytest.approx(1) and quality_rules.js_distance(p, p[0])[0] == 0
 
 
+@pytest.mark.parametrize("n", [1, 19, 20])
+def test_quality_rules_in_a_language_of_few_documents(spark, n):
+    """Its clean documents are kept below and from the number that makes a reference; junk of a known language isn't."""
+    rng = np.random.default_rng(2)
+    prose = lambda mark: " ".join(f"{mark}{chr(97 + i)}" for _ in range(4) for i in rng.permutation(20))
+    rows = [(i, prose("word"), "en", "a") for i in range(30)] + [(100 + i, prose("satz"), "de", "a") for i in range(n)]
+    rows += [(200, prose("ord"), None, "a"), (201, prose("qzx"), "en", "a")]
+    got = {r["doc_id"]: r["kept"] for r in quality_rules.quality_rules(docs(spark, rows)).collect()}
+    assert got == {i: i != 201 for i, *_ in rows}
+
+
 def test_decontamination(spark, odd):
     item = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu"
     bench = spark.createDataFrame([(1, item, "x"), (2, None, "x"), (3, "too short", "x"), (4, item.upper(), "x")], "item_id long, text string, seeds string")
