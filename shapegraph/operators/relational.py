@@ -97,6 +97,12 @@ def join_full(t: Tables) -> DataFrame:
     return s.join(c, F.col("supplier_nation") == F.col("customer_nation"), "full")
 
 
+@_op("join_full_whole", "select l.doc_id, l.quality, p.page_id, p.url from labels l full join pages p on l.doc_id = p.page_id")
+def join_full_whole(t: Tables) -> DataFrame:
+    """Both tables whole; their ids leave unmatched rows on both sides at every size."""
+    return t("labels").select("doc_id", "quality").join(t("pages").select("page_id", "url"), F.col("doc_id") == F.col("page_id"), "full")
+
+
 @_op("join_semi", "select c_custkey from customer where exists (select 1 from orders where o_custkey = c_custkey and o_orderpriority = '1-URGENT')")
 def join_semi(t: Tables) -> DataFrame:
     return t("customer").select("c_custkey").join(t("orders").where("o_orderpriority = '1-URGENT'"), F.col("c_custkey") == F.col("o_custkey"), "left_semi")

@@ -32,6 +32,14 @@ def test_query_equals_its_sql(spark, sf, name):
     assert sorted(repr([plain(v) for v in r]) for r in queries()[name](spark, sf).select(*columns).collect()) == want
 
 
+def test_full_join_of_whole_tables(spark, sf):
+    """Every row of both tables takes part, and both sides keep unmatched rows."""
+    test_query_equals_its_sql(spark, sf, "join_full_whole")
+    got = queries()["join_full_whole"](spark, sf).toPandas()
+    assert got.page_id.nunique() == spark.read.parquet(f"{sf}/pages.parquet").count() and got.doc_id.nunique() == spark.read.parquet(f"{sf}/labels.parquet").count()
+    assert got.doc_id.isna().any() and got.page_id.isna().any() and (got.doc_id == got.page_id).any()
+
+
 @pytest.mark.parametrize("name", ["C3", "C10", "C13", "CT", "K6", "K12", "K14", "Z0"])
 def test_workload_answers(spark, sf, name):
     assert queries()[f"q_{name}"](spark, sf).count() == EXPECTED[name][0]
