@@ -70,7 +70,10 @@ def connected_sample(triples: DataFrame, percent: int) -> DataFrame:
 
 
 def advise_with_budget(workload: list[PatternQuery], triples: DataFrame, max_ratio: float, max_rounds: int = 3, percent: int = 100) -> LabelScope:
-    """Adds the labels of prunable parts, most frequent first, while the measured index stays within ``max_ratio`` of the graph."""
+    """Adds the labels of prunable parts, most frequent first, while the measured index stays within ``max_ratio`` of the graph.
+
+    Refinement only splits blocks, so an index of ``max_rounds`` rounds can refute a label early; only the stable one can admit it.
+    """
     from ..operators import bisim, index_graph
 
     sample = triples if percent >= 100 else connected_sample(triples, percent)
@@ -78,10 +81,14 @@ def advise_with_budget(workload: list[PatternQuery], triples: DataFrame, max_rat
     scope = LabelScope.none()
     for (direction, p), _ in sorted(directed_labels(workload).items(), key=lambda kv: (-kv[1], kv[0][0] != "forward", kv[0])):
         wider = LabelScope(scope.forward | {p}, scope.backward) if direction == "forward" else LabelScope(scope.forward, scope.backward | {p})
-        found = bisim.refine(sample, wider, max_rounds=max_rounds)
-        size = index_graph.with_blocks(sample, found.table).select("p", "s_block", "o_block").distinct().count()
-        if total and size <= max_ratio * total:
-            scope = wider
+        for rounds in (max_rounds, None):
+            found = bisim.refine(sample, wider, max_rounds=rounds)
+            size = index_graph.with_blocks(sample, found.table).select("p", "s_block", "o_block").distinct().count()
+            if not total or size > max_ratio * total:
+                break
+            if found.stable:
+                scope = wider
+                break
     return scope
 
 

@@ -169,3 +169,14 @@ def test_save_and_load(spark, tmp_path):
     ix.save(f"file://{tmp_path}/ix")
     again = index_graph.ShapeIndex.load(spark, f"file://{tmp_path}/ix")
     assert again.scope == SCOPE and ShapeEngine(again).run("x <- wrote(x,z)").count() == 4
+
+
+def test_budget_holds_for_the_stable_index(spark):
+    """A chain has few blocks after three rounds and one a vertex when stable."""
+    chain = frame(spark, [(f"v{i}", "p", f"v{i + 1}") for i in range(8)])
+    workload = [parse_pattern("x <- p(x,y)")]
+    for ratio in (0.6, 1.0):
+        scope = advisor.advise_with_budget(workload, chain, ratio)
+        assert bool(scope.forward) == (ratio == 1.0)
+        built = index_graph.ShapeIndex.build(chain, scope)
+        assert built.edges.count() <= ratio * 8
