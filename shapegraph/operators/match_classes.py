@@ -9,12 +9,14 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from functools import reduce
+from itertools import islice
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.prune import PrunedQuery
 from ..plans.query import Atom, PatternQuery, is_constant
+from ..storage import kept
 from .index_graph import ShapeIndex
 from .shape_match import column
 
@@ -89,14 +91,23 @@ def _head(q: PatternQuery, partial: DataFrame) -> DataFrame:
     return partial.select(*(F.col(value(q, v)).alias(v) for v in q.head)).distinct()
 
 
+def _batched(matches: DataFrame, most: int, answers: Callable[[list[dict]], list[DataFrame]]) -> DataFrame | None:
+    """Distinct answers over batches of at most ``most`` matches; the answer of a full batch is written before the next is read."""
+    rows, done = matches.toLocalIterator(), []
+    while batch := [r.asDict() for r in islice(rows, most)]:
+        found = reduce(DataFrame.unionByName, answers(batch)).distinct()
+        done.append(kept(found) if len(batch) == most else found)
+    return reduce(DataFrame.unionByName, done).distinct() if done else None
+
+
 def evaluate(p: PrunedQuery, matches: DataFrame, index: ShapeIndex, order: list[Atom], max_classes: int = 200) -> DataFrame:
-    """Class by class: a new class fetches its triples once and extends its parent's table. For small sets of matches."""
+    """Class by class: a new class fetches its triples once and extends its parent's table; ``max_classes`` matches at a time."""
+    found = _batched(matches, max_classes, lambda rows: _by_class(p, rows, matches, index, order))
+    return _none(p.query, index) if found is None else found
+
+
+def _by_class(p: PrunedQuery, rows: list[dict], matches: DataFrame, index: ShapeIndex, order: list[Atom]) -> list[DataFrame]:
     q = p.query
-    rows = [r.asDict() for r in matches.limit(max_classes + 1).collect()]
-    if len(rows) > max_classes:
-        raise ValueError(f"over {max_classes} matches; use the set-wise form")
-    if not rows:
-        return _none(q, index)
     classes: list[tuple[DataFrame | None, list[dict]]] = [(None, rows)]
     for a in order:
         following = []
@@ -122,17 +133,17 @@ def evaluate(p: PrunedQuery, matches: DataFrame, index: ShapeIndex, order: list[
             names = [c for c in table.columns if c.startswith("b_")]
             table = table.join(matches.select(*names).distinct(), names, "left_semi")
         parts.append(_head(q, table))
-    return reduce(DataFrame.unionByName, parts).distinct()
+    return parts
 
 
 def per_match(p: PrunedQuery, matches: DataFrame, index: ShapeIndex, order: list[Atom], max_matches: int = 200) -> DataFrame:
-    """Match by match, without sharing: the unoptimized strategy."""
+    """Match by match, without sharing: the unoptimized strategy; ``max_matches`` matches at a time."""
+    found = _batched(matches, max_matches, lambda rows: _each(p, rows, matches, index, order))
+    return _none(p.query, index) if found is None else found
+
+
+def _each(p: PrunedQuery, rows: list[dict], matches: DataFrame, index: ShapeIndex, order: list[Atom]) -> list[DataFrame]:
     q = p.query
-    rows = [r.asDict() for r in matches.limit(max_matches + 1).collect()]
-    if len(rows) > max_matches:
-        raise ValueError(f"over {max_matches} matches; use the set-wise form")
-    if not rows:
-        return _none(q, index)
     parts = []
     for r in rows:
         table = None
@@ -143,7 +154,7 @@ def per_match(p: PrunedQuery, matches: DataFrame, index: ShapeIndex, order: list
                 found = index.blocks.where(F.col("block") == r[column(q, v)]).select(F.col("v").alias(value(q, v)))
                 table = found if table is None else table.crossJoin(found)
         parts.append(_head(q, table if table is not None else matches.limit(1).select(F.lit(True).alias("yes"))))
-    return reduce(DataFrame.unionByName, parts).distinct()
+    return parts
 
 
 def _none(q: PatternQuery, index: ShapeIndex) -> DataFrame:

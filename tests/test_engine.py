@@ -180,3 +180,16 @@ def test_budget_holds_for_the_stable_index(spark):
         assert bool(scope.forward) == (ratio == 1.0)
         built = index_graph.ShapeIndex.build(chain, scope)
         assert built.edges.count() <= ratio * 8
+
+
+def test_matches_beyond_one_batch(spark):
+    """Class by class and match by match give whole answers where the index has more matches than a batch."""
+    ix = index_graph.ShapeIndex.build(frame(spark, [(f"{c}{i}", "p", f"{c}{i + 1}") for c in "ab" for i in range(8)]), LabelScope.of("p"))
+    q = parse_pattern("x y <- p(x,y)")
+    p = prune.core(q, LabelScope.none())
+    matches = shape_match.match_core(p, ix)
+    want = sorted(tuple(r) for r in match_classes.evaluate_setwise(p, matches, ix, list(p.core)).collect())
+    assert matches.count() > 6 and len(want) == 16
+    for run, limit in ((match_classes.evaluate, "max_classes"), (match_classes.per_match, "max_matches")):
+        for most in (3, matches.count()):
+            assert sorted(tuple(r) for r in run(p, matches, ix, list(p.core), **{limit: most}).collect()) == want
