@@ -1,16 +1,19 @@
 """Benchmark decontamination by greedy string tiling.
 
 Seeds are windows of ``seed`` tokens (runs of letters and digits, A-Z lower-cased). The benchmark's seeds
-set bits of a table of fixed size; one walk over the documents keeps those with a seed whose bit is set.
-Their seeds join the benchmark's, which gives candidate pairs; a bound on the tokens that the shared seeds
-can cover drops most of them. Each pair left is tiled: common runs of tokens are found by their rolling
-window hashes, the longest that overlaps no marked token is marked, and so on down to the seed's length.
-A pair counts when the marked tokens reach ``coverage`` of the benchmark item, in whatever order its
-passages stand.
+set bits of a table whose size is bounded; one walk over the documents gives the places of the windows whose
+bit is set, and no text goes any further. The places join the benchmark's seeds; a bound on the tokens that
+the shared seeds can cover drops most pairs of document and item. Each pair left is tiled from its places:
+windows that follow each other in both are one common run of tokens, the longest run that overlaps no marked
+token is marked, and so on down to the seed's length. A pair counts when the marked tokens reach
+``coverage`` of the benchmark item, in whatever order its passages stand.
+
+A passage that very many documents hold makes its seeds hot. Seeds with more than one in ``hot`` of all
+places (so at most ``hot`` of them, whatever the size) are split over several tasks, the benchmark's side repeated.
 
 Defined results: a null or empty text shares nothing; an item of fewer tokens than a seed can't be tested
 and is never reported; repeated documents or items repeat their pairs; an empty table on either side gives
-no pairs; a null doc_id is reported as null; other columns aren't read.
+no pairs; a null doc_id is reported as null; other columns aren't read, whatever their names.
 """
 
 from __future__ import annotations
@@ -30,9 +33,13 @@ from .storage import kept
 
 @dataclass(frozen=True)
 class TilingParams:
+    """``least_bits`` and ``most_bits`` are logarithms: the bit table has 64 bits a seed of the benchmark within them (32 MB at most)."""
+
     seed: int = 5
     coverage: float = 0.5
-    bits: int = 23
+    least_bits: int = 20
+    most_bits: int = 28
+    hot: int = 4096
 
 
 def tokens(buf: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -43,34 +50,37 @@ def tokens(buf: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return kernel.run_hashes(low, start, end), first
 
 
-def one(text: bytes) -> np.ndarray:
-    return tokens(np.frombuffer(text, np.uint8), np.array([0, len(text)]))[0]
+def common_runs(item_seed: np.ndarray, item_at: np.ndarray, doc_seed: np.ndarray, doc_at: np.ndarray, least: int, most: int = 1 << 20) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(length, start in item, start in doc) of the maximal common runs of tokens, from the places of equal windows.
 
+    About ``most`` pairs of places are held at a time: where a text repeats itself, diagonals are taken band by band.
+    """
+    size = int(max(item_at.max(), doc_at.max())) + 2
+    key = np.sort(doc_seed * size + doc_at)
+    kinds = int(max(item_seed.max(), doc_seed.max())) + 1
+    meetings = int((np.bincount(item_seed, minlength=kinds) * np.bincount(doc_seed, minlength=kinds)).sum())
+    bands = np.linspace(-int(item_at.max()), int(doc_at.max()) + 1, max(1, -(-meetings // most)) + 1).astype(np.int64)
+    for low, high in zip(bands[:-1], bands[1:], strict=True):
+        a, b = (np.searchsorted(key, item_seed * size + np.clip(item_at + d, 0, size - 1)) for d in (low, high))
+        count = b - a
+        if not count.any():
+            continue
+        inner = np.arange(int(count.sum())) - np.repeat(np.cumsum(count) - count, count)
+        i = np.repeat(item_at, count)
+        diagonal = key[np.repeat(a, count) + inner] - np.repeat(item_seed * size, count) - i
+        order = np.lexsort((i, diagonal))
+        i, diagonal = i[order], diagonal[order]
+        begin = np.flatnonzero(np.append(True, (diagonal[1:] != diagonal[:-1]) | (i[1:] != i[:-1] + 1)))
+        yield np.diff(np.append(begin, len(i))) - 1 + least, i[begin], i[begin] + diagonal[begin]
 
-def tiles(item: np.ndarray, doc: np.ndarray, least: int) -> list[tuple[int, int, int]]:
+
+def tiles(item_seed: np.ndarray, item_at: np.ndarray, doc_seed: np.ndarray, doc_at: np.ndarray, least: int) -> list[tuple[int, int, int]]:
     """(start in item, start in doc, length) of the tiles, longest first; among equals the earliest in item, then doc."""
-    a, b = kernel.window_hashes(item, least), kernel.window_hashes(doc, least)
-    if not len(a) or not len(b):
+    if not len(item_at) or not len(doc_at):
         return []
-    places: dict[int, list[int]] = {}
-    for i, h in enumerate(a.tolist()):
-        places.setdefault(h, []).append(i)
-    hits = np.flatnonzero(np.isin(b, a))
-    starts: dict[int, list[int]] = {}
-    for j, h in zip(hits.tolist(), b[hits].tolist(), strict=True):
-        for i in places[h]:
-            starts.setdefault(j - i, []).append(i)
-    heap: list[tuple[int, int, int]] = []
-    for diagonal, own in starts.items():
-        own.sort()
-        begin = previous = own[0]
-        for i in [*own[1:], None]:
-            if i is None or i > previous + 1:
-                heap.append((-(previous - begin + least), begin, begin + diagonal))
-                begin = i
-            previous = i
+    heap = [(-int(n), int(i), int(j)) for runs in common_runs(item_seed, item_at, doc_seed, doc_at, least) for n, i, j in zip(*runs, strict=True)]
     heapq.heapify(heap)
-    item_free, doc_free = np.ones(len(item), dtype=bool), np.ones(len(doc), dtype=bool)
+    item_free, doc_free = (np.ones(int(at.max()) + least, dtype=bool) for at in (item_at, doc_at))
     found = []
     while heap:
         size, i, j = heapq.heappop(heap)
@@ -88,7 +98,7 @@ def tiles(item: np.ndarray, doc: np.ndarray, least: int) -> list[tuple[int, int,
 
 
 def _seeds_of_items(items: DataFrame, params: TilingParams) -> DataFrame:
-    """(item_id, text, n_tokens, seeds) of each item that has a seed."""
+    """(item_id, n_tokens, seeds) of each item that has a seed."""
 
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -98,71 +108,103 @@ def _seeds_of_items(items: DataFrame, params: TilingParams) -> DataFrame:
                 for a, b in zip(first[:-1].tolist(), first[1:].tolist(), strict=True):
                     counts.append(b - a)
                     seeds.append(kernel.window_hashes(hashes[a:b], params.seed).view(np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(counts, pa.int64()), pa.array(seeds, pa.list_(pa.int64()))], ["item_id", "text", "n_tokens", "seeds"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts, pa.int64()), pa.array(seeds, pa.list_(pa.int64()))], ["item_id", "n_tokens", "seeds"])
 
     kind = items.schema["item_id"].dataType.simpleString()
-    return items.mapInArrow(walk, f"item_id {kind}, text string, n_tokens long, seeds array<long>").where(F.size("seeds") > 0)
+    return items.mapInArrow(walk, f"item_id {kind}, n_tokens long, seeds array<long>").where(F.size("seeds") > 0)
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, params: TilingParams = TilingParams(), id_col: str = "doc_id", text: str = "text", item_col: str = "item_id", item_text: str = "text") -> DataFrame:
-    """(doc_id, item_id, n_item_tokens, tiled_tokens, n_tiles, coverage, row_key) of each document and item whose tiles reach the coverage.
-
-    ``row_key`` is a hash of doc_id and text, by which rows without an id can be told.
-    """
-    items = kept(_seeds_of_items(benchmark.select(F.col(item_col).alias("item_id"), F.coalesce(F.col(item_text).cast("string"), F.lit("")).alias("text")), params).withColumn("item_key", F.monotonically_increasing_id()))
-    seeds = items.select("item_key", "n_tokens", F.explode("seeds").alias("seed")).groupBy("seed", "item_key", "n_tokens").agg(F.count("*").alias("times"))
-    cell = F.col("seed").bitwiseAND(F.lit((1 << params.bits) - 1))
+def _bit_table(seeds: DataFrame, bits: int) -> np.ndarray:
+    """Bits are set on the executors; at most 2**(bits - 6) words reach the driver, whatever the benchmark's size."""
+    cell = F.col("seed").bitwiseAND(F.lit((1 << bits) - 1))
     words = seeds.select(F.shiftright(cell, 6).alias("word"), F.expr("shiftleft(1L, cast(seed & 63 as int))").alias("bit")).groupBy("word").agg(F.bit_or("bit").alias("set"))
-    table = np.zeros(1 << (params.bits - 6), np.uint64)
-    got = words.toArrow()  # at most 2**(bits - 6) rows, whatever the benchmark's size
+    table = np.zeros(1 << (bits - 6), np.uint64)
+    got = words.toArrow()
     table[got.column("word").to_numpy()] = got.column("set").to_numpy().view(np.uint64)
-    shared = docs.sparkSession.sparkContext.broadcast(table)
+    return table
+
+
+def _places(asked: DataFrame, table: np.ndarray, bits: int, seed: int) -> DataFrame:
+    """(doc_id, row_key, places) of documents with a window whose bit is set; ``places`` has each such window's hash and its places."""
+    shared = asked.sparkSession.sparkContext.broadcast(table)
 
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        marks, mask = shared.value, np.uint64((1 << params.bits) - 1)
+        marks, mask = shared.value, np.uint64((1 << bits) - 1)
         for batch in batches:
-            keep, seeds_of = [], []
-            for start, _, buf, offsets in kernel.chunks(batch.column(1)):
+            for start, _, buf, offsets in kernel.chunks(batch.column(2)):
                 hashes, first = tokens(buf, offsets)
-                windows = kernel.window_hashes(hashes, params.seed)
+                windows = kernel.window_hashes(hashes, seed)
                 if not len(windows):
                     continue
                 hit = np.flatnonzero((marks[((windows & mask) >> np.uint64(6)).astype(np.int64)] >> (windows & np.uint64(63))) & np.uint64(1))
                 row = np.searchsorted(first, hit, "right") - 1
-                whole = hit + params.seed <= first[row + 1]
+                whole = hit + seed <= first[row + 1]
                 hit, row = hit[whole], row[whole]
-                for r in np.unique(row).tolist():
-                    keep.append(start + r)
-                    seeds_of.append(np.unique(windows[hit[row == r]]).view(np.int64))
-            taken = batch.take(pa.array(keep, pa.int64()))
-            yield pa.RecordBatch.from_arrays([taken.column(0), taken.column(1), pa.array(seeds_of, pa.list_(pa.int64()))], ["doc_id", "text", "seeds"])
+                if not len(hit):
+                    continue
+                at, own = hit - first[row], windows[hit]
+                order = np.lexsort((at, own, row))
+                at, own, row = at[order], own[order], row[order]
+                fresh = np.flatnonzero(np.append(True, (own[1:] != own[:-1]) | (row[1:] != row[:-1])))
+                rows, bounds = np.unique(row[fresh], return_index=True)
+                lists = pa.ListArray.from_arrays(np.append(fresh, len(at)).astype(np.int32), pa.array(at.astype(np.int32)))
+                pairs = pa.StructArray.from_arrays([pa.array(own[fresh].view(np.int64)), lists], ["seed", "doc_at"])
+                taken = batch.select([0, 1]).take(pa.array(start + rows))
+                yield pa.RecordBatch.from_arrays([*taken.columns, pa.ListArray.from_arrays(np.append(bounds, len(fresh)).astype(np.int32), pairs)], ["doc_id", "row_key", "places"])
 
-    asked = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
     kind = asked.schema["doc_id"].dataType.simpleString()
-    near = asked.mapInArrow(walk, f"doc_id {kind}, text string, seeds array<long>").withColumn("row", F.monotonically_increasing_id())
-    near = kept(near.withColumn("row_key", F.xxhash64("doc_id", "text")))
-    pairs = near.select("row", F.explode("seeds").alias("seed")).join(seeds, "seed").groupBy("row", "item_key", "n_tokens").agg(F.sum("times").alias("windows"))
-    pairs = pairs.where(F.col("windows") * params.seed >= F.col("n_tokens") * params.coverage).select("row", "item_key")
-    pairs = pairs.join(items.select("item_key", "item_id", F.col("text").alias("item_text")), "item_key").join(near.select("row", "doc_id", "row_key", "text"), "row")
+    return asked.mapInArrow(walk, f"doc_id {kind}, row_key long, places array<struct<seed: long, doc_at: array<int>>>")
+
+
+def contaminated(docs: DataFrame, benchmark: DataFrame, params: TilingParams = TilingParams(), id_col: str = "doc_id", text: str = "text", item_col: str = "item_id", item_text: str = "text") -> DataFrame:
+    """(doc_id, item_id, n_item_tokens, tiled_tokens, n_tiles, coverage, row_key) of each document and item whose tiles reach the coverage.
+
+    ``row_key`` is a hash of doc_id and text, by which rows without an id can be told.
+    """
+    spark = docs.sparkSession
+    items = kept(_seeds_of_items(benchmark.select(F.col(item_col).alias("item_id"), F.coalesce(F.col(item_text).cast("string"), F.lit("")).alias("text")), params).withColumn("item_key", F.monotonically_increasing_id()))
+    seeds = items.select("item_key", "item_id", "n_tokens", F.posexplode("seeds").alias("place", "seed"))
+    seeds = kept(seeds.groupBy("item_key", "seed").agg(F.first("item_id").alias("item_id"), F.first("n_tokens").alias("n_tokens"), F.collect_list("place").alias("item_at")))
+    bits = min(params.most_bits, max(params.least_bits, (64 * seeds.count()).bit_length()))
+
+    asked = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
+    near = _places(asked.select("doc_id", F.xxhash64("doc_id", "text").alias("row_key"), "text"), _bit_table(seeds, bits), bits, params.seed)
+    near = kept(near.withColumn("row", F.monotonically_increasing_id()))
+    each = near.select("row", F.inline("places"))
+    total = near.agg(F.sum(F.size("places"))).first()[0] or 0
+    often = each.groupBy("seed").agg(F.count("*").alias("n")).where(F.col("n") * params.hot > total)
+    hot = spark.createDataFrame([(r["seed"], -(-r["n"] * params.hot // total)) for r in often.collect()], "seed long, splits long")  # at most params.hot rows
+    split = lambda d: d.join(F.broadcast(hot), "seed", "left").withColumn("splits", F.coalesce("splits", F.lit(1)))
+    dealt = split(each).select("seed", F.pmod(F.xxhash64("row"), F.col("splits")).alias("part"), "row", "doc_at")
+    against = split(seeds).withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), F.col("splits") - 1))).drop("splits")
+    pairs = dealt.join(against, ["seed", "part"]).groupBy("row", "item_key")
+    pairs = pairs.agg(F.first("item_id").alias("item_id"), F.first("n_tokens").alias("n_tokens"), F.collect_list("doc_at").alias("doc_at"), F.collect_list("item_at").alias("item_at"))
+    pairs = pairs.where(F.size(F.flatten("item_at")) * params.seed >= F.col("n_tokens") * params.coverage)
+
+    def spread(column: pa.Array, row: int) -> tuple[np.ndarray, np.ndarray]:
+        """Number of the seed and place of every window of one row."""
+        lists = column[row].values
+        at = lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64)
+        return np.repeat(np.arange(len(lists)), lists.value_lengths().to_numpy(zero_copy_only=False)), at
 
     def tile(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows = []
-            for a, b in zip(kernel.strings(batch.column("item_text")), kernel.strings(batch.column("text")), strict=True):
-                item = one(a.as_py())
-                found = tiles(item, one(b.as_py()), params.seed)
-                rows.append((len(item), sum(x[2] for x in found), len(found)))
-            size, covered, count = (np.array([r[k] for r in rows], np.int64) for k in range(3))
+            covered, count = np.zeros(batch.num_rows, np.int64), np.zeros(batch.num_rows, np.int64)
+            for r in range(batch.num_rows):
+                found = tiles(*spread(batch.column("item_at"), r), *spread(batch.column("doc_at"), r), params.seed)
+                covered[r], count[r] = sum(x[2] for x in found), len(found)
+            size = batch.column("n_tokens").to_numpy()
             share = covered / np.maximum(size, 1)
-            out = pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("item_id"), pa.array(size), pa.array(covered), pa.array(count), pa.array(share), batch.column("row_key")], ["doc_id", "item_id", "n_item_tokens", "tiled_tokens", "n_tiles", "coverage", "row_key"])
+            out = pa.RecordBatch.from_arrays([batch.column("row"), batch.column("item_id"), pa.array(size), pa.array(covered), pa.array(count), pa.array(share)], ["row", "item_id", "n_item_tokens", "tiled_tokens", "n_tiles", "coverage"])
             yield out.filter(pa.array(share >= params.coverage))
 
-    item_kind = items.schema["item_id"].dataType.simpleString()
-    return pairs.select("doc_id", "item_id", "row_key", "item_text", "text").mapInArrow(tile, f"doc_id {kind}, item_id {item_kind}, n_item_tokens long, tiled_tokens long, n_tiles long, coverage double, row_key long")
+    kind = items.schema["item_id"].dataType.simpleString()
+    tiled = pairs.select("row", "item_id", "n_tokens", "doc_at", "item_at").mapInArrow(tile, f"row long, item_id {kind}, n_item_tokens long, tiled_tokens long, n_tiles long, coverage double")
+    return tiled.join(near.select("row", "doc_id", "row_key"), "row").select("doc_id", "item_id", "n_item_tokens", "tiled_tokens", "n_tiles", "coverage", "row_key")
 
 
 def keep_clean(docs: DataFrame, benchmark: DataFrame, params: TilingParams = TilingParams()) -> DataFrame:
     """The rows of ``docs``, all columns, that no benchmark item is found in."""
-    found = contaminated(docs, benchmark, params).select(F.col("row_key").alias("found_key")).distinct()
-    key = F.xxhash64(F.col("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")))
-    return docs.join(found, key == F.col("found_key"), "left_anti")
+    found = contaminated(docs, benchmark, params).select("row_key").distinct()
+    safe = docs.select(F.xxhash64(F.col("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit(""))).alias("row_key"), F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("own"))
+    return safe.join(found, "row_key", "left_anti").select("own.*")
