@@ -79,7 +79,7 @@ def refine(triples: DataFrame, scope: LabelScope, *, max_rounds: int | None = No
     state, sizes, stable, name = found
     full = state.select("v", "b1", "b2").unionAll(still.select("v", name[0].cast("long").alias("b1"), name[1].cast("long").alias("b2")))
     names = full.groupBy("b1", "b2").agg(F.min("v").alias("block"))
-    table = kept(full.join(names, ["b1", "b2"]).select("v", "block"))
+    table = kept(full.join(names, ["b1", "b2"]).select("v", "block").sortWithinPartitions("v"))  # a lookup skips row groups
     return Blocks(table, scope, len(sizes), stable, tuple(sizes))
 
 

@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 import json
-from dataclasses import dataclass
+from dataclasses import dataclass, field
+from typing import Any
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -41,6 +43,8 @@ def write_shape(blocked: DataFrame, path: str, grouping: str = "block_property",
         raise ValueError(f"no grouping {grouping}")
 
 
+LOCAL_EDGES = 100_000  # an index up to here is matched on the driver; a larger one by joins, to the same matches
+_CONSTANTS = 100_000
 LAYOUT = "s string, o string, s_block string, o_block string, p string"
 
 
@@ -56,6 +60,7 @@ class ShapeIndex:
     stable: bool
     sizes: tuple[int, ...]
     unstable_labels: frozenset[str] = frozenset()  # labels of steps that a later append touched: not pruned
+    memo: dict[str, Any] = field(init=False, default_factory=dict, repr=False, compare=False)  # what the driver has read of the index
 
     @staticmethod
     def build(triples: DataFrame, scope: LabelScope, **options) -> ShapeIndex:
@@ -75,10 +80,28 @@ class ShapeIndex:
         return None if self.stable else self.rounds
 
     def block_of(self, terms: list[str]) -> dict[str, str]:
-        """The blocks of a query's constants; terms that the graph lacks are left out."""
-        if not terms:
-            return {}
-        return {r["v"]: r["block"] for r in self.blocks.where(F.col("v").isin(*terms)).collect()}
+        """The blocks of a query's constants; terms that the graph lacks are left out. Looked up once, up to ``_CONSTANTS`` of them."""
+        known = self.memo.setdefault("constants", {})
+        if len(known) > _CONSTANTS:
+            known.clear()
+        fresh = [t for t in terms if t not in known]
+        if fresh:
+            found = {r["v"]: r["block"] for r in self.blocks.where(F.col("v").isin(*fresh)).collect()}
+            known.update({t: found.get(t) for t in fresh})
+        return {t: known[t] for t in terms if known[t] is not None}
+
+    def local_edges(self) -> dict[str, pd.DataFrame] | None:
+        """The index edges of each label on the driver, read once, if there are at most ``LOCAL_EDGES``; else None."""
+        if "edges" not in self.memo:
+            found = self.edges.select("p", "s_block", "o_block", "n_edges", "n_s", "n_o").limit(LOCAL_EDGES + 1).toPandas()
+            self.memo["edges"] = None if len(found) > LOCAL_EDGES else {p: own.drop(columns="p").reset_index(drop=True) for p, own in found.groupby("p")}
+        return self.memo["edges"]
+
+    def label_counts(self) -> dict[str, float]:
+        """Data edges of each label, from the index alone."""
+        if "labels" not in self.memo:
+            self.memo["labels"] = {r["p"]: float(r["n"]) for r in self.edges.groupBy("p").agg(F.sum("n_edges").alias("n")).collect()}
+        return self.memo["labels"]
 
     def block_sizes(self) -> DataFrame:
         return self.blocks.groupBy("block").agg(F.count("*").alias("n_vertices"))

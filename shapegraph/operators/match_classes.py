@@ -1,16 +1,20 @@
 """Data matching for all index matches at once.
 
 A data vertex has one block, so a partial data match belongs to one match class, and classes never overlap.
-The set-wise form keeps the block columns beside the bindings: they are the class, and one plan serves all
-classes. The class-by-class form follows one class at a time; the match-by-match form joins for each match anew.
+The set-wise form joins all classes in one plan. Matches are the join of what each core atom may have, so a data
+match whose atoms all have a pair of blocks that some match gives them has a match as a whole: it is enough to
+keep, at each atom's scan and before any join, the triples whose pair of blocks is some class's. The
+class-by-class form follows one class at a time; the match-by-match form joins for each match anew.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import dataclass
 from functools import reduce
 from itertools import islice
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -20,7 +24,7 @@ from ..storage import kept
 from .index_graph import ShapeIndex
 from .shape_match import column
 
-IN_LIST = 200
+IN_LIST = 500  # blocks pushed to a scan as a list; more are joined
 
 
 def value(q: PatternQuery, v: str) -> str:
@@ -52,43 +56,104 @@ def _natural(left: DataFrame | None, right: DataFrame) -> DataFrame:
 Retrieve = Callable[..., DataFrame]
 
 
-def evaluate_setwise(p: PrunedQuery, matches: DataFrame, index: ShapeIndex, order: list[Atom], retrieve: Retrieve | None = None, blocks: dict[str, list[str]] | None = None) -> DataFrame:
-    """Distinct head bindings. ``blocks`` has the blocks of each vertex where they are few enough for a pushed-down filter.
+@dataclass(frozen=True)
+class Pairs:
+    """The pairs of blocks that the matches give an atom's ends. ``every``: all pairs of its label (and constants), so nothing is to be filtered."""
 
-    After each atom the partial matches are semi-joined with the class keys so far; columns that no later atom or
-    the head needs are dropped there.
+    rows: pd.DataFrame  # s_block, o_block
+    every: bool
+    n_edges: float  # triples to be retrieved
+
+    @property
+    def s_blocks(self) -> list[str]:
+        return sorted(set(self.rows.s_block))
+
+    @property
+    def o_blocks(self) -> list[str]:
+        return sorted(set(self.rows.o_block))
+
+
+def pairs_of(p: PrunedQuery, matches: pd.DataFrame, index: ShapeIndex, a: Atom) -> Pairs:
+    """From matches and index edges on the driver."""
+    q, edges = p.query, index.local_edges()[a.p]
+    rows = pd.DataFrame({"s_block": matches[column(q, a.s)], "o_block": matches[column(q, a.o)]}).drop_duplicates()
+    hit = edges.merge(rows, on=["s_block", "o_block"])
+    found = edges
+    n = hit.n_edges
+    for end, count, v in (("s_block", "n_s", a.s), ("o_block", "n_o", a.o)):
+        if is_constant(v):
+            found = found[found[end].isin(rows[end])]
+            n = n / hit[count]
+    return Pairs(rows, len(hit) == len(found), float(n.sum()))
+
+
+def _allowed(q: PatternQuery, a: Atom, matches: DataFrame, index: ShapeIndex, fetch: Retrieve, pairs: Pairs | None) -> DataFrame:
+    """(s, o) of the triples of an atom whose pair of blocks is some class's."""
+    consts = {end: v for end, v in (("s", a.s), ("o", a.o)) if is_constant(v)}
+    if pairs is None:
+        ends = {"s_block": column(q, a.s), "o_block": column(q, a.o)}
+        wanted = matches.select(*(F.col(c).alias(end) for end, c in ends.items())).distinct()
+        return fetch(a.p, **consts).join(wanted, ["s_block", "o_block"], "left_semi").select("s", "o")
+    if pairs.every:
+        return fetch(a.p, **consts).select("s", "o")
+    s_blocks, o_blocks = pairs.s_blocks, pairs.o_blocks
+    found = fetch(a.p, s_blocks if len(s_blocks) <= IN_LIST else None, o_blocks if len(o_blocks) <= IN_LIST else None, **consts)
+    if len(pairs.rows) < len(s_blocks) * len(o_blocks) or max(len(s_blocks), len(o_blocks)) > IN_LIST:
+        table = index.blocks.sparkSession.createDataFrame(pairs.rows, "s_block string, o_block string")
+        found = found.join(F.broadcast(table), ["s_block", "o_block"], "left_semi")  # at most LOCAL_EDGES short rows
+    return found.select("s", "o")
+
+
+def evaluate_setwise(p: PrunedQuery, matches: DataFrame, index: ShapeIndex, order: list[Atom], retrieve: Retrieve | None = None, pairs: dict[Atom, Pairs] | None = None, blocks: dict[str, list[str]] | None = None) -> DataFrame:
+    """Distinct head bindings. ``pairs`` and ``blocks`` (of isolated vertices) come from matches that the driver holds; without
+    them they are taken from ``matches`` by semi joins.
+
+    An atom whose new vertices nobody asks for is a semi join. Columns that no later atom or the head needs are dropped.
     """
-    q, partial, done = p.query, None, []
+    q, partial = p.query, None
     fetch = retrieve or index.retrieve
     for i, a in enumerate(order):
-        few = {end: (blocks or {}).get(v) for end, v in (("s_blocks", a.s), ("o_blocks", a.o))}
-        consts = {end: v for end, v in (("s", a.s), ("o", a.o)) if is_constant(v)}
-        partial = _natural(partial, _bound(q, a, fetch(a.p, **few, **consts)))
-        done.append(a)
-        keys = key(q, done)
-        partial = partial.join(matches.select(*keys).distinct(), keys, "left_semi")
-        later = {v for b in order[i + 1 :] for v in b.ends}
-        dead = [value(q, v) for v in dict.fromkeys(v for b in done for v in b.ends) if v not in later and v not in q.distinguished]
-        if any(c in partial.columns for c in dead):
-            partial = partial.drop(*dead)
-            if later:
-                partial = partial.distinct()
+        ends = [v for v in dict.fromkeys(a.ends) if not is_constant(v)]  # a constant is a filter, never a join key
+        needed = {value(q, v) for b in order[i + 1 :] for v in b.ends} | {value(q, v) for v in q.distinguished}
+        found = _allowed(q, a, matches, index, fetch, (pairs or {}).get(a))
+        found = found.where("s = o") if a.s == a.o else found
+        held = [] if partial is None else partial.columns
+        found = found.select(*(F.col("s" if v == a.s else "o").alias(c) for v in ends if (c := value(q, v)) in needed or c in held))
+        shared, fresh = [c for c in found.columns if c in held], [c for c in found.columns if c not in held]
+        if not shared and not fresh:
+            found = found.limit(1).select(F.lit(1).alias("_some"))
+        if partial is None:
+            partial = found
+        elif shared:
+            partial = partial.join(found, shared, "inner" if fresh else "left_semi")
+        else:
+            partial = partial.crossJoin(found)
+        live = [c for c in partial.columns if c in needed]
+        partial = partial.select(*live) if live else partial.limit(1).select(F.lit(1).alias("_some"))
+    whole = partial is not None
     for v in p.isolated:
-        own = index.members(matches.select(F.col(column(q, v)).alias("block")).distinct()).select(F.col("v").alias(value(q, v)), F.col("block").alias(column(q, v)))
-        if not is_constant(v) and v not in q.distinguished:
+        if is_constant(v) or v not in q.distinguished:
             continue
+        own = _members(index, matches, column(q, v), (blocks or {}).get(v)).select(F.col("v").alias(value(q, v)))
         partial = own if partial is None else partial.crossJoin(own)
-        names = [c for c in partial.columns if c.startswith("b_")]
-        partial = partial.join(matches.select(*names).distinct(), names, "left_semi")
     if partial is None:
         partial = matches.limit(1).select(F.lit(True).alias("yes"))
-    return _head(q, partial)
+    gone = whole and any(v not in q.distinguished and not is_constant(v) for a in order for v in a.ends)
+    return _head(q, partial, repeats=gone)
 
 
-def _head(q: PatternQuery, partial: DataFrame) -> DataFrame:
+def _members(index: ShapeIndex, matches: DataFrame, name: str, blocks: list[str] | None) -> DataFrame:
+    if blocks is not None and len(blocks) <= IN_LIST:
+        return index.blocks.where(F.col("block").isin(*blocks))
+    return index.members(matches.select(F.col(name).alias("block")).distinct())
+
+
+def _head(q: PatternQuery, partial: DataFrame, repeats: bool = True) -> DataFrame:
+    """The head's columns, distinct; triples and blocks are sets, so nothing repeats if no variable was projected away."""
     if not q.head:
         return partial.limit(1).select(F.lit(1).alias("yes"))
-    return partial.select(*(F.col(value(q, v)).alias(v) for v in q.head)).distinct()
+    found = partial.select(*(F.col(value(q, v)).alias(v) for v in q.head))
+    return found.distinct() if repeats else found
 
 
 def _batched(matches: DataFrame, most: int, answers: Callable[[list[dict]], list[DataFrame]]) -> DataFrame | None:
@@ -100,13 +165,16 @@ def _batched(matches: DataFrame, most: int, answers: Callable[[list[dict]], list
     return reduce(DataFrame.unionByName, done).distinct() if done else None
 
 
-def evaluate(p: PrunedQuery, matches: DataFrame, index: ShapeIndex, order: list[Atom], max_classes: int = 200) -> DataFrame:
-    """Class by class: a new class fetches its triples once and extends its parent's table; ``max_classes`` matches at a time."""
-    found = _batched(matches, max_classes, lambda rows: _by_class(p, rows, matches, index, order))
+def evaluate(p: PrunedQuery, matches: DataFrame, index: ShapeIndex, order: list[Atom], max_classes: int = 200, drop_empty: bool = False) -> DataFrame:
+    """Class by class: a new class fetches its triples once and extends its parent's table; ``max_classes`` matches at a time.
+
+    ``drop_empty`` looks, in one job an atom, which classes have no partial match, and doesn't extend those.
+    """
+    found = _batched(matches, max_classes, lambda rows: _by_class(p, rows, matches, index, order, drop_empty))
     return _none(p.query, index) if found is None else found
 
 
-def _by_class(p: PrunedQuery, rows: list[dict], matches: DataFrame, index: ShapeIndex, order: list[Atom]) -> list[DataFrame]:
+def _by_class(p: PrunedQuery, rows: list[dict], matches: DataFrame, index: ShapeIndex, order: list[Atom], drop_empty: bool = False) -> list[DataFrame]:
     q = p.query
     classes: list[tuple[DataFrame | None, list[dict]]] = [(None, rows)]
     for a in order:
@@ -120,6 +188,10 @@ def _by_class(p: PrunedQuery, rows: list[dict], matches: DataFrame, index: Shape
                 fetched = index.retrieve(a.p, [pair[0]], [pair[-1]])
                 following.append((_natural(table, _bound(q, a, fetched)), members))
         classes = following
+        if drop_empty and a != order[-1] and len(classes) > 1:
+            some = reduce(DataFrame.unionAll, [table.limit(1).select(F.lit(i).alias("number")) for i, (table, _) in enumerate(classes)])
+            live = {r["number"] for r in some.collect()}
+            classes = [c for i, c in enumerate(classes) if i in live] or classes[:1]
     parts = []
     for table, own in classes:
         for v in p.isolated:

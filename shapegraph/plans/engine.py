@@ -4,7 +4,8 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import baselines, match_classes, shape_match
@@ -15,28 +16,37 @@ from .planner import connected_order
 from .query import Atom, PatternQuery, parse_pattern, to_sql
 from .scope import LabelScope
 
-COLLECT = 2000  # so many index matches come to the driver to be pushed down as lists; beyond, they are joined
 STRATEGIES = ("setwise", "classes", "per_match")
 
 
 @dataclass
 class Plan:
-    """What was settled before data is read."""
+    """What was settled before data is read. ``local`` has the matches if the driver holds them, else ``table`` was written."""
 
     query: PatternQuery
     pruned: prune.PrunedQuery
-    matches: DataFrame
+    spark: SparkSession
+    local: pd.DataFrame | None
+    table: DataFrame | None
     n_matches: int
     order: list[Atom]
+    pairs: dict[Atom, match_classes.Pairs]
     blocks: dict[str, list[str]]
 
+    @property
+    def matches(self) -> DataFrame:
+        """The matches as a table of the session."""
+        if self.table is None:
+            schema = ", ".join(f"{c} string" for c in self.local.columns) or "nothing string"
+            self.table = self.spark.createDataFrame(self.local, schema)
+        return self.table
+
 
 class ShapeEngine:
     """Two-phase evaluation over a shape index."""
 
     def __init__(self, index: ShapeIndex, per_property: baselines.PerProperty | None = None):
         self.index, self.per_property = index, per_property
-        self._edges: dict[str, float] | None = None
 
     @staticmethod
     def build(triples: DataFrame, scope: LabelScope | None = None, workload: list[PatternQuery] | None = None, budget: float | None = None) -> ShapeEngine:
@@ -51,45 +61,48 @@ class ShapeEngine:
 
     def label_counts(self) -> dict[str, float]:
         """Data edges of each label, from the index alone."""
-        if self._edges is None:
-            self._edges = {r["p"]: float(r["n"]) for r in self.index.edges.groupBy("p").agg(F.sum("n_edges").alias("n")).collect()}
-        return self._edges
+        return self.index.label_counts()
 
     def plan(self, q: PatternQuery | str, prune_trees: bool = True, order: str = "stats") -> Plan:
-        q = self._query(q)
-        p = prune.core(q, self.index.scope if prune_trees else LabelScope.none(), self.index.max_depth, self.index.unstable_labels)
-        matches = kept(shape_match.match_core(p, self.index))
-        rows = matches.limit(COLLECT + 1).collect()
-        blocks: dict[str, list[str]] = {}
-        if len(rows) <= COLLECT:
-            for v in p.vertices:
-                own = sorted({r[shape_match.column(q, v)] for r in rows})
-                if len(own) <= match_classes.IN_LIST:
-                    blocks[v] = own
-        cost = {a: self.label_counts().get(a.p, 0.0) for a in p.core} if order == "stats" else None
-        ordered = list(p.core) if order == "given" else connected_order(p.core, cost)
-        return Plan(q, p, matches, len(rows) if len(rows) <= COLLECT else matches.count(), ordered, blocks)
+        """Prune, match the index (on the driver while it is small, else by joins into a table) and order the core atoms."""
+        q, index = self._query(q), self.index
+        spark = index.blocks.sparkSession
+        p = prune.core(q, index.scope if prune_trees else LabelScope.none(), index.max_depth, index.unstable_labels)
+        local, table, pairs, blocks = shape_match.match_core_local(p, index), None, {}, {}
+        if local is None:
+            table = kept(shape_match.match_core(p, index))
+            n_matches, cost = table.count(), {a: self.label_counts().get(a.p, 0.0) for a in p.core}
+        else:
+            n_matches = len(local)
+            pairs = {a: match_classes.pairs_of(p, local, index, a) for a in p.core} if n_matches else {}
+            blocks = {v: sorted(set(local[shape_match.column(q, v)])) for v in p.isolated}
+            cost = {a: own.n_edges for a, own in pairs.items()}
+        ordered = list(p.core) if order == "given" else connected_order(p.core, cost if order == "stats" else None, weighed=local is not None)
+        return Plan(q, p, spark, local, table, n_matches, ordered, pairs, blocks)
 
     def empty(self, q: PatternQuery) -> DataFrame:
         return match_classes._none(q, self.index)
 
-    def run(self, q: PatternQuery | str, strategy: str = "setwise", prune_trees: bool = True, order: str = "stats", layout: str = "shape") -> DataFrame:
+    def run(self, q: PatternQuery | str, strategy: str = "setwise", prune_trees: bool = True, order: str = "stats", layout: str = "shape", drop_empty: bool = False) -> DataFrame:
         """Distinct head bindings; with an empty head one row ``yes`` if there is a match.
 
         ``strategy`` is one of STRATEGIES; ``prune_trees`` False keeps all atoms; ``layout`` 'per_property' filters the
-        per-property tables by blocks instead of reading the clustered layout.
+        per-property tables by blocks instead of reading the clustered layout; ``drop_empty`` is for 'classes'.
         """
         plan = self.plan(q, prune_trees, order)
         if not plan.n_matches:
             return self.empty(plan.query)
         if strategy == "classes":
-            return match_classes.evaluate(plan.pruned, plan.matches, self.index, plan.order)
+            return match_classes.evaluate(plan.pruned, plan.matches, self.index, plan.order, drop_empty=drop_empty)
         if strategy == "per_match":
             return match_classes.per_match(plan.pruned, plan.matches, self.index, plan.order)
         if strategy != "setwise":
             raise ValueError(f"no strategy {strategy}")
         retrieve = self._from_per_property if layout == "per_property" else None
-        return match_classes.evaluate_setwise(plan.pruned, plan.matches, self.index, plan.order, retrieve, plan.blocks)
+        return self._setwise(plan, retrieve)
+
+    def _setwise(self, plan: Plan, retrieve: match_classes.Retrieve | None = None) -> DataFrame:
+        return match_classes.evaluate_setwise(plan.pruned, plan.matches, self.index, plan.order, retrieve, plan.pairs, plan.blocks)
 
     def _from_per_property(self, p: str, s_blocks=None, o_blocks=None, s=None, o=None) -> DataFrame:
         if self.per_property is None:
@@ -110,7 +123,7 @@ class ShapeEngine:
         plan = self.plan(PatternQuery((), q.atoms, q.name))
         if not plan.n_matches:
             return False
-        return True if not plan.order else not match_classes.evaluate_setwise(plan.pruned, plan.matches, self.index, plan.order, None, plan.blocks).isEmpty()
+        return True if not plan.order else not self._setwise(plan).isEmpty()
 
     def to_sql(self, q: PatternQuery | str, table: str = "triples") -> str:
         """The pruned query's meaning is the whole query's, so its SQL is the plain self join."""
