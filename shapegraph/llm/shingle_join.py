@@ -1,7 +1,9 @@
 """N-gram Jaccard self join: near duplicates by the share of their distinct word shingles.
 
-Rare-first prefix filtering. A first walk counts shingles into a table of fixed size; the order
-(count of the shingle's cell, hash) is then the same for all documents and puts rare shingles first.
+Rare-first prefix filtering. A first walk counts shingles into a table of 2**20 to 2**24 cells, by the number of
+rows; the order (count of the shingle's cell, hash) is then the same for all documents and puts rare shingles
+first. A cell also holds other shingles, but their number varies little from cell to cell, so a shingle
+well above that variation is told from the rare ones at any size.
 A second walk gives each document its set's fingerprint, a bitmap and its prefix. Prefixes meet on the
 shingle, in one sorted shuffle. Length and positional filters go at the meeting, a bitmap bound and a
 suffix filter before the exact check, and each pair is checked once.
@@ -9,7 +11,10 @@ suffix filter before the exact check, and each pair is checked once.
 Copies with equal sets are one class, so they are never paired with each other. Where a shingle is in the
 prefix of many documents, not all pairs are made: the first round pairs each document with its neighbours
 in size order and with the first one; the links found give components; a second round compares, block by
-block, only documents of different components, by bitmaps, and sends on the pairs that may still link.
+block, only documents of different components, by bitmaps, and sends on the pairs that may still link. Of a shingle's
+documents the largest component is never compared with itself, so once the first round has joined nearly all,
+the second one's work follows the few left out. A shingle whose cell is far above the usual one is dealt to
+several tasks before its documents meet, about ``hot`` to each; all its documents then go to the second round.
 No link between different components is lost, so components are exact. Links never leave a component, so
 those of components with such shingles are counted there, block by block, from exact intersections of all
 their classes; a task passes on counts, not pairs. In other components all links are checked pairs.
@@ -26,7 +31,7 @@ from __future__ import annotations
 
 import zlib
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
@@ -38,20 +43,30 @@ from .components import components
 from .storage import kept
 
 BITMAP = 512
+MOST_PARTS = 4096
+_SIZE_BITS = 40
+_SALTS = 16
 _CELLS_PER_ROW = 1 << 14
 _MARKS = 1 << 23
 
 
 @dataclass(frozen=True)
 class JoinParams:
-    """Two documents link from ``percent`` % of their union on. ``cells`` is the size of the count table (a power of 2);
-    ``small_group`` documents with a shingle in their prefix are all paired; ``block`` bounds a task of the second round."""
+    """Two documents link from ``percent`` % of their union on. ``cells`` is the size of the count table (a power of 2;
+    by the number of rows if 0); ``small_group`` documents with a shingle in their prefix are all paired; ``block``
+    and ``block_shingles`` bound a task of the second round; ``hot`` postings of a shingle go to one task."""
 
     width: int = 5
     percent: int = 75
-    cells: int = 1 << 20
+    cells: int = 0
     small_group: int = 8
     block: int = 1024
+    block_shingles: int = 2_000_000
+    hot: int = 2048
+
+    def sized(self, n_rows: int) -> JoinParams:
+        """With a count table that grows with the corpus, within bounds."""
+        return self if self.cells else replace(self, cells=1 << min(24, max(20, n_rows.bit_length())))
 
 
 def shingle_sets(buf: np.ndarray, offsets: np.ndarray, width: int) -> Iterator[np.ndarray]:
@@ -73,7 +88,7 @@ def shingle_sets(buf: np.ndarray, offsets: np.ndarray, width: int) -> Iterator[n
 
 
 def count_table(docs: DataFrame, params: JoinParams) -> np.ndarray:
-    """Documents with a shingle of each cell, over all documents; the table has a fixed size and comes to the driver."""
+    """Documents with a shingle of each cell, over all documents; the table's size is bounded and it comes to the driver."""
     cells, mask = params.cells, np.uint64(params.cells - 1)
     width = min(_CELLS_PER_ROW, cells)
 
@@ -113,15 +128,20 @@ def least_overlap(a: np.ndarray, b: np.ndarray, percent: int) -> np.ndarray:
 
 
 def describe(docs: DataFrame, table: np.ndarray, params: JoinParams) -> DataFrame:
-    """(doc_id, n_shingles, f1, f2, bitmap, prefix) of each row; a task gives the prefix of equal sets once."""
+    """(doc_id, n_shingles, f1, f2, bitmap, prefix, parts) of each row; a task gives the prefix of equal sets once.
+
+    ``parts`` deals the document's postings of hot shingles to tasks, counted from 1; it is 0 for others, and null if all are.
+    A shingle's cell tells how hot it may be, so all documents agree on the number of its parts.
+    """
     spark = docs.sparkSession
     shared = spark.sparkContext.broadcast(table.astype(np.float32))
     mask = np.uint64(params.cells - 1)
+    usual = 2 * float(np.median(table[table > 0])) if table.any() else 0.0
 
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         order_of, given = shared.value, set()
         for batch in batches:
-            ids, sizes, f1, f2, maps, prefixes = batch.column(0), [], [], [], [], []
+            ids, sizes, f1, f2, maps, prefixes, parts = batch.column(0), [], [], [], [], [], []
             known = ids.is_valid().to_pylist()
             i = 0
             for _, _, buf, offsets in kernel.chunks(batch.column(1)):
@@ -136,18 +156,29 @@ def describe(docs: DataFrame, table: np.ndarray, params: JoinParams) -> DataFram
                         if len(given) > 500_000:
                             given.clear()
                         given.add((a, b))
-                        rank = np.argsort(order_of[(s & mask).astype(np.int64)], kind="stable")
-                        prefixes.append(s[rank[: prefix_length(len(s), params.percent)]].view(np.int64))
+                        count = order_of[(s & mask).astype(np.int64)]
+                        rank = np.argsort(count, kind="stable")[: prefix_length(len(s), params.percent)]
+                        prefixes.append(s[rank].view(np.int64))
+                        split = 1 + ((count[rank] - usual) / params.hot).astype(np.int64)
+                        if split.max() > 1:
+                            dealt = kernel.mix64(s[rank] ^ kernel.mix64(np.uint64(ids[i].as_py() & (2**64 - 1)))) % np.clip(split, 1, MOST_PARTS).astype(np.uint64)
+                            parts.append(np.where(split > 1, dealt.astype(np.int64) + 1, 0).astype(np.int32))
+                        else:
+                            parts.append(None)
                     else:
                         prefixes.append(None)
+                        parts.append(None)
                     i += 1
-            yield pa.RecordBatch.from_arrays([ids, pa.array(sizes, pa.int64()), pa.array(np.array(f1, np.uint64).view(np.int64)), pa.array(np.array(f2, np.uint64).view(np.int64)), pa.array(maps, pa.binary()), pa.array(prefixes, pa.list_(pa.int64()))], ["doc_id", "n_shingles", "f1", "f2", "bitmap", "prefix"])
+            yield pa.RecordBatch.from_arrays([ids, pa.array(sizes, pa.int64()), pa.array(np.array(f1, np.uint64).view(np.int64)), pa.array(np.array(f2, np.uint64).view(np.int64)), pa.array(maps, pa.binary()), pa.array(prefixes, pa.list_(pa.int64())), pa.array(parts, pa.list_(pa.int32()))], ["doc_id", "n_shingles", "f1", "f2", "bitmap", "prefix", "parts"])
 
-    return docs.select("doc_id", "text").mapInArrow(walk, "doc_id long, n_shingles long, f1 long, f2 long, bitmap binary, prefix array<long>")
+    return docs.select("doc_id", "text").mapInArrow(walk, "doc_id long, n_shingles long, f1 long, f2 long, bitmap binary, prefix array<long>, parts array<int>")
 
 
 def _meet(params: JoinParams):
-    """Over rows (token, doc_id, size, place) sorted by token and size: candidate pairs (kind 0), members of large groups (kind 1)."""
+    """Over rows (token, sized, doc_id, place) in that order: candidate pairs (kind 0), members of large groups (kind 1).
+
+    ``sized`` has the part above the size. A task holds one (token, part) at a time.
+    """
 
     def possible(size_a, size_b, place_a, place_b):
         small, large = np.minimum(size_a, size_b), np.maximum(size_a, size_b)
@@ -158,8 +189,9 @@ def _meet(params: JoinParams):
         low, high = (np.minimum(a, b), np.maximum(a, b)) if kind == 0 else (a, b)
         return pa.RecordBatch.from_arrays([pa.array(np.full(len(low), kind, np.int32)), pa.array(low), pa.array(high), pa.array(token)], ["kind", "a", "b", "token"])
 
-    def within(token, doc, size, place) -> Iterator[pa.RecordBatch]:
-        cut = np.flatnonzero(np.append(True, token[1:] != token[:-1]))
+    def within(token, sized, doc, place) -> Iterator[pa.RecordBatch]:
+        part, size = sized >> _SIZE_BITS, sized & ((1 << _SIZE_BITS) - 1)
+        cut = np.flatnonzero(np.append(True, (token[1:] != token[:-1]) | (part[1:] != part[:-1])))
         count = np.diff(np.append(cut, len(token)))
         number = np.repeat(np.arange(len(cut)), count)
         at = np.arange(len(token)) - cut[number]
@@ -179,27 +211,27 @@ def _meet(params: JoinParams):
             for pivot in (head, head + size_of // 2, *turned):
                 good = possible(size[large], size[pivot], place[large], place[pivot]) & (doc[large] != doc[pivot])
                 yield rows(0, doc[pivot[good]], doc[large[good]], np.zeros(int(good.sum()), np.int64))
+        large = np.flatnonzero((count[number] > params.small_group) | (part > 0))
+        if len(large):
             yield rows(1, doc[large], place[large], token[large])
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[list[np.ndarray]] = []
-        count = 0
         for batch in batches:
-            now = [batch.column(k).to_numpy(zero_copy_only=False) for k in range(4)]
-            last = int(np.searchsorted(now[0], now[0][-1])) if len(now[0]) else 0
-            if held and len(now[0]) and last == 0 and held[-1][0][-1] == now[0][0]:
+            now = [batch.column(k).cast(pa.int64()).to_numpy(zero_copy_only=False) for k in range(4)]
+            if not len(now[0]):
+                continue
+            same = (now[0] == now[0][-1]) & (now[1] >> _SIZE_BITS == now[1][-1] >> _SIZE_BITS)
+            begins = int(np.argmax(same))  # where the batch's last group begins
+            if held and not begins and held[-1][0][-1] == now[0][0] and held[-1][1][-1] >> _SIZE_BITS == now[1][0] >> _SIZE_BITS:
                 held.append(now)
-                count += len(now[0])
                 continue
-            if len(now[0]):
-                begins = last if last else 0
-                whole = [np.concatenate([*(h[k] for h in held), now[k][:begins]]) for k in range(4)]
-                if len(whole[0]):
-                    yield from within(*whole)
-                held = [[x[begins:] for x in now]]
+            whole = [np.concatenate([*(h[k] for h in held), now[k][:begins]]) for k in range(4)]
+            if len(whole[0]):
+                yield from within(*whole)
+            held = [[x[begins:] for x in now]]
         if held:
-            whole = [np.concatenate([h[k] for h in held]) for k in range(4)]
-            yield from within(*whole)
+            yield from within(*(np.concatenate([h[k] for h in held]) for k in range(4)))
 
     return meet
 
@@ -376,17 +408,18 @@ def _count_links(params: JoinParams):
     return count
 
 
-def _degrees(members: DataFrame, member: DataFrame, found: DataFrame, links: DataFrame, texts: DataFrame, params: JoinParams) -> DataFrame:
+def _degrees(members: DataFrame, member: DataFrame, sized: DataFrame, found: DataFrame, links: DataFrame, texts: DataFrame, params: JoinParams) -> DataFrame:
     """(rep, n_links) of all classes with links. ``found`` has the exact components, ``members`` the documents of large groups."""
     paired = links.select(F.col("a").alias("rep")).union(links.select("b")).groupBy("rep").agg(F.count("*").alias("n_links"))
     large = members.select(F.col("a").alias("doc_id")).distinct().join(member, "doc_id").select(F.col("rep").alias("node"))
     large = found.join(large.distinct(), "node", "left_semi").select("component").distinct()
-    counts = found.groupBy("component").agg(F.count("*").alias("n")).where("n > 2").join(large, "component", "left_semi")  # two linked classes have one link
-    inner = kept(found.join(counts, "component").select(F.col("node").alias("rep"), "component", "n"))
+    weighed = found.join(sized.select(F.col("rep").alias("node"), "n_shingles"), "node")
+    counts = weighed.groupBy("component").agg(F.count("*").alias("n"), F.sum("n_shingles").alias("size")).where("n > 2").join(large, "component", "left_semi")  # two linked classes have one link
+    blocks = F.ceil(F.greatest(F.col("n") / (params.block // 2), F.col("size") / params.block_shingles)).cast("int").alias("blocks")
+    inner = kept(found.join(counts, "component").select(F.col("node").alias("rep"), "component", blocks))
     if inner.isEmpty():
         return paired
     group = texts.where("doc_id is not null").withColumnRenamed("doc_id", "rep").join(inner, "rep").distinct()
-    group = group.withColumn("blocks", F.ceil(F.col("n") / (params.block // 2)).cast("int"))
     group = group.withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
     group = group.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     group = group.select("component", "rep", "text", "block", F.least("block", "other").alias("block_i"), F.greatest("block", "other").alias("block_j"))
@@ -400,15 +433,18 @@ def near_duplicates(docs: DataFrame, params: JoinParams = JoinParams(), id_col:
     n_copies counts documents with the same set; n_links counts all other classes that the row's class links with, and is left
     out without ``count_links``."""
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
+    params = params.sized(docs.count())
     table = count_table(texts, params)
     rows = kept(describe(texts, table, params))
     classes = rows.where("doc_id is not null and n_shingles > 0").groupBy("f1", "f2", "n_shingles")
     classes = kept(classes.agg(F.min("doc_id").alias("rep"), F.countDistinct("doc_id").alias("n_copies"), F.first("bitmap").alias("bitmap")))
     member = kept(rows.where("doc_id is not null").select("doc_id", "f1", "f2", "n_shingles").distinct().join(classes.select("f1", "f2", "n_shingles", "rep"), ["f1", "f2", "n_shingles"]).select("doc_id", "rep").distinct())
 
-    postings = rows.where("prefix is not null").select(F.posexplode("prefix").alias("place", "token"), "doc_id", F.col("n_shingles").alias("size"))
-    postings = postings.select("token", "doc_id", F.col("size").cast("int").alias("size"), "place").repartition("token").sortWithinPartitions("token", "size", "doc_id")
-    met = kept(postings.mapInArrow(_widened(_meet(params)), "kind int, a long, b long, token long"))
+    postings = rows.where("prefix is not null").select(F.posexplode("prefix").alias("place", "token"), "doc_id", "n_shingles", "parts")
+    part = F.coalesce(F.get("parts", F.col("place")), F.lit(0)).cast("long")
+    postings = postings.select("token", (F.shiftleft(part, _SIZE_BITS) + F.col("n_shingles")).alias("sized"), "doc_id", "place")
+    postings = postings.repartition("token", F.shiftright("sized", _SIZE_BITS)).sortWithinPartitions("token", "sized", "doc_id")
+    met = kept(postings.mapInArrow(_meet(params), "kind int, a long, b long, token long"))
 
     sized = classes.select("rep", "n_shingles", "bitmap")
     side = lambda d, s: d.join(member.select(F.col("doc_id").alias(s), F.col("rep").alias(f"rep_{s}")), s)
@@ -427,7 +463,7 @@ def near_duplicates(docs: DataFrame, params: JoinParams = JoinParams(), id_col:
     named = classes.join(found.withColumnRenamed("node", "rep"), "rep", "left")
     n_links = []
     if count_links:
-        named = named.join(_degrees(members, member, found, links, texts, params), "rep", "left")
+        named = named.join(_degrees(members, member, sized, found, links, texts, params), "rep", "left")
         n_links = [F.coalesce("n_links", F.lit(0)).alias("n_links")]
     named = named.select("f1", "f2", "n_shingles", F.coalesce("component", "rep").alias("component"), "n_copies", *n_links)
     answer = rows.select("doc_id", "f1", "f2", "n_shingles").join(named, ["f1", "f2", "n_shingles"], "left")
@@ -435,28 +471,28 @@ def near_duplicates(docs: DataFrame, params: JoinParams = JoinParams(), id_col:
     return answer.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), lone).alias("component_id"), F.coalesce("n_copies", F.lit(1)).alias("n_copies"), *n_links)
 
 
-def _widened(meet):
-    """Sizes and places as 64-bit numbers, so that products don't overflow."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        wide = (pa.RecordBatch.from_arrays([b.column(k).cast(pa.int64()) for k in range(4)], ["token", "doc_id", "size", "place"]) for b in batches)
-        yield from meet(wide)
-
-    return run
-
-
 def _across(members: DataFrame, member: DataFrame, sized: DataFrame, links: DataFrame, texts: DataFrame, params: JoinParams) -> DataFrame:
-    """Links between different components within large groups: the exact second round."""
+    """Links between different components within large groups: the exact second round.
+
+    A group's documents outside its largest component meet each other and that component's, block by block;
+    the largest component isn't compared with itself.
+    """
     found = components(links.toDF("u", "v"))
     group = members.select("token", F.col("a").alias("doc_id"), F.col("b").alias("place")).join(member, "doc_id")
     group = group.groupBy("token", "rep").agg(F.min("place").alias("place")).join(found.withColumnRenamed("node", "rep"), "rep", "left")
-    group = group.select("token", "rep", "place", F.coalesce("component", "rep").alias("comp"))
-    counts = group.groupBy("token").agg(F.count("*").alias("n"), F.min("comp").alias("low"), F.max("comp").alias("high")).where("low < high").select("token", "n")
-    group = group.join(counts, "token").join(sized.select("rep", F.col("n_shingles").alias("size"), "bitmap"), "rep")
-    group = group.withColumn("blocks", F.ceil(F.col("n") / (params.block // 2)).cast("int"))
-    group = group.withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
-    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-    group = group.withColumn("other", other).select("token", "rep", "size", "place", "comp", "bitmap", "block", F.least("block", "other").alias("block_i"), F.greatest("block", "other").alias("block_j"))
+    group = kept(group.select("token", "rep", "place", F.coalesce("component", "rep").alias("comp")))
+    counts = group.groupBy("token", "comp").agg(F.count("*").alias("n")).groupBy("token")
+    counts = counts.agg(F.sum("n").alias("n"), F.max(F.struct("n", "comp")).alias("most"), F.count("*").alias("kinds")).where("kinds > 1")
+    blocks = lambda n: F.ceil(n / (params.block // 2)).cast("int")
+    counts = counts.select("token", F.col("most.comp").alias("main"), blocks(F.col("n") - F.col("most.n")).alias("others"), blocks(F.col("most.n")).alias("mains"))
+    counts = counts.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(_SALTS - 1))))  # a hot shingle's documents meet its row in several tasks
+    group = group.withColumn("salt", F.pmod(F.xxhash64("rep"), F.lit(_SALTS)).cast("int")).join(counts, ["token", "salt"]).drop("salt")
+    group = group.join(sized.select("rep", F.col("n_shingles").alias("size"), "bitmap"), "rep")
+    out = F.col("comp") != F.col("main")
+    spread = lambda n: F.pmod(F.xxhash64("rep", F.lit(1)), n).cast("int")
+    group = group.withColumn("block", F.when(out, spread(F.col("others"))).otherwise(F.col("others") + spread(F.col("mains"))))
+    group = group.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("others") - 1 + F.when(out, F.col("mains")).otherwise(0))))
+    group = group.select("token", "rep", "size", "place", "comp", "bitmap", "block", F.least("block", "other").alias("block_i"), F.greatest("block", "other").alias("block_j"))
     pairs = group.groupBy("token", "block_i", "block_j").applyInArrow(_compare_blocks(params), "a long, b long").distinct()
     return verified(kept(pairs), texts, params)
 
@@ -465,5 +501,9 @@ def keep_one(docs: DataFrame, params: JoinParams = JoinParams()) -> DataFrame:
     """The rows of ``docs``, all columns, whose doc_id names its component; of repeated rows with one doc_id, one stays.
     Rows without a doc_id stay."""
     found = near_duplicates(docs, params, count_links=False).where("doc_id is not null and doc_id != component_id").select("doc_id").distinct()
-    named = docs.where("doc_id is not null").join(found, "doc_id", "left_anti").dropDuplicates(["doc_id"])
-    return named.select(*docs.columns).union(docs.where("doc_id is null"))
+    safe = docs.select("doc_id", F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("own"))
+    named = safe.where("doc_id is not null").join(found, "doc_id", "left_anti")
+    plain = [F.col(f"own.`{c}`") for c, kind in docs.dtypes if "map<" not in kind and "variant" not in kind]
+    # of different rows with one doc_id the same one stays in every run; the order is that of a hash, then of the text
+    first = named.groupBy("doc_id").agg(F.min_by("own", F.struct(F.xxhash64(*plain), F.coalesce("own.text", F.lit("")))).alias("own"))
+    return first.select("own.*").union(docs.where("doc_id is null"))

@@ -8,12 +8,15 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 _OWN: dict[str, str] = {}  # folders of sessions without the setting
+_KEPT: list[tuple[str, str]] = []  # what sessions have written
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir`` of the session; a temporary folder only where none is set, as in tests."""
+    """``spark.checkpoint.dir`` of the session; a temporary folder only where none is set and all runs on one machine, as in tests."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         found = _OWN.setdefault(spark.sparkContext.applicationId, f"file://{tempfile.gettempdir()}/shared-{uuid.uuid4().hex}")
     return found.rstrip("/")
 
@@ -21,9 +24,20 @@ def shared_dir(spark: SparkSession) -> str:
 def kept(df: DataFrame, options: dict[str, str] | None = None) -> DataFrame:
     """Write a table to the shared folder and read it back: cuts lineage and survives lost executors."""
     path = f"{shared_dir(df.sparkSession)}/kept-{uuid.uuid4().hex}"
+    _KEPT.append((df.sparkSession.sparkContext.applicationId, path))
     df.write.options(**(options or {})).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def release(spark: SparkSession) -> int:
+    """Delete all that ``kept`` wrote in this session, once no result that reads it is needed; how many folders went."""
+    mine = [x for x in _KEPT if x[0] == spark.sparkContext.applicationId]
+    for x in mine:
+        path = spark._jvm.org.apache.hadoop.fs.Path(x[1])
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        _KEPT.remove(x)
+    return len(mine)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
