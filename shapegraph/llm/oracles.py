@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .secret_scan import KINDS, WIDELY
+from .secret_scan import KINDS, SPREAD, WIDELY
 from .url_filter import LISTED, RULES
 
 
@@ -27,21 +27,23 @@ def _secret_scans() -> str:
     scans, spans = [], []
     for rank, k in enumerate(KINDS):
         p = quote(k.pattern)
+        needs = "".join(f" and regexp_matches(v{rank}[i], '{quote(x)}')" for x in k.needs)
         scans.append(f"regexp_extract_all(body, '{p}', 0) as m{rank}, regexp_extract_all(body, '{p}', {k.group}) as v{rank}, string_split_regex(body, '{p}') as p{rank}")
-        spans.append(f"select n, {rank} as rank, '{k.name}' as kind, {k.base} as base, {k.least} as least, m{rank}[i] as m, v{rank}[i] as value, coalesce(list_sum(list_transform(p{rank}[1:i], lambda x: length(x))), 0) + coalesce(list_sum(list_transform(m{rank}[1:i - 1], lambda x: length(x))), 0) as begins from scanned, unnest(range(1, len(m{rank}) + 1)) as u(i)")
+        spans.append(f"select n, {rank} as rank, '{k.name}' as kind, {k.base} as base, length(v{rank}[i]) >= {k.least}{needs} as good, m{rank}[i] as m, v{rank}[i] as value, coalesce(list_sum(list_transform(p{rank}[1:i], lambda x: length(x))), 0) + coalesce(list_sum(list_transform(m{rank}[1:i - 1], lambda x: length(x))), 0) as begins from scanned, unnest(range(1, len(m{rank}) + 1)) as u(i)")
     union = " union all ".join(spans)
     n = lambda kind: f"count(*) filter (where kind = '{kind}') as n_{kind}"
     text = "kind || ':' || cast(begins as bigint) || ':' || cast(begins + length(m) as bigint)"
-    return f"""with numbered as materialized (select row_number() over () as n, doc_id, source, coalesce(text, '') as body from documents),
+    return f"""with numbered as materialized (select row_number() over () as n, doc_id, source, lang, coalesce(text, '') as body from documents),
 scanned as materialized (select n, {", ".join(scans)} from numbered),
-spans as materialized (select * from ({union}) as every_span where length(value) >= least),
-owners as (select value, count(distinct coalesce('=' || source, '-')) >= {WIDELY} as copied from spans join numbered using (n) group by value),
+spans as materialized (select * from ({union}) as every_span where good),
+owners as (select value, count(distinct coalesce('=' || source, '-')) >= {WIDELY} or count(distinct coalesce('=' || source, '-') || chr(10) || coalesce('=' || lang, '-')) >= {SPREAD} as copied from spans join numbered using (n) group by value),
 judged as (select s.*, copied from spans s join owners using (value)),
 found as (select n, {n("assign")}, {n("access")}, {n("hex")},
     string_agg({text}, ',' order by begins, rank) filter (where base) as base_list,
     string_agg({text}, ',' order by begins, rank) filter (where base or not copied) as all_list,
+    string_agg({text}, ',' order by begins, rank) filter (where not copied) as live_list,
     count(*) filter (where not copied) as n_live, count(*) filter (where copied) as n_copied from judged group by n)
-select doc_id, coalesce(n_assign, 0) as n_assign, coalesce(n_access, 0) as n_access, coalesce(n_hex, 0) as n_hex, sha256(coalesce(base_list, '')) as base_sha256, coalesce(all_list, '') as spans, coalesce(n_live, 0) as n_live, coalesce(n_copied, 0) as n_copied
+select doc_id, coalesce(n_assign, 0) as n_assign, coalesce(n_access, 0) as n_access, coalesce(n_hex, 0) as n_hex, sha256(coalesce(base_list, '')) as base_sha256, coalesce(all_list, '') as spans, coalesce(n_live, 0) as n_live, coalesce(n_copied, 0) as n_copied, coalesce(live_list, '') as live_spans
 from numbered left join found using (n)"""
 
 
