@@ -1,11 +1,13 @@
 """Main text of web pages by site template removal.
 
-A tolerant walk over the markup keeps a stack of block elements. Menus, headers, footers, sidebars, notices,
-adverts, forms, scripts, styles and reader comments go by element, role, class or id. Every other container's
-subtree is hashed; subtrees are counted for each host in Spark by the distinct pages (told apart by their
-text) that hold them, and those on ``min_pages`` or more are deleted as template. Where a page marks its
-article, or else its main part, only that part counts, and paragraphs, headings and lists in it are never deleted
-as template.
+A tolerant walk over the markup keeps a stack of block elements. Every container's subtree is hashed together
+with the page's host, menus, footers and adverts included; subtrees are counted in Spark by the distinct pages (told
+apart by their text) that hold them, and those on ``min_pages`` pages of a host or more are deleted as template.
+What is on too few pages for that (a small host, an advert that changes) goes by rules: element, role, class or
+id. Where a page marks its article, or else its main part, only that part counts, and the prose elements in it
+(paragraphs, headings, lists, table cells) are never deleted as template, as copies of an article repeat them.
+
+``ExtractParams(rules=False, marks=False)`` leaves the work to the count alone.
 
 Character references are decoded, white space inside a block becomes one space, blocks are trimmed and
 joined in page order by a newline.
@@ -61,8 +63,13 @@ _WORD = re.compile(r"[a-z0-9]+")
 
 @dataclass(frozen=True)
 class ExtractParams:
+    """``rules``: drop by element, role, class and id; ``marks``: only the article or main part counts, and its prose stays.
+    Up to ``most_broadcast`` template subtrees (64 bits each) are broadcast; beyond, pages are joined with theirs."""
+
     min_pages: int = 5
-    most_broadcast: int = 1_000_000  # template subtrees that are broadcast; beyond, pages are joined with theirs
+    most_broadcast: int = 200_000
+    rules: bool = True
+    marks: bool = True
 
 
 def _unwanted(name: str, attributes: str, in_root: bool) -> bool:
@@ -84,16 +91,18 @@ def _unwanted(name: str, attributes: str, in_root: bool) -> bool:
 
 
 class _Open:
-    __slots__ = ("begin", "name", "parts", "root", "unwanted")
+    """An open element. ``unwanted``: its text isn't main text; ``silent``: an unwanted inline element or what is in one."""
+
+    __slots__ = ("begin", "name", "parts", "root", "silent", "unwanted")
 
-    def __init__(self, name: str, unwanted: bool, root: str, begin: int):
-        self.name, self.unwanted, self.root, self.begin, self.parts = name, unwanted, root, begin, []
+    def __init__(self, name: str, unwanted: bool, root: str, begin: int, silent: bool = False):
+        self.name, self.unwanted, self.root, self.begin, self.silent, self.parts = name, unwanted, root, begin, silent, []
 
 
-def walk(page: str, dead: frozenset[int] | set[int] = frozenset()) -> tuple[list[str], list[int]]:
+def walk(page: str, host: str = "", dead: frozenset[int] = frozenset(), params: ExtractParams = ExtractParams()) -> tuple[list[str], list[int]]:
     """(blocks of the main text, hashes of the subtrees that may be template) of a page, without the dead subtrees."""
     blocks: list[tuple[str, str]] = []  # text and the kind of root it stands in
-    subtrees: list[tuple[int, str]] = []
+    subtrees: list[int] = []
     stack = [_Open("", False, "", 0)]
     line: list[str] = []
 
@@ -102,38 +111,39 @@ def walk(page: str, dead: frozenset[int] | set[int] = frozenset()) -> tuple[list
             text = " ".join(html.unescape("".join(line)).split())
             line.clear()
             if text:
-                blocks.append((text, stack[-1].root))
+                if not stack[-1].unwanted:
+                    blocks.append((text, stack[-1].root))
                 stack[-1].parts.append(text)
 
     def close(count: int) -> None:
         for _ in range(count):
-            if not stack[-1].unwanted:
+            if not stack[-1].silent:
                 flush()
             gone = stack.pop()
-            if gone.unwanted or not gone.parts:
+            if not gone.parts:
                 continue
-            mark = xxhash.xxh64_intdigest("\x00".join([gone.name, *gone.parts]).encode("utf-8", "replace")) >> 1
+            mark = xxhash.xxh64_intdigest("\x00".join([host, gone.name, *gone.parts]).encode("utf-8", "replace")) >> 1
             stack[-1].parts.append(f"\x01{mark:x}")
-            if gone.name in PROSE and (gone.root or gone.name in ("html", "body", "article", "main")):
+            if gone.name in ("html", "body", "article", "main") or (gone.name in PROSE and gone.root and not gone.unwanted):
                 continue
             if mark in dead:
                 del blocks[gone.begin :]
             else:
-                subtrees.append((mark, gone.root))
+                subtrees.append(mark)
 
     at = 0
     for token in _TOKEN.finditer(page):
-        if token.start() > at and not stack[-1].unwanted:
+        if token.start() > at and not stack[-1].silent:
             line.append(page[at : token.start()])
         at = token.end()
         name = (token[3] or token[6] or "").lower()
         if not name:
-            if token[1] and not stack[-1].unwanted:
+            if token[1] and not stack[-1].silent:
                 line.append(" ")
             continue
         closing, attributes = token[2] or token[5], token[4] or token[7] or ""
         if name in VOID:
-            if not stack[-1].unwanted:
+            if not stack[-1].silent:
                 if name == "hr":
                     flush()
                 elif name == "br":
@@ -148,7 +158,7 @@ def walk(page: str, dead: frozenset[int] | set[int] = frozenset()) -> tuple[list
                 if not block and stack[depth].name in BLOCK:
                     break
             else:
-                if block and not stack[-1].unwanted:
+                if block and not stack[-1].silent:
                     flush()  # a closing tag with nothing to close still parts two blocks
             continue
         top = stack[-1]
@@ -166,29 +176,31 @@ def walk(page: str, dead: frozenset[int] | set[int] = frozenset()) -> tuple[list
             if name == "body" and any(x.name == "head" for x in stack):
                 close(len(stack) - next(i for i, x in enumerate(stack) if x.name == "head"))
             top = stack[-1]
-        unwanted = top.unwanted or _unwanted(name, attributes, bool(top.root))
+        unwanted = top.unwanted or name == "head" or (params.rules and _unwanted(name, attributes, bool(top.root)))
         if not block and (not unwanted or top.unwanted):
             continue  # an inline element is only kept on the stack where it begins something unwanted
-        if not top.unwanted:
+        silent = top.silent or not block
+        if not silent:
             flush()
-        root = top.root if top.root == "article" or name not in ("article", "main") else name
-        if not root and 'role="main"' in attributes.lower():
-            root = "main"
-        stack.append(_Open(name, unwanted, root, len(blocks)))
+        root = top.root
+        if params.marks and not top.unwanted:
+            root = top.root if top.root == "article" or name not in ("article", "main") else name
+            if not root and 'role="main"' in attributes.lower():
+                root = "main"
+        stack.append(_Open(name, unwanted, root, len(blocks), silent))
         if attributes.rstrip().endswith("/") and not block:
             close(1)
-    if at < len(page) and not stack[-1].unwanted:
+    if at < len(page) and not stack[-1].silent:
         line.append(page[at:])
     close(len(stack) - 1)
     flush()
     kinds = {root for _, root in blocks}
     want = "article" if "article" in kinds else "main" if "main" in kinds else None
-    chosen = lambda root: want is None or root == want or (want == "main" and root == "article")
-    return [text for text, root in blocks if chosen(root)], [mark for mark, root in subtrees if chosen(root)]
+    return [text for text, root in blocks if want is None or root == want or (want == "main" and root == "article")], subtrees
 
 
 def templates(pages: DataFrame, params: ExtractParams = ExtractParams()) -> DataFrame:
-    """(host, mark): subtrees on ``min_pages`` pages of the host or more. ``pages`` has host and html.
+    """(mark, n_pages): subtrees on ``min_pages`` pages of a host or more; a mark is a hash of host and subtree. ``pages`` has host and html.
 
     Pages of one host with the same main text count once, so copies of an article don't make it a template.
     Pages with a subtree are made distinct before they are counted, partly on the executors, so no host is gathered.
@@ -196,55 +208,51 @@ def templates(pages: DataFrame, params: ExtractParams = ExtractParams()) -> Data
 
     def hashes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            hosts, marks, contents = [], [], []
+            marks, contents = [], []
             for host, page in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                blocks, found = walk(page.as_py() or "")
+                blocks, found = walk(page.as_py() or "", host, frozenset(), params)
                 if found:
                     content = xxhash.xxh64_intdigest("\n".join(blocks).encode("utf-8", "replace")) >> 1
-                    for mark in set(found):
-                        hosts.append(host)
-                        marks.append(mark)
-                        contents.append(content)
-            yield pa.RecordBatch.from_arrays([pa.array(hosts, pa.string()), pa.array(marks, pa.int64()), pa.array(contents, pa.int64())], ["host", "mark", "content"])
+                    own = set(found)
+                    marks += own
+                    contents += [content] * len(own)
+            yield pa.RecordBatch.from_arrays([pa.array(marks, pa.int64()), pa.array(contents, pa.int64())], ["mark", "content"])
 
-    seen = pages.select("host", "html").mapInArrow(hashes, "host string, mark long, content long").distinct()
-    return seen.groupBy("host", "mark").agg(F.count("*").alias("n_pages")).where(F.col("n_pages") >= params.min_pages)
+    seen = pages.select("host", "html").mapInArrow(hashes, "mark long, content long").distinct()
+    return seen.groupBy("mark").agg(F.count("*").alias("n_pages")).where(F.col("n_pages") >= params.min_pages)
 
 
 def extracted(pages: DataFrame, params: ExtractParams = ExtractParams(), id_col: str = "page_id", url: str = "url", page: str = "html") -> DataFrame:
     """(page_id, url, text, n_chars) of each row."""
     asked = pages.select(F.col(id_col).alias("page_id"), F.col(url).cast("string").alias("url"), F.col(page).cast("string").alias("html"), host_of(F.col(url).cast("string")).alias("host"))
-    found = kept(templates(asked, params).select("host", "mark"))
+    found = kept(templates(asked, params).select("mark"))
     kind = asked.schema["page_id"].dataType.simpleString()
     schema = f"page_id {kind}, url string, text string, n_chars long"
     if found.count() <= params.most_broadcast:
-        table = found.toArrow()
-        by_host: dict[str, set[int]] = {}
-        for host, mark in zip(table.column("host").to_pylist(), table.column("mark").to_pylist(), strict=True):
-            by_host.setdefault(host, set()).add(mark)
-        shared = pages.sparkSession.sparkContext.broadcast(by_host)
+        shared = pages.sparkSession.sparkContext.broadcast(found.toArrow().column("mark").to_numpy())
 
         def extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            dead = frozenset(shared.value.tolist())
             for batch in batches:
-                texts = ["\n".join(walk(p.as_py() or "", shared.value.get(h) or frozenset())[0]) for h, p in zip(batch.column(3).to_pylist(), batch.column(2), strict=True)]
+                texts = ["\n".join(walk(p.as_py() or "", h, dead, params)[0]) for h, p in zip(batch.column(3).to_pylist(), batch.column(2), strict=True)]
                 yield _result(batch, texts)
 
         return asked.mapInArrow(extract, schema)
 
     def marks_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows = [(k, h, m) for k, h, p in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True) for m in set(walk(p.as_py() or "")[1])]
-            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.string()), pa.array([r[2] for r in rows], pa.int64())], ["key", "host", "mark"])
+            rows = [(k, m) for k, h, p in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True) for m in set(walk(p.as_py() or "", h, frozenset(), params)[1])]
+            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64())], ["key", "mark"])
 
     keyed = asked.withColumn("key", F.xxhash64("host", F.coalesce("html", F.lit(""))))
-    own = keyed.select("key", "host", "html").mapInArrow(marks_of, "key long, host string, mark long").join(found, ["host", "mark"]).groupBy("key").agg(F.collect_set("mark").alias("dead"))
+    own = keyed.select("key", "host", "html").mapInArrow(marks_of, "key long, mark long").join(found, "mark").groupBy("key").agg(F.collect_set("mark").alias("dead"))
 
     def extract_own(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = ["\n".join(walk(p.as_py() or "", set(d or ()))[0]) for p, d in zip(batch.column(2), batch.column(3).to_pylist(), strict=True)]
+            texts = ["\n".join(walk(p.as_py() or "", h, frozenset(d or ()), params)[0]) for h, p, d in zip(batch.column(3).to_pylist(), batch.column(2), batch.column(4).to_pylist(), strict=True)]
             yield _result(batch, texts)
 
-    return keyed.join(own, "key", "left").select("page_id", "url", "html", "dead").mapInArrow(extract_own, schema)
+    return keyed.join(own, "key", "left").select("page_id", "url", "html", "host", "dead").mapInArrow(extract_own, schema)
 
 
 def _result(batch: pa.RecordBatch, texts: list[str]) -> pa.RecordBatch:
