@@ -4,7 +4,8 @@ The cascade gives exact membership for every key of the corpus. Level 0 encodes
 the corpus that it lets through by mistake are encoded by level 1, the listed keys that level 1 lets
 through by level 2, and so on until a level makes no mistake. A key is listed if the first level that
 turns it down is an odd one, or if all levels are passed and the last is an even one. Levels are bit arrays
-whose size follows the listed keys; they are broadcast when below ``most_bytes``, and judging needs no join.
+whose size follows the listed keys; they are broadcast when below ``most_bytes``, and judging needs no join. Where a
+level would be larger, hosts are joined with the list instead, to the same verdicts.
 
 Keys are a host and its parent domains. Defined results: a null url, or one without ://, has an empty host
 and path, fits no rule and is allowed; repeated rows repeat their verdict; an empty table gives no rows;
@@ -30,6 +31,9 @@ RULES = (("org", "/", "allow"), ("example.org", "/es/", "block"), ("example.org"
 LISTED = ("adult-x.example.net", "ads-track.example.com", "casino-win.example.com", "cheap-pills.example.com", "free-bets.example.com", "spam-farm.example.com", "spam-farm.example.org")
 
 
+_SALTS = 32
+
+
 @dataclass(frozen=True)
 class CascadeParams:
     bits_per_key: int = 12
@@ -69,12 +73,12 @@ def _passes(words: np.ndarray, keys: np.ndarray, level: int, hashes: int) -> np.
     return ((words[(cells >> np.uint64(6)).astype(np.int64)] >> (cells & np.uint64(63))) & np.uint64(1)).all(1)
 
 
-def _encoded(keys: DataFrame, level: int, params: CascadeParams) -> np.ndarray:
-    """The bit array of a set of keys. Bits are set on the executors; what reaches the driver is the array."""
+def _encoded(keys: DataFrame, level: int, params: CascadeParams) -> np.ndarray | None:
+    """The bit array of a set of keys, or None if it would be too large. Bits are set on the executors; what reaches the driver is the array."""
     count = keys.count()
     words = max(1, -(-count * params.bits_per_key // 64))
     if 8 * words > params.most_bytes:
-        raise ValueError(f"level {level} needs {8 * words} bytes, over most_bytes; split the listed keys and make a cascade of each part")
+        return None
 
     def cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -88,8 +92,8 @@ def _encoded(keys: DataFrame, level: int, params: CascadeParams) -> np.ndarray:
     return table
 
 
-def build(universe: DataFrame, listed: DataFrame, params: CascadeParams = CascadeParams()) -> Cascade:
-    """A cascade of ``listed`` (key: 64-bit hashes) over ``universe`` (key): exact for all keys of the universe."""
+def build(universe: DataFrame, listed: DataFrame, params: CascadeParams = CascadeParams()) -> Cascade | None:
+    """A cascade of ``listed`` (key: 64-bit hashes) over ``universe`` (key): exact for all keys of the universe. None if a level would be too large."""
     marked = universe.select("key").distinct().join(listed.select("key").distinct().withColumn("in_list", F.lit(True)), "key", "left")
     marked = kept(marked.select("key", F.coalesce("in_list", F.lit(False)).alias("in_list")))
     inside, outside = marked.where("in_list").select("key"), marked.where("not in_list").select("key")
@@ -99,6 +103,8 @@ def build(universe: DataFrame, listed: DataFrame, params: CascadeParams = Cascad
         if level >= params.most_levels:
             raise RuntimeError("two keys can't be told apart by their hashes")
         bits = _encoded(inside, level, params)
+        if bits is None:
+            return None
         levels.append(bits)
 
         def mistaken(batches: Iterator[pa.RecordBatch], bits: np.ndarray = bits, level: int = level) -> Iterator[pa.RecordBatch]:
@@ -135,11 +141,26 @@ def rule_of(host: Column, path: Column, rules: tuple[tuple[str, str, str], ...]
     return name, verdict
 
 
+def _joined(asked: DataFrame, listed: DataFrame) -> DataFrame:
+    """``asked`` with the column ``listed``, by a join of its hosts; a host of very many pages meets its row in ``_SALTS`` tasks."""
+    hosts = asked.select("host").distinct().withColumn("key", F.explode(F.transform(domains(F.col("host")), lambda d: F.xxhash64(d))))
+    found = hosts.join(listed.select("key").distinct(), "key", "left_semi").select("host").distinct()
+    found = found.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(_SALTS - 1)))).withColumn("listed", F.lit(True))
+    salted = asked.withColumn("salt", F.pmod(F.xxhash64("page_id", "path"), F.lit(_SALTS)).cast("int"))
+    return salted.join(found, ["host", "salt"], "left").withColumn("listed", F.coalesce("listed", F.lit(False)))
+
+
 def judged(pages: DataFrame, listed: DataFrame, rules: tuple[tuple[str, str, str], ...] = RULES, params: CascadeParams = CascadeParams(), id_col: str = "page_id", url: str = "url") -> DataFrame:
     """(page_id, host, path, rule, verdict, listed) of each row; ``listed`` has a string column ``domain``."""
     asked = pages.select(F.col(id_col).alias("page_id"), host_of(F.col(url)).alias("host"), path_of(F.col(url)).alias("path"))
     universe = asked.select("host").distinct().select(F.explode(domains(F.col("host"))).alias("domain")).distinct().select(F.xxhash64("domain").alias("key"))
-    cascade = build(universe, listed.select(F.xxhash64(F.lower("domain")).alias("key")), params)
+    keys = listed.select(F.xxhash64(F.lower("domain")).alias("key"))
+    cascade = build(universe, keys, params)
+    rule, verdict = rule_of(F.col("host"), F.col("path"), rules)
+    final = F.coalesce("verdict", F.when(F.col("listed"), F.lit("block")).otherwise(F.lit("allow")))
+    if cascade is None:
+        ruled = _joined(asked, keys).select("page_id", "host", "path", rule.alias("rule"), verdict.alias("verdict"), "listed")
+        return ruled.withColumn("verdict", final)
     shared = pages.sparkSession.sparkContext.broadcast(cascade)
 
     def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -153,8 +174,7 @@ def judged(pages: DataFrame, listed: DataFrame, rules: tuple[tuple[str, str, str
             row = np.repeat(np.arange(len(sizes)), sizes)
             yield pa.RecordBatch.from_arrays([*batch.columns[:5], pa.array(np.bincount(row[hit], minlength=len(sizes)) > 0)], ["page_id", "host", "path", "rule", "verdict", "listed"])
 
-    rule, verdict = rule_of(F.col("host"), F.col("path"), rules)
     keyed = asked.select("page_id", "host", "path", rule.alias("rule"), verdict.alias("verdict"), F.transform(domains(F.col("host")), lambda d: F.xxhash64(d)).alias("keys"))
     kind = asked.schema["page_id"].dataType.simpleString()
     found = keyed.mapInArrow(look, f"page_id {kind}, host string, path string, rule string, verdict string, listed boolean")
-    return found.withColumn("verdict", F.coalesce("verdict", F.when(F.col("listed"), F.lit("block")).otherwise(F.lit("allow"))))
+    return found.withColumn("verdict", final)
