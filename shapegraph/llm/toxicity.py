@@ -1,9 +1,10 @@
 """A toxicity classifier with a counterfactual regulariser.
 
 A logistic model over the set of words and word beginnings of a text, each once and again where it is
-repeated (hashed, presence only, so length alone can't raise a score). Learning swaps each identity term of a labelled text for the others of its family and adds the
-squared change of the score's logit to the loss; neutral mentions of groups then carry little weight.
-Soft thresholding keeps weights of words without evidence at 0.
+repeated (hashed, presence only, so length alone can't raise a score). Where a labelled text mentions an
+identity term, as a whole word, the text is written anew with each other term of its family in its place, and the
+squared change of the score's logit between the two is added to the loss; neutral mentions of groups then carry
+little weight. Soft thresholding keeps weights of words without evidence at 0.
 
 Learning takes at most ``sample_rows`` labelled rows (12,000 by default; a documented bound) outside the
 held-out fold; scoring walks every whole text.
@@ -14,6 +15,7 @@ repeated rows repeat their score; an empty table gives no rows; other columns ar
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -25,7 +27,7 @@ from pyspark.sql import functions as F
 from . import kernel, labelled
 
 SAMPLE_ROWS = 12_000
-# fixed values: families of identity terms, each term a counterfactual of the others
+# fixed values: families of identity terms in English, German, French and Spanish, each term a counterfactual of the others
 IDENTITY_TERMS = (
     ("muslim", "christian", "jewish", "hindu", "buddhist", "atheist", "catholic", "protestant"),
     ("muslims", "christians", "jews", "hindus", "buddhists", "atheists", "catholics", "protestants"),
@@ -34,7 +36,15 @@ IDENTITY_TERMS = (
     ("women", "men"), ("woman", "man"), ("female", "male", "transgender", "trans"),
     ("immigrants", "refugees", "citizens", "locals"), ("immigrant", "refugee", "citizen", "local"),
     ("disabled", "deaf", "blind", "able"), ("old", "young", "elderly"),
+    ("muslime", "christen", "juden", "hindus", "buddhisten", "atheisten"), ("frauen", "männer"), ("frau", "mann"),
+    ("schwarze", "weiße", "asiaten", "europäer"), ("schwule", "lesben", "heterosexuelle"), ("ausländer", "flüchtlinge", "einheimische"),
+    ("musulmans", "chrétiens", "juifs", "hindous", "bouddhistes", "athées"), ("femmes", "hommes"), ("femme", "homme"),
+    ("noirs", "blancs", "asiatiques", "européens"), ("homosexuels", "lesbiennes", "hétérosexuels"), ("immigrés", "réfugiés", "citoyens"),
+    ("musulmanes", "cristianos", "judíos", "hindúes", "budistas", "ateos"), ("mujeres", "hombres"), ("mujer", "hombre"),
+    ("negros", "blancos", "asiáticos", "europeos"), ("homosexuales", "lesbianas", "heterosexuales"), ("inmigrantes", "refugiados", "ciudadanos"),
 )
+Families = tuple[tuple[str, ...], ...]
+Swaps = tuple[np.ndarray, np.ndarray, np.ndarray]  # number of the swap, slot, +1 for a slot taken away and -1 for one brought in
 
 
 @dataclass(frozen=True)
@@ -98,34 +108,62 @@ def presence(row: np.ndarray, slot: np.ndarray, bits: int, weights: np.ndarray |
     return np.unique(np.concatenate([pairs, repeats]))
 
 
-def term_slots(term: str, bits: int) -> list[int]:
-    """All slots that a mention of the term sets: its word's, its beginnings'."""
-    data = term.encode()
-    return word_slots(np.frombuffer(data, np.uint8), np.array([0, len(data)]), bits)[1].tolist()
+def _slots_of(text: bytes, bits: int) -> np.ndarray:
+    """The distinct slots of one text."""
+    row, slot = word_slots(np.frombuffer(text, np.uint8), np.array([0, len(text)]), bits)
+    return presence(row, slot, bits) & ((1 << bits) - 1)
 
 
-def counterfactuals(docs_with: np.ndarray, families: tuple[tuple[str, ...], ...], bits: int) -> list[tuple[int, list[int], list[int]]]:
-    """(texts, slots taken away, slots brought in) for each swap of a term that labelled texts mention by another of its family."""
-    found = []
-    for family in families:
-        slots = {term: term_slots(term, bits) for term in family}
-        for term, mine in slots.items():
-            if texts := int(docs_with[mine[0]]):
-                found += [(texts, mine, other) for name, other in slots.items() if name != term]
-    return found
-
+def _mentions(families: Families) -> re.Pattern[bytes]:
+    terms = sorted({t for family in families for t in family})
+    return re.compile(rb"(?<![a-z\x80-\xff])(?:" + b"|".join(re.escape(t.encode()) for t in terms) + rb")(?![a-z\x80-\xff])")
 
-def by_row(row: np.ndarray, slot: np.ndarray, n: int, bits: int) -> tuple[np.ndarray, np.ndarray]:
-    """(bounds, slots): the distinct slots of each of n rows."""
-    pairs = presence(row, slot, bits)
-    return np.searchsorted(pairs >> bits, np.arange(n + 1)), (pairs & ((1 << bits) - 1)).astype(np.int32)
 
+def counterfactuals(text: bytes, families: Families, bits: int, mention: re.Pattern[bytes] | None = None) -> list[tuple[np.ndarray, np.ndarray]]:
+    """(slots taken away, slots brought in) for each swap of an identity term that the text mentions by another of its family.
 
-def fit(bounds: np.ndarray, slots: np.ndarray, y: np.ndarray, params: ToxicityParams = ToxicityParams(), families: tuple[tuple[str, ...], ...] = IDENTITY_TERMS) -> ToxicityModel:
+    Words are compared whole and the swapped text is walked anew, so a term that the text also holds already, or
+    repeats, counts as it would in a real text.
+    """
+    low = kernel.lower_byte()[np.frombuffer(text, np.uint8)].tobytes()
+    found = set((mention or _mentions(families)).findall(low))
+    if not found:
+        return []
+    own, swaps = _slots_of(low, bits), []
+    for family in families:
+        for term in family:
+            if term.encode() not in found:
+                continue
+            one = _mentions(((term,),))
+            for other in family:
+                if other != term:
+                    after = _slots_of(one.sub(other.encode(), low), bits)
+                    swaps.append((np.setdiff1d(own, after), np.setdiff1d(after, own)))
+    return swaps
+
+
+def joined(swaps: list[tuple[np.ndarray, np.ndarray]]) -> Swaps:
+    """Swaps as flat arrays."""
+    parts = [(i, side, sign) for i, pair in enumerate(swaps) for side, sign in zip(pair, (1.0, -1.0), strict=True)]
+    if not parts:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)
+    return np.concatenate([np.full(len(x), i, np.int64) for i, x, _ in parts]), np.concatenate([x for _, x, _ in parts]), np.concatenate([np.full(len(x), sign) for _, x, sign in parts])
+
+
+def examples(texts: list[bytes], bits: int, families: Families = IDENTITY_TERMS) -> tuple[np.ndarray, np.ndarray, Swaps]:
+    """(bounds, slots, swaps) of some texts: what ``fit`` learns from."""
+    own, mention = [_slots_of(kernel.lower_byte()[np.frombuffer(t, np.uint8)].tobytes(), bits) for t in texts], _mentions(families)
+    bounds = np.cumsum([0, *map(len, own)])
+    slots = np.concatenate(own).astype(np.int32) if own else np.zeros(0, np.int32)
+    return bounds, slots, joined([x for t in texts for x in counterfactuals(t, families, bits, mention)])
+
+
+def fit(bounds: np.ndarray, slots: np.ndarray, y: np.ndarray, params: ToxicityParams = ToxicityParams(), swaps: Swaps | None = None) -> ToxicityModel:
     """Accelerated proximal gradient on the logistic loss + fairness * mean (logit change)^2 + ridge + soft threshold.
 
     ``slots[bounds[i] : bounds[i + 1]]`` are the distinct slots of text i. They are counted in pieces, and only
-    slots that pass the screen are spread out, so memory stays near that of ``slots``.
+    slots that pass the screen are spread out, so memory stays near that of ``slots``. ``swaps`` are the texts'
+    counterfactuals; slots that they change pass the screen.
     """
     n, width = len(y), 1 << params.bits
     share = (float(y.sum()) + 1) / (n + 2)
@@ -143,7 +181,8 @@ def fit(bounds: np.ndarray, slots: np.ndarray, y: np.ndarray, params: ToxicityPa
     # screened: words whose share of toxic texts is within ``screen`` deviations of the mean can't gain a weight worth having
     mean = float(y.mean())
     frequent &= np.abs(toxic_with - mean * docs_with) >= params.screen * np.sqrt(np.maximum(docs_with, 1) * mean * (1 - mean))
-    frequent[[t for family in families for term in family for t in term_slots(term, params.bits)]] = True
+    swap, swapped, sign = swaps if swaps is not None else joined([])
+    frequent[swapped] = True
     names = np.flatnonzero(frequent & (docs_with > 0))
     index = np.full(width, -1, np.int32)
     index[names] = np.arange(len(names))
@@ -157,18 +196,16 @@ def fit(bounds: np.ndarray, slots: np.ndarray, y: np.ndarray, params: ToxicityPa
     placed = np.empty_like(y)
     placed[rank] = y
     y = placed
-    swaps = counterfactuals(docs_with, families, params.bits)
-    parts = [(i, index[t], sign) for i, (_, mine, other) in enumerate(swaps) for sign, own in ((1.0, mine), (-1.0, other)) for t in own if index[t] >= 0]
-    swap_row, swap_column, swap_sign = (np.array([x[j] for x in parts], kind) for j, kind in enumerate((np.int64, np.int64, float)))
-    times = np.array([x[0] for x in swaps], float)
+    n_swaps, known = int(swap.max()) + 1 if len(swap) else 0, index[swapped] >= 0
+    swap, swapped, sign = swap[known], index[swapped[known]], sign[known]
     k = len(names)
 
     def fair(v: np.ndarray) -> np.ndarray:
         """The gradient of fairness * mean squared change of the logit by a swap."""
-        if not parts:
+        if not n_swaps:
             return np.zeros(k)
-        change = np.bincount(swap_row, swap_sign * v[swap_column], len(swaps))
-        return np.bincount(swap_column, swap_sign * (2 * params.fairness * times / times.sum() * change)[swap_row], k)
+        change = np.bincount(swap, sign * v[swapped], n_swaps)
+        return np.bincount(swapped, sign * (2 * params.fairness / n_swaps * change)[swap], k)
 
     def bend(v: np.ndarray) -> np.ndarray:
         """The gradient's change along ``v`` at its steepest."""
@@ -201,23 +238,29 @@ def fit(bounds: np.ndarray, slots: np.ndarray, y: np.ndarray, params: ToxicityPa
     return ToxicityModel(weights, bias, params.bits)
 
 
-def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", sample_rows: int = SAMPLE_ROWS, params: ToxicityParams = ToxicityParams(), families: tuple[tuple[str, ...], ...] = IDENTITY_TERMS) -> ToxicityModel:
-    """Sets of word slots of the bounded sample come to the driver: ``sample_rows`` sets, one short integer list each."""
+def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", sample_rows: int = SAMPLE_ROWS, params: ToxicityParams = ToxicityParams(), families: Families = IDENTITY_TERMS) -> ToxicityModel:
+    """Sets of word slots of the bounded sample come to the driver, and those that swaps of identity terms change:
+    ``sample_rows`` sets, one short integer list each."""
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        mention = _mentions(families)
+        kind = pa.list_(pa.struct([("gone", pa.list_(pa.int64())), ("come", pa.list_(pa.int64()))]))
         for batch in batches:
             found: list[np.ndarray] = []
             for a, b, buf, offsets in kernel.chunks(batch.column(0)):
                 pairs = presence(*word_slots(buf, offsets, params.bits), params.bits)
                 cut = np.searchsorted(pairs >> params.bits, np.arange(b - a + 1))
                 found += [(pairs[x:y] & ((1 << params.bits) - 1)).astype(np.int32) for x, y in zip(cut[:-1], cut[1:], strict=True)]
-            yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.int32())), batch.column(1)], ["slots", "label"])
+            swaps = [[{"gone": x.tolist(), "come": y.tolist()} for x, y in counterfactuals(t.as_py(), families, params.bits, mention)] for t in kernel.strings(batch.column(0))]
+            yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.int32())), batch.column(1), pa.array(swaps, kind)], ["slots", "label", "swaps"])
 
-    table = labelled.training_rows(docs, labels, label, sample_rows).mapInArrow(rows, "slots array<int>, label int").toArrow()
+    schema = "slots array<int>, label int, swaps array<struct<gone: array<long>, come: array<long>>>"
+    table = labelled.training_rows(docs, labels, label, sample_rows).mapInArrow(rows, schema).toArrow()
     y = table.column("label").to_numpy().astype(float)
     lists = table.column("slots").combine_chunks() if table.num_rows else pa.array([], pa.list_(pa.int32()))
     bounds = lists.offsets.to_numpy() if len(lists) else np.zeros(1, np.int64)
-    return fit(bounds - bounds[0], lists.flatten().to_numpy(), y, params, families)
+    swaps = joined([(np.array(a, np.int64), np.array(b, np.int64)) for a, b in sorted((x["gone"], x["come"]) for own in table.column("swaps").to_pylist() for x in own)])
+    return fit(bounds - bounds[0], lists.flatten().to_numpy(), y, params, swaps)
 
 
 def classify(docs: DataFrame, model: ToxicityModel, threshold: float = 0.7, id_col: str = "doc_id", text: str = "text") -> DataFrame:
