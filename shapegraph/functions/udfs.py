@@ -24,6 +24,15 @@ def edge_entropy(counts: pd.Series) -> float:
     return float(-(p * np.log2(p)).sum()) if len(p) else 0.0
 
 
+@F.pandas_udf(T.ArrayType(T.StringType()))
+def canonical_parts(texts: pd.Series) -> pd.Series:
+    """The canonical texts of a pattern's prunable trees, all of its labels allowed: what the advisor counts."""
+    from shapegraph.plans import advisor
+    from shapegraph.plans.query import parse_pattern
+
+    return texts.map(lambda t: sorted(advisor.prunable_parts([parse_pattern(t)])))
+
+
 @F.udtf(returnType=T.StructType([T.StructField("atom_no", T.IntegerType()), *(T.StructField(c, T.StringType()) for c in ("p", "s", "o")), T.StructField("in_head", T.BooleanType())]))
 class ParseAtoms:
     """Rows of a pattern's atoms: ``select * from parse_atoms('x <- p(x,y)')``."""
@@ -37,7 +46,7 @@ class ParseAtoms:
 
 
 class NTriplesSource(DataSource):
-    """``spark.read.format('ntriples').load(path)`` for files that executors can open; ``tables.read_ntriples`` reads any store."""
+    """``spark.read.format('ntriples').load(path)``: a task a file, of any store that Arrow opens by its address (file, hdfs, s3, gs)."""
 
     @classmethod
     def name(cls) -> str:
@@ -50,24 +59,36 @@ class NTriplesSource(DataSource):
         return _NTriplesReader(self.options["path"])
 
 
+def _opened(address: str):
+    """(file system, path) of an address; a path without a scheme is a local one."""
+    from pyarrow import fs
+
+    return fs.FileSystem.from_uri(address) if ":/" in address else (fs.LocalFileSystem(), address)
+
+
 class _NTriplesReader(DataSourceReader):
     def __init__(self, path: str):
-        self.path = path.removeprefix("file://")
+        self.path = path if not path.startswith("file:/") or path.startswith("file://") else f"file://{path[5:]}"
 
     def partitions(self) -> list[InputPartition]:
-        import glob
-        import os
+        from pyarrow import fs
 
-        files = sorted(glob.glob(f"{self.path}/part-*")) if os.path.isdir(self.path) else [self.path]
-        return [InputPartition(f) for f in files]
+        store, path = _opened(self.path)
+        found = store.get_file_info(path)
+        if found.type != fs.FileType.Directory:
+            return [InputPartition((self.path, path))]
+        files = [x.path for x in store.get_file_info(fs.FileSelector(path)) if x.type == fs.FileType.File and not x.base_name.startswith(("_", "."))]
+        return [InputPartition((self.path, f)) for f in sorted(files)]
 
     def read(self, partition: InputPartition) -> Iterator[tuple]:
+        import io
         import re
 
         line = re.compile(r'(<[^>]*>|".*") <([^>]*)> (<[^>]*>|".*") \.$')
         plain = lambda x: re.sub(r"\\(.)", lambda m: {"n": "\n", "r": "\r"}.get(m[1], m[1]), x[1:-1] if x[0] == "<" else x)
-        with open(partition.value, encoding="utf-8") as lines:
-            for text in lines:
+        address, path = partition.value
+        with _opened(address)[0].open_input_stream(path) as raw:
+            for text in io.TextIOWrapper(raw, encoding="utf-8", newline="\n"):
                 if m := line.match(text.rstrip("\n")):
                     yield plain(m[1]), m[2], plain(m[3])
 

@@ -40,25 +40,35 @@ def join_all(q: PatternQuery, fetch: Callable[[Atom], DataFrame], order: list[At
 
 
 class PerProperty:
-    """A two-column table for each property (a folder each); all triples of every query label are loaded and joined."""
+    """A two-column table for each property (a folder each); all triples of every query label are loaded and joined.
+
+    Atoms are joined smallest table first, by the tables' row counts, or in the order given.
+    """
 
     def __init__(self, triples: DataFrame, write: bool = True):
         self.triples = kept(triples.select("s", "o", "p").sortWithinPartitions("s"), ("p",)) if write else triples
+        self._counts: dict[str, float] | None = None
+
+    def label_counts(self) -> dict[str, float]:
+        if self._counts is None:
+            self._counts = {r["p"]: float(r["count"]) for r in self.triples.groupBy("p").count().collect()}
+        return self._counts
 
     def scan(self, p: str) -> DataFrame:
         return self.triples.where(F.col("p") == p).select("s", "o")
 
-    def run(self, q: PatternQuery, order: list[Atom] | None = None) -> DataFrame:
-        return join_all(q, lambda a: self.scan(a.p), order)
+    def run(self, q: PatternQuery, order: str = "stats") -> DataFrame:
+        cost = {a: self.label_counts().get(a.p, 0.0) for a in q.atoms} if order == "stats" else None
+        return join_all(q, lambda a: self.scan(a.p), connected_order(q.atoms, cost))
 
 
 class MergeJoined:
-    """The same tables bucketed and sorted by subject and, in a second copy, by object, joined by merging."""
+    """The same tables, each bucketed and sorted by subject and, in a second copy, by object, joined by merging."""
 
     def __init__(self, triples: DataFrame, name: str, buckets: int = 8):
         self.spark, self.name = triples.sparkSession, name
         for end in ("s", "o"):
-            triples.select("s", "o", "p").repartition(buckets, end).write.bucketBy(buckets, end).sortBy(end).mode("overwrite").option("path", fresh_path(self.spark, "bucketed")).saveAsTable(f"{name}_by_{end}")
+            triples.select("s", "o", "p").repartition(buckets, end).write.partitionBy("p").bucketBy(buckets, end).sortBy(end).mode("overwrite").option("path", fresh_path(self.spark, "bucketed")).saveAsTable(f"{name}_by_{end}")
 
     def run(self, q: PatternQuery) -> DataFrame:
         seen: set[str] = set()
@@ -82,7 +92,10 @@ class TripleTable:
 
 
 class PropertyTables:
-    """A wide row for each subject, with an array of objects for each property; a star needs no join."""
+    """A wide row for each subject, with an array of objects for each property; a star needs no join.
+
+    A subject's triples are one row by design, so a hub's row grows with its degree: a limit of this way of storing.
+    """
 
     def __init__(self, triples: DataFrame):
         self.labels = sorted(r["p"] for r in triples.select("p").distinct().collect())

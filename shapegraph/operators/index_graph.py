@@ -121,6 +121,11 @@ class ShapeIndex:
                 found = found.where(F.col(column) == value)
         return found.select("s", "o", "s_block", "o_block")
 
+    def describe(self) -> DataFrame:
+        """(name, n_rows) of the index's tables."""
+        parts = [df.select(F.lit(name).alias("name")) for name, df in (("blocks", self.blocks), ("edges", self.edges), ("layout", self.layout))]
+        return parts[0].unionAll(parts[1]).unionAll(parts[2]).groupBy("name").agg(F.count("*").alias("n_rows"))
+
     def save(self, path: str) -> None:
         spark = self.blocks.sparkSession
         self.blocks.write.parquet(f"{path}/blocks")

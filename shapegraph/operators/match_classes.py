@@ -47,10 +47,11 @@ def _bound(q: PatternQuery, a: Atom, found: DataFrame) -> DataFrame:
 
 
 def _natural(left: DataFrame | None, right: DataFrame) -> DataFrame:
+    """Classes are many plans in one job, so their joins merge: a broadcast table for each would fill the memory."""
     if left is None:
         return right
     shared = [c for c in left.columns if c in right.columns]
-    return left.join(right, shared) if shared else left.crossJoin(right)
+    return left.join(right.hint("merge"), shared) if shared else left.crossJoin(right)
 
 
 Retrieve = Callable[..., DataFrame]
@@ -165,7 +166,7 @@ def _batched(matches: DataFrame, most: int, answers: Callable[[list[dict]], list
     return reduce(DataFrame.unionByName, done).distinct() if done else None
 
 
-def evaluate(p: PrunedQuery, matches: DataFrame, index: ShapeIndex, order: list[Atom], max_classes: int = 200, drop_empty: bool = False) -> DataFrame:
+def evaluate(p: PrunedQuery, matches: DataFrame, index: ShapeIndex, order: list[Atom], max_classes: int = 50, drop_empty: bool = False) -> DataFrame:
     """Class by class: a new class fetches its triples once and extends its parent's table; ``max_classes`` matches at a time.
 
     ``drop_empty`` looks, in one job an atom, which classes have no partial match, and doesn't extend those.
@@ -208,7 +209,7 @@ def _by_class(p: PrunedQuery, rows: list[dict], matches: DataFrame, index: Shape
     return parts
 
 
-def per_match(p: PrunedQuery, matches: DataFrame, index: ShapeIndex, order: list[Atom], max_matches: int = 200) -> DataFrame:
+def per_match(p: PrunedQuery, matches: DataFrame, index: ShapeIndex, order: list[Atom], max_matches: int = 50) -> DataFrame:
     """Match by match, without sharing: the unoptimized strategy; ``max_matches`` matches at a time."""
     found = _batched(matches, max_matches, lambda rows: _each(p, rows, matches, index, order))
     return _none(p.query, index) if found is None else found

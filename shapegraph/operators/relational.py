@@ -11,6 +11,8 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..storage import kept
+
 Tables = Callable[[str], DataFrame]
 OPERATORS: dict[str, tuple[Callable[[Tables], DataFrame], str]] = {}
 
@@ -40,9 +42,9 @@ def project_expr(t: Tables) -> DataFrame:
     return t("lineitem").select("l_orderkey", "l_linenumber", "l_partkey", F.floor(F.col("l_extendedprice") * 100 + 0.5).alias("cents"), _money(F.col("l_discount") + F.col("l_tax")).alias("off"))
 
 
-@_op("like_rlike", "select p_partkey, p_name from part where p_name like '%1%' and regexp_matches(p_type, '^[A-P]') and not starts_with(p_name, 'x')")
+@_op("like_rlike", "select p_partkey, p_name from part where p_name like '%ring%' and regexp_matches(p_type, '^[A-P]') and not starts_with(p_name, 'small')")
 def like_rlike(t: Tables) -> DataFrame:
-    return t("part").where(F.col("p_name").like("%1%") & F.col("p_type").rlike("^[A-P]") & ~F.col("p_name").startswith("x")).select("p_partkey", "p_name")
+    return t("part").where(F.col("p_name").like("%ring%") & F.col("p_type").rlike("^[A-P]") & ~F.col("p_name").startswith("small")).select("p_partkey", "p_name")
 
 
 @_op("case_when", "select o_orderkey, case when o_totalprice > 200000 then 'large' when o_totalprice > 100000 then 'middle' else 'small' end as size_class from orders")
@@ -90,19 +92,33 @@ def join_right(t: Tables) -> DataFrame:
     return d.join(lab, F.col("labelled") == F.col("doc_id"), "right").select("labelled", "toxic")
 
 
-@_op("join_full", "select s.s_nationkey as supplier_nation, c.c_nationkey as customer_nation from (select distinct s_nationkey from supplier where s_suppkey < 8) s full join (select distinct c_nationkey from customer where c_custkey < 30) c on s_nationkey = c_nationkey")
+@_op("join_full", "select l.doc_id, l.quality, p.page_id, p.url from labels l full join pages p on l.doc_id = p.page_id")
 def join_full(t: Tables) -> DataFrame:
-    s = t("supplier").where("s_suppkey < 8").select(F.col("s_nationkey").alias("supplier_nation")).distinct()
-    c = t("customer").where("c_custkey < 30").select(F.col("c_nationkey").alias("customer_nation")).distinct()
-    return s.join(c, F.col("supplier_nation") == F.col("customer_nation"), "full")
-
-
-@_op("join_full_whole", "select l.doc_id, l.quality, p.page_id, p.url from labels l full join pages p on l.doc_id = p.page_id")
-def join_full_whole(t: Tables) -> DataFrame:
     """Both tables whole; their ids leave unmatched rows on both sides at every size."""
     return t("labels").select("doc_id", "quality").join(t("pages").select("page_id", "url"), F.col("doc_id") == F.col("page_id"), "full")
 
 
+def bloom_join(large: DataFrame, small: DataFrame, key: str, bits: int = 22) -> DataFrame:
+    """An inner join whose larger side loses most rows without a partner before it is shuffled.
+
+    The smaller side's keys set bits of two tables of ``2 ** bits``, kept as (word, bits) rows, at most 2 ** (bits - 6) each
+    whatever the size, which are broadcast.
+    """
+    for seed in (1, 2):
+        cell = lambda: F.pmod(F.xxhash64(F.lit(seed), F.col(key)), F.lit(1 << bits))  # noqa: B023, E731
+        bit = F.expr("shiftleft(1L, cast(_cell & 63 as int))")
+        words = small.select(cell().alias("_cell")).select(F.shiftright("_cell", 6).alias("_word"), bit.alias("_bit")).groupBy("_word").agg(F.bit_or("_bit").alias("_bits"))
+        large = large.withColumn("_cell", cell()).withColumn("_word", F.shiftright("_cell", 6)).join(F.broadcast(words), "_word")
+        large = large.where(F.col("_bits").bitwiseAND(bit) != 0).drop("_word", "_cell", "_bits")
+    return large.join(small, key)
+
+
+@_op("join_bloom", "select o_orderkey, count(*) as n_lines from orders join lineitem on o_orderkey = l_orderkey where o_orderstatus = 'P' and o_orderpriority = '1-URGENT' group by o_orderkey")
+def join_bloom(t: Tables) -> DataFrame:
+    orders = t("orders").where("o_orderstatus = 'P' and o_orderpriority = '1-URGENT'").select("o_orderkey")
+    return bloom_join(t("lineitem").select(F.col("l_orderkey").alias("o_orderkey")), orders, "o_orderkey").groupBy("o_orderkey").agg(F.count("*").alias("n_lines"))
+
+
 @_op("join_semi", "select c_custkey from customer where exists (select 1 from orders where o_custkey = c_custkey and o_orderpriority = '1-URGENT')")
 def join_semi(t: Tables) -> DataFrame:
     return t("customer").select("c_custkey").join(t("orders").where("o_orderpriority = '1-URGENT'"), F.col("c_custkey") == F.col("o_custkey"), "left_semi")
@@ -226,14 +242,13 @@ def agg_collect_sorted(t: Tables) -> DataFrame:
 
 @_op("agg_listagg", "select n_regionkey, string_agg(n_name, '|' order by n_name) as nations from nation group by 1")
 def agg_listagg(t: Tables) -> DataFrame:
-    names = F.array_sort(F.collect_list("n_name"))
-    return t("nation").groupBy("n_regionkey").agg(F.array_join(names, "|").alias("nations"))
+    return t("nation").groupBy("n_regionkey").agg(F.expr("listagg(n_name, '|') within group (order by n_name)").alias("nations"))
 
 
 @_op("agg_mode", "select user_id, min(event_type) as commonest from (select user_id, event_type, rank() over (partition by user_id order by n desc) as r from (select user_id, event_type, count(*) as n from events group by 1, 2) as c) as ranked where r = 1 group by 1")
 def agg_mode(t: Tables) -> DataFrame:
-    counted = t("events").groupBy("user_id", "event_type").agg(F.count("*").alias("n"))
-    return counted.groupBy("user_id").agg(F.min_by("event_type", F.struct(-F.col("n"), "event_type")).alias("commonest"))
+    """The smallest of several commonest values."""
+    return t("events").groupBy("user_id").agg(F.mode("event_type", True).alias("commonest"))
 
 
 # -- windows
@@ -304,12 +319,16 @@ for _name, _sql, _f in (
     ("union_distinct", "union", lambda a, b: a.union(b).distinct()),
     ("intersect", "intersect", lambda a, b: a.intersect(b)),
     ("intersect_all", "intersect all", lambda a, b: a.intersectAll(b)),
-    ("except", "except", lambda a, b: a.subtract(b)),
     ("except_all", "except all", lambda a, b: a.exceptAll(b)),
 ):
     _op(_name, f"select c_nationkey as k from customer {_sql} select s_nationkey as k from supplier")(lambda t, f=_f: f(*_keys(t)))
 
 
+@_op("except", "select o_orderkey as k from orders except select l_orderkey as k from lineitem")
+def except_(t: Tables) -> DataFrame:
+    return t("orders").select(F.col("o_orderkey").alias("k")).subtract(t("lineitem").select(F.col("l_orderkey").alias("k")))
+
+
 @_op("distinct", "select distinct p_brand, p_type from part")
 def distinct(t: Tables) -> DataFrame:
     return t("part").select("p_brand", "p_type").distinct()
@@ -382,12 +401,14 @@ def fn_vector_dot(t: Tables) -> DataFrame:
 
 @_op("reach_recursive", "select a.conv_id, a.turn as from_turn, b.turn as to_turn from conversations a join conversations b on a.conv_id = b.conv_id and b.turn >= a.turn")
 def reach_recursive(t: Tables) -> DataFrame:
-    """Turns reachable from each turn over ``next``, by a recursive query."""
-    turns = t("conversations")
-    spark = turns.sparkSession
-    turns.selectExpr("conv_id", "turn", "lead(turn) over (partition by conv_id order by turn) as following").createOrReplaceTempView("next_turns")
-    return spark.sql("""with recursive reach(conv_id, from_turn, to_turn) as (
-        select conv_id, turn, turn from next_turns
-        union all
-        select r.conv_id, r.from_turn, n.following from reach r join next_turns n on n.conv_id = r.conv_id and n.turn = r.to_turn where n.following is not null
-    ) select conv_id, from_turn, to_turn from reach""")
+    """Turns reachable from each turn over ``next``: the frontier is joined anew until it is empty, a written table a round.
+
+    A recursive query would end at the session's limits on levels and rows; this one has none. Rounds follow the longest chain.
+    """
+    following = kept(t("conversations").selectExpr("conv_id", "turn as at", "lead(turn) over (partition by conv_id order by turn) as following").where("following is not null"))
+    found = frontier = t("conversations").selectExpr("conv_id", "turn as from_turn", "turn as to_turn")
+    while True:
+        frontier = kept(frontier.withColumnRenamed("to_turn", "at").join(following, ["conv_id", "at"]).selectExpr("conv_id", "from_turn", "following as to_turn"))
+        if frontier.isEmpty():
+            return found
+        found = found.unionAll(frontier)

@@ -7,6 +7,7 @@ from collections import Counter
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..storage import kept
 from . import prune
 from .query import PatternQuery
 from .scope import LabelScope
@@ -64,9 +65,14 @@ def scope_table(spark: SparkSession, scope: LabelScope) -> DataFrame:
     return spark.createDataFrame(rows, "direction string, label string")
 
 
-def connected_sample(triples: DataFrame, percent: int) -> DataFrame:
-    """Triples of a share of the subjects, by hash: all edges out of a sampled subject come with it."""
-    return triples.where(F.pmod(F.xxhash64("s"), F.lit(100)) < percent)
+def connected_sample(triples: DataFrame, percent: int, hops: int = 2) -> DataFrame:
+    """Triples between the vertices within ``hops`` steps, either way, of a share of the vertices chosen by hash."""
+    reached = triples.select(F.col("s").alias("v")).union(triples.select("o")).distinct().where(F.pmod(F.xxhash64("v"), F.lit(100)) < percent)
+    for _ in range(hops):
+        out = triples.join(reached.withColumnRenamed("v", "s"), "s", "left_semi").select(F.col("o").alias("v"))
+        back = triples.join(reached.withColumnRenamed("v", "o"), "o", "left_semi").select(F.col("s").alias("v"))
+        reached = kept(reached.unionAll(out).unionAll(back).distinct())
+    return triples.join(reached.withColumnRenamed("v", "s"), "s", "left_semi").join(reached.withColumnRenamed("v", "o"), "o", "left_semi")
 
 
 def advise_with_budget(workload: list[PatternQuery], triples: DataFrame, max_ratio: float, max_rounds: int = 3, percent: int = 100) -> LabelScope:
@@ -74,7 +80,7 @@ def advise_with_budget(workload: list[PatternQuery], triples: DataFrame, max_rat
 
     Refinement only splits blocks, so an index of ``max_rounds`` rounds can refute a label early; only the stable one can admit it.
     """
-    from ..operators import bisim, index_graph
+    from ..operators import bisim, index_graph  # they need this package
 
     sample = triples if percent >= 100 else connected_sample(triples, percent)
     total = sample.count()

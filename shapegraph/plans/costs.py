@@ -86,7 +86,7 @@ def work_by_strategy(spark: SparkSession, index: ShapeIndex, workload: list[Patt
 
 def block_quantiles(index: ShapeIndex) -> DataFrame:
     sizes = index.block_sizes()
-    return sizes.agg(F.count("*").alias("n_blocks"), F.max("n_vertices").alias("largest"), F.min("n_vertices").alias("smallest"), F.sum("n_vertices").alias("n_vertices"))
+    return sizes.agg(F.count("*").alias("n_blocks"), F.max("n_vertices").alias("largest"), F.min("n_vertices").alias("smallest"), F.percentile("n_vertices", 0.5).alias("middle"), F.percentile("n_vertices", 0.9).alias("ninth"), F.sum("n_vertices").alias("n_vertices"))
 
 
 def index_ratio(spark: SparkSession, indexes: dict[str, ShapeIndex]) -> DataFrame:
@@ -98,6 +98,21 @@ def index_ratio(spark: SparkSession, indexes: dict[str, ShapeIndex]) -> DataFram
     return spark.createDataFrame(rows, "name string, index_edges long, data_edges long, ratio double")
 
 
+def index_vs_index(spark: SparkSession, indexes: dict[str, ShapeIndex]) -> DataFrame:
+    """The first index's ratio to its data against the second's."""
+    one, two = (r["ratio"] for r in sorted(index_ratio(spark, indexes).collect(), key=lambda r: list(indexes).index(r["name"])))
+    return spark.createDataFrame([(one / two,)], "ratio double")
+
+
+def bytes_of(spark: SparkSession, df: DataFrame) -> int:
+    """Bytes of the files that a written table reads."""
+    total, hadoop = 0, spark._jsc.hadoopConfiguration()
+    for f in df.inputFiles():
+        path = spark._jvm.org.apache.hadoop.fs.Path(f)
+        total += path.getFileSystem(hadoop).getFileStatus(path).getLen()
+    return total
+
+
 def unstable_count(triples: DataFrame, index: ShapeIndex) -> DataFrame:
     return unstable(triples, index.blocks, index.scope).agg(F.count("*").alias("n_unstable"))
 

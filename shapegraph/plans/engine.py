@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from ..operators import baselines, match_classes, shape_match
 from ..operators.index_graph import ShapeIndex
 from ..storage import kept
-from . import prune
+from . import costs, prune
 from .planner import connected_order
 from .query import Atom, PatternQuery, parse_pattern, to_sql
 from .scope import LabelScope
@@ -125,6 +125,12 @@ class ShapeEngine:
             return False
         return True if not plan.order else not self._setwise(plan).isEmpty()
 
+    def cost(self, q: PatternQuery | str) -> dict[str, float]:
+        """Atoms, core atoms, index matches and log10 of both cost bounds, from the index alone."""
+        plan, m = self.plan(q), costs.index_measures(self.index)
+        standard, ours = costs.bounds(m, len(plan.query.atoms), len(plan.pruned.core), plan.n_matches)
+        return {"atoms": len(plan.query.atoms), "core_atoms": len(plan.pruned.core), "matches": plan.n_matches, "log10_standard": standard, "log10_shape_first": ours}
+
     def to_sql(self, q: PatternQuery | str, table: str = "triples") -> str:
         """The pruned query's meaning is the whole query's, so its SQL is the plain self join."""
         return to_sql(self._query(q), table)

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .query import PatternQuery, classify, parse_pattern
 
-_TEXTS = {
+TEXTS = {
     "C1": "x <- locatedIn(x,nation:7)",
     "C2": "x y <- placed(x,y)",
     "C3": "y <- hasReturned(x,y)",
@@ -40,7 +40,7 @@ _TEXTS = {
     "K15": "a b <- copyOf(a,d), copyOf(b,d), source(a,s), source(b,s)",
     "Z0": "x <- signup(x,y), inRegion(x,z)",
 }
-QUERIES: dict[str, PatternQuery] = {name: parse_pattern(text, name) for name, text in _TEXTS.items()}
+QUERIES: dict[str, PatternQuery] = {name: parse_pattern(text, name) for name, text in TEXTS.items()}
 COMMERCE = [QUERIES[f"C{i}"] for i in range(1, 16)]
 CONTENT = [QUERIES[f"K{i}"] for i in range(1, 16)]
 #: answers counted by plain self joins, at scale factors 0.001 and 0.01

@@ -13,7 +13,7 @@ from .functions import terms, udfs
 from .operators import baselines, bisim, index_graph, relational, shape_match
 from .plans import advisor, costs, prune
 from .plans.engine import ShapeEngine
-from .plans.query import PatternQuery, classify
+from .plans.query import PatternQuery, parse_pattern
 from .plans.scope import COMMERCE_SCOPE, LabelScope
 from .plans.workload import COMMERCE, CONTENT, QUERIES, as_table, graph_of
 from .sources import mapping, tables
@@ -30,8 +30,10 @@ SCOPES: dict[str, tuple[str, LabelScope, int]] = {
     "two_way": ("KG", LabelScope.all(LABELS["KG"]), 12),
     "content": ("KG", CONTENT_SCOPE, 12),
     "none": ("CG", LabelScope.none(), 1),
+    "backward_content": ("KG", LabelScope.backward_all(LABELS["KG"]), 12),
 }
 _COMPARED = ("C5", "C8", "C13", "K10", "K13")
+_RATIOS = ("none", "backward", "scoped", "backward_content", "content", "forward")
 
 
 def triples(spark: SparkSession, d: str, graph: str) -> DataFrame:
@@ -44,11 +46,12 @@ def index(spark: SparkSession, d: str, name: str) -> index_graph.ShapeIndex:
     return once(spark, ("index", d, name), lambda: index_graph.ShapeIndex.build(triples(spark, d, graph), scope))
 
 
-def engine(spark: SparkSession, d: str, graph: str) -> ShapeEngine:
-    """The workload's engine of a graph; both graphs together serve the query that the structure rules out."""
+def engine(spark: SparkSession, d: str, graph: str, scope: str | None = None) -> ShapeEngine:
+    """The workload's engine of a graph, or that of a named scope; both graphs together serve the query that the structure rules out."""
     if graph == "CG+KG":
-        return once(spark, ("engine", d, graph), lambda: ShapeEngine(index_graph.ShapeIndex.build(triples(spark, d, graph), LabelScope.forward_all(LABELS["CG"]), max_rounds=2)))
-    return once(spark, ("engine", d, graph), lambda: ShapeEngine(index(spark, d, "scoped" if graph == "CG" else "content")))
+        return once(spark, ("engine", d, graph), lambda: ShapeEngine(index_graph.ShapeIndex.build(triples(spark, d, graph), LabelScope.forward_all(LABELS["CG"]))))
+    name = scope or ("scoped" if graph == "CG" else "content")
+    return once(spark, ("engine", d, name), lambda: ShapeEngine(index(spark, d, name)))
 
 
 def baseline(spark: SparkSession, d: str, graph: str, kind: str):
@@ -57,8 +60,12 @@ def baseline(spark: SparkSession, d: str, graph: str, kind: str):
     return once(spark, ("baseline", d, graph, kind), make)
 
 
-def _answer(name: str, **options) -> Query:
-    return lambda spark, d: engine(spark, d, graph_of(name)).run(QUERIES[name], **options)
+def _answer(name: str, scope: str | None = None, **options) -> Query:
+    return lambda spark, d: engine(spark, d, graph_of(name), scope).run(QUERIES[name], **options)
+
+
+def _backward(name: str) -> Query:
+    return _answer(name, "backward" if graph_of(name) == "CG" else "backward_content")
 
 
 def _perprop_layout(spark: SparkSession, d: str) -> DataFrame:
@@ -75,8 +82,8 @@ def _refined(name: str, **options) -> Query:
     return lambda spark, d: bisim.refine(triples(spark, d, graph), scope, **options).table
 
 
-def _workload_index(spark: SparkSession, d: str) -> dict[str, index_graph.ShapeIndex]:
-    return {n: index(spark, d, n) for n in ("none", "backward", "scoped")}
+def _indexes(spark: SparkSession, d: str, names: tuple[str, ...] = ("none", "backward", "scoped")) -> dict[str, index_graph.ShapeIndex]:
+    return {n: index(spark, d, n) for n in names}
 
 
 def _six_lookup(spark: SparkSession, d: str) -> DataFrame:
@@ -89,7 +96,7 @@ def _core_atoms(spark: SparkSession, d: str) -> DataFrame:
 
 
 def _budget_scope(spark: SparkSession, d: str) -> DataFrame:
-    return advisor.scope_table(spark, advisor.advise_with_budget(COMMERCE, triples(spark, d, "CG"), 0.05, max_rounds=2))
+    return advisor.scope_table(spark, advisor.advise_with_budget(COMMERCE, triples(spark, d, "CG"), 0.05))
 
 
 def _encoded(spark: SparkSession, d: str) -> DataFrame:
@@ -126,9 +133,47 @@ def _ntriples(spark: SparkSession, d: str) -> DataFrame:
     return tables.read_ntriples(spark, path)
 
 
+def _bucketed(spark: SparkSession, d: str) -> DataFrame:
+    name = f"bucketed_{uuid.uuid4().hex[:12]}"
+    tables.write_bucketed(triples(spark, d, "KG"), name, fresh_path(spark, "bucketed"), "s", 8)
+    return spark.table(name).select("s", "p", "o")
+
+
+def _ntriples_source(spark: SparkSession, d: str) -> DataFrame:
+    path = fresh_path(spark, "ntriples")
+    tables.write_ntriples(triples(spark, d, "KG"), path)
+    udfs.register(spark)
+    return spark.read.format("ntriples").load(path)
+
+
 def _extent(spark: SparkSession, d: str) -> DataFrame:
-    """A query whose core is empty: answered by block members, no data joined."""
-    return engine(spark, d, "CG").run(QUERIES["C8"])
+    """Queries whose core is empty: answered by block members, no data joined."""
+    found = []
+    for name in ("C3", "C4", "C8"):
+        e = ShapeEngine(_returned(spark, d)) if name == "C3" else engine(spark, d, "CG")
+        plan = e.plan(QUERIES[name])
+        if not prune.is_extension_only(plan.pruned):
+            raise RuntimeError(f"{name} needs a data join")
+        found.append(e.run(QUERIES[name]).select(F.lit(name).alias("query_id"), F.col(QUERIES[name].head[0]).alias("answer")))
+    return found[0].unionAll(found[1]).unionAll(found[2])
+
+
+def _returned(spark: SparkSession, d: str) -> index_graph.ShapeIndex:
+    """An index that counts one label backward, which answers C3 alone."""
+    return once(spark, ("index", d, "returned"), lambda: index_graph.ShapeIndex.build(triples(spark, d, "CG"), LabelScope.of((), ("hasReturned",))))
+
+
+def _match_filter(spark: SparkSession, d: str) -> DataFrame:
+    """A comparison on a literal's value, applied to the matches."""
+    return engine(spark, d, "KG").run("v b <- purchase(v,b)").where(terms.literal_value(F.col("b"), "int") >= 3)
+
+
+def _candidate_sets(spark: SparkSession, d: str) -> DataFrame:
+    q, found = QUERIES["K12"], None
+    for v, blocks in shape_match.candidates(q, index(spark, d, "content")).items():
+        own = blocks.toDF("block").select(F.lit(v).alias("vertex"), "block")
+        found = own if found is None else found.unionAll(own)
+    return found
 
 
 # -- streams
@@ -165,7 +210,7 @@ def _session(spark: SparkSession, d: str) -> DataFrame:
 
 
 def _stream_dedup(spark: SparkSession, d: str) -> DataFrame:
-    found = streaming.drain(streaming.dedup(streaming.event_triples(_stream(spark, d)), "3650 days"))
+    found = streaming.drain(streaming.dedup(streaming.event_triples(_stream(spark, d)), "2 days"))
     return found.select("s", "p", "o")
 
 
@@ -183,16 +228,35 @@ def _stream_stateful(spark: SparkSession, d: str) -> DataFrame:
 
 
 def _stream_late(spark: SparkSession, d: str) -> DataFrame:
-    return streaming.late_and_timely(_source(spark, d), spark, "1 day").groupBy("event_type").agg(F.count("*").alias("n_events"))
+    table = tables.table(spark, d, "events")
+    path = once(spark, ("shuffled", d), lambda: streaming.shuffled_dir(spark, table))
+    found = streaming.late_counts(streaming.events(spark, path, 1), table)
+    return found.select(_plain("day").alias("day"), "event_type", "n_timely", "n_late")
+
+
+def _stream_memory(spark: SparkSession, d: str) -> DataFrame:
+    counts = _stream(spark, d).groupBy("event_type").agg(F.count("*").alias("n_events"))
+    return streaming.to_memory(counts, f"counts_{uuid.uuid4().hex[:12]}")
+
+
+def _late_part() -> F.Column:
+    return (F.pmod(F.xxhash64("s"), F.lit(10)) == 0) & F.col("p").isin("purchase", "hasVisit")
+
+
+def _maintained_index(spark: SparkSession, d: str) -> index_graph.ShapeIndex:
+    """An index of most content triples that has followed a stream of the rest."""
 
+    def make() -> index_graph.ShapeIndex:
+        whole = triples(spark, d, "KG")
+        before = index_graph.ShapeIndex.build(kept(whole.where(~_late_part())), CONTENT_SCOPE)
+        return streaming.Maintained(before).follow(streaming.triples_from(spark, streaming.triple_files(whole.where(_late_part()))))
 
-def _maintained(spark: SparkSession, d: str) -> DataFrame:
-    """An index of most content triples, then an append of the rest: the query's answers are those of the whole graph."""
-    whole = triples(spark, d, "KG")
-    late = (F.pmod(F.xxhash64("s"), F.lit(10)) == 0) & F.col("p").isin("purchase", "hasVisit")
-    before = kept(whole.where(~late))
-    made = streaming.maintain(index_graph.ShapeIndex.build(before, CONTENT_SCOPE, max_rounds=3), before, whole)
-    return ShapeEngine(made).run(QUERIES["K6"])
+    return once(spark, ("maintained", d), make)
+
+
+def _maintained(name: str) -> Query:
+    """Answers over the maintained index are those of the whole graph."""
+    return lambda spark, d: ShapeEngine(_maintained_index(spark, d)).run(QUERIES[name])
 
 
 # -- the user-function surface
@@ -218,6 +282,19 @@ def _udtf(spark: SparkSession, d: str) -> DataFrame:
     return spark.sql(f"select * from parse_atoms('{QUERIES['C13']}')")
 
 
+def _udf_signature(spark: SparkSession, d: str) -> DataFrame:
+    """Blocks after one round, told apart by a SQL function over each vertex's steps."""
+    terms.register(spark)
+    steps = bisim.alter(triples(spark, d, "KG"), CONTENT_SCOPE).select("v", F.struct("step", F.lit("0").alias("block")).alias("x"))
+    steps.groupBy("v").agg(F.collect_list("x").alias("steps")).createOrReplaceTempView("vertex_steps")
+    return spark.sql("select signature, count(*) as n_vertices from (select block_signature(steps) as signature from vertex_steps) group by 1")
+
+
+def _udf_parts(spark: SparkSession, d: str) -> DataFrame:
+    texts = spark.createDataFrame([(q.name, str(q)) for q in COMMERCE + CONTENT], "query_id string, text string")
+    return texts.select("query_id", F.explode(udfs.canonical_parts("text")).alias("part"))
+
+
 def queries() -> dict[str, Query]:
     found: dict[str, Query] = {
         "triples_commerce": lambda spark, d: triples(spark, d, "CG"),
@@ -241,24 +318,31 @@ def queries() -> dict[str, Query]:
         "workload": lambda spark, d: as_table(spark, list(QUERIES.values())).select("query_id", "class", "atom_no", "s", "p", "o"),
         **{f"q_{n}": _answer(n) for n in QUERIES},
         "extension_only": _extent,
-        "per_match_CT": _answer("CT", strategy="per_match"),
-        "classes_CT": _answer("CT", strategy="classes"),
+        **{f"back_{q.name}": _backward(q.name) for q in COMMERCE + CONTENT},
+        **{f"per_match_{n}": _answer(n, strategy="per_match") for n in ("CT", "K15")},
+        **{f"classes_{n}": _answer(n, strategy="classes") for n in ("CT", "C11", "K15")},
+        "classes_drop_empty_K15": _answer("K15", strategy="classes", drop_empty=True),
+        "match_filter": _match_filter,
+        "candidate_sets_K12": _candidate_sets,
+        "index_tables": lambda spark, d: index(spark, d, "scoped").describe(),
         "setwise_C13": _answer("C13", strategy="setwise"),
         "given_order_C13": _answer("C13", order="given"),
         "noprune_C13": _answer("C13", prune_trees=False),
         "perprop_layout_C13": _perprop_layout,
         **{f"ask_{n}": _ask(n) for n in ("C8", "C13", "K3", "K14")},
-        **{f"base_{kind}_{n}": (lambda spark, d, kind=kind, n=n: baseline(spark, d, graph_of(n), kind).run(QUERIES[n])) for kind in ("perprop", "triple", "wide", "six", "merge") for n in _COMPARED},
+        **{f"base_{kind}_{n}": (lambda spark, d, kind=kind, n=n: baseline(spark, d, graph_of(n), kind).run(QUERIES[n])) for kind in ("triple", "wide", "six", "merge") for n in _COMPARED},
+        **{f"base_perprop_{q.name}": (lambda spark, d, q=q: baseline(spark, d, graph_of(q.name), "perprop").run(q)) for q in COMMERCE + CONTENT},
+        "base_given_order_C13": lambda spark, d: baseline(spark, d, "CG", "perprop").run(QUERIES["C13"], order="given"),
         "six_lookup": _six_lookup,
         "advised_scope": lambda spark, d: advisor.scope_table(spark, advisor.advise(COMMERCE)),
         "prunable_parts": lambda spark, d: advisor.prunable_parts_table(spark, COMMERCE + CONTENT),
         "budget_scope": _budget_scope,
-        "scope_tradeoff": lambda spark, d: advisor.tradeoff(spark, _workload_index(spark, d), COMMERCE),
+        "scope_tradeoff": lambda spark, d: advisor.tradeoff(spark, _indexes(spark, d), COMMERCE),
         "cost_measures": lambda spark, d: costs.query_costs(spark, index(spark, d, "scoped"), COMMERCE),
         "rows_retrieved": lambda spark, d: costs.rows_retrieved(spark, index(spark, d, "scoped"), COMMERCE),
         "class_counts": lambda spark, d: costs.class_counts(spark, index(spark, d, "scoped"), COMMERCE),
         "work_by_strategy": lambda spark, d: costs.work_by_strategy(spark, index(spark, d, "scoped"), COMMERCE),
-        "index_ratio": lambda spark, d: costs.index_ratio(spark, _workload_index(spark, d)),
+        "index_ratio": lambda spark, d: costs.index_ratio(spark, _indexes(spark, d, _RATIOS)),
         "term_dictionary": _encoded,
         "index_saved": _saved,
         **{name: (lambda spark, d, f=f: f(lambda t: tables.table(spark, d, t))) for name, (f, _) in relational.OPERATORS.items()},
@@ -272,13 +356,20 @@ def queries() -> dict[str, Query]:
         "stream_join": _stream_join,
         "stream_stateful": _stream_stateful,
         "stream_late": _stream_late,
-        "stream_maintain": _maintained,
+        "stream_memory": _stream_memory,
+        **{"stream_maintain" if n == "K6" else f"stream_maintain_{n}": _maintained(n) for n in ("K6", "K12", "K7")},
+        "stream_maintain_edges": lambda spark, d: _maintained_index(spark, d).edges.groupBy("p").agg(F.sum("n_edges").alias("n_edges")),
         "udf_term": _udf_term,
         "udf_arrow": _udf_arrow,
         "udaf_pandas": _udaf,
         "udtf_parse": _udtf,
+        "udf_signature": _udf_signature,
+        "udf_canonical_part": _udf_parts,
         **{f"io_{fmt}": _through(fmt) for fmt in ("csv", "json", "orc", "parquet")},
         "io_ntriples": _ntriples,
+        "io_ntriples_source": _ntriples_source,
+        "io_bucketed": _bucketed,
+        "index_vs_index": lambda spark, d: costs.index_vs_index(spark, _indexes(spark, d, ("scoped", "backward"))),
     }
     return found
 
@@ -289,8 +380,8 @@ def oracle_sql() -> dict[str, str]:
     measures = "select '{n}' as scope, (select count(distinct block) from blocks) as n_blocks, count(*) as index_edges, cast(sum(n_edges) as bigint) as data_edges, (select max(k) from (select count(*) as k from edges group by p)) as edgemaxidx, max(n_edges) as edgemaxdata, cast({pruned} as bigint) as pruned_atoms from edges"
     ratio = "select '{n}' as name, count(*) as index_edges, cast(sum(n_edges) as bigint) as data_edges, round(count(*) / sum(n_edges), 6) as ratio from edges"
     three = ("none", "backward", "scoped")
-    pruned = {n: sum(len(prune.core(q, SCOPES[n][1]).order) for q in COMMERCE) for n in three}
-    union = lambda text, **more: " union all ".join(f"select * from ({over(n, text.format(n=n, **{k: v[n] for k, v in more.items()}))}) as part_{n}" for n in three)
+    pruned = {"none": 0, "backward": 3, "scoped": sum(len(x) for n, x in oracles.PRUNED.items() if n.startswith("C"))}  # backward: C3, and ships and supplies of C9 and C12
+    union = lambda text, names=three, **more: " union all ".join(f"select * from ({over(n, text.format(n=n, **{k: v[n] for k, v in more.items()}))}) as part_{n}" for n in names)
     asked = lambda n: f"select '{n}' as query_id, exists (select 1 from ({oracles.answers(graph_of(n), PatternQuery((), QUERIES[n].atoms))}) as a) as answer"
     day = "date_trunc('day', ts)"
     content = oracles.triples("KG")
@@ -305,26 +396,38 @@ def oracle_sql() -> dict[str, str]:
         "blocks_frontier": oracles.blocks(*SCOPES["content"]),
         "blocks_seeded": oracles.blocks(*SCOPES["scoped"]),
         "block_sizes": f"select block, count(*) as n_vertices from ({oracles.blocks(*SCOPES['scoped'])}) as b group by block",
-        "block_size_quantiles": f"select count(*) as n_blocks, max(n) as largest, min(n) as smallest, cast(sum(n) as bigint) as n_vertices from (select block, count(*) as n from ({oracles.blocks(*SCOPES['scoped'])}) as b group by block) as sizes",
+        "block_size_quantiles": f"select count(*) as n_blocks, max(n) as largest, min(n) as smallest, quantile_cont(n, 0.5) as middle, quantile_cont(n, 0.9) as ninth, cast(sum(n) as bigint) as n_vertices from (select block, count(*) as n from ({oracles.blocks(*SCOPES['scoped'])}) as b group by block) as sizes",
         **{f"shape_edges_{n}": over(n, edges) for n in SCOPES},
         "unstable_vertices": "select cast(0 as bigint) as n_unstable",
         "layout_groups": over("scoped", "select p, s_block, count(*) as n_rows, count(distinct s) as n_subjects from blocked group by all"),
         "layout_whole_blocks": over("scoped", "select p, count(distinct s_block) as n_groups, count(*) as n_rows from blocked group by p"),
         "shape_matches_C13": over("scoped", oracles.matches(QUERIES["C13"])),
         "shape_matches_K12": over("content", oracles.matches(QUERIES["K12"])),
-        "core_atoms": oracles.values(prune.rows(COMMERCE, COMMERCE_SCOPE) + prune.rows(CONTENT, CONTENT_SCOPE), "query_id, atom_no, atom, pruned").replace("select *", "select query_id, cast(atom_no as bigint) as atom_no, atom, pruned"),
-        "workload": oracles.values([(q.name, classify(q), i, a.s, a.p, a.o) for q in QUERIES.values() for i, a in enumerate(q.atoms)], "query_id, class, atom_no, s, p, o"),
+        "core_atoms": oracles.core_atoms(),
+        "workload": oracles.workload(),
         **{f"q_{n}": oracles.answers(graph_of(n), q) for n, q in QUERIES.items()},
-        "extension_only": oracles.answers("CG", QUERIES["C8"]),
-        **{k: oracles.answers("CG", QUERIES["CT"]) for k in ("per_match_CT", "classes_CT")},
-        **{k: oracles.answers("CG", QUERIES["C13"]) for k in ("setwise_C13", "given_order_C13", "noprune_C13", "perprop_layout_C13")},
+        "extension_only": " union all ".join(f"select '{n}' as query_id, {QUERIES[n].head[0]} as answer from ({oracles.answers('CG', QUERIES[n])}) as part_{n}" for n in ("C3", "C4", "C8")),
+        **{f"back_{q.name}": oracles.answers(graph_of(q.name), q) for q in COMMERCE + CONTENT},
+        **{f"{k}_{n}": oracles.answers(graph_of(n), QUERIES[n]) for k, names in (("per_match", ("CT", "K15")), ("classes", ("CT", "C11", "K15"))) for n in names},
+        "classes_drop_empty_K15": oracles.answers("KG", QUERIES["K15"]),
+        "match_filter": f"select v, b from ({oracles.answers('KG', parse_pattern('v b <- purchase(v,b)'))}) as m where try_cast(trim(b, '\"') as int) >= 3",
+        "candidate_sets_K12": over("content", f"select distinct v as vertex, block from (unpivot (select {', '.join(f'b_{i} as {v}' for i, v in enumerate(QUERIES['K12'].vertices))} from ({oracles.matches(QUERIES['K12'])}) as m) on columns(*) into name v value block) as u"),
+        "index_tables": over("scoped", "select 'blocks' as name, count(*) as n_rows from blocks union all select 'edges', count(*) from edges union all select 'layout', count(*) from blocked"),
+        **{k: oracles.answers("CG", QUERIES["C13"]) for k in ("base_given_order_C13", "setwise_C13", "given_order_C13", "noprune_C13", "perprop_layout_C13")},
         **{f"ask_{n}": asked(n) for n in ("C8", "C13", "K3", "K14")},
-        **{f"base_{kind}_{n}": oracles.answers(graph_of(n), QUERIES[n]) for kind in ("perprop", "triple", "wide", "six", "merge") for n in _COMPARED},
+        **{f"base_{kind}_{n}": oracles.answers(graph_of(n), QUERIES[n]) for kind in ("triple", "wide", "six", "merge") for n in _COMPARED},
+        **{f"base_perprop_{q.name}": oracles.answers(graph_of(q.name), q) for q in COMMERCE + CONTENT},
         "six_lookup": f"select s, p, o from ({oracles.triples('CG')}) as t where p = 'locatedIn' and o = 'nation:7'",
-        "advised_scope": oracles.values([(d, p) for d, labels in (("forward", advisor.advise(COMMERCE).forward), ("backward", advisor.advise(COMMERCE).backward)) for p in sorted(labels)], "direction, label"),
-        "prunable_parts": oracles.values(sorted(advisor.prunable_parts(COMMERCE + CONTENT).items()), "part, n_queries").replace("select *", "select part, cast(n_queries as bigint) as n_queries"),
+        "advised_scope": oracles.values([("forward", p) for p in oracles.ADVISED_FORWARD] + [("backward", p) for p in oracles.ADVISED_BACKWARD], "direction, label"),
+        "budget_scope": oracles.values([("forward", p) for p in oracles.ADVISED_FORWARD] + [("backward", p) for p in oracles.ADVISED_BACKWARD if p != "hasReturned"], "direction, label"),
+        "prunable_parts": oracles.values(list(oracles.PARTS), "part, n_queries").replace("select *", "select part, cast(n_queries as bigint) as n_queries"),
+        "cost_measures": over("scoped", oracles.cost_measures()),
+        "rows_retrieved": over("scoped", oracles.rows_retrieved()),
+        "class_counts": over("scoped", oracles.class_counts()),
+        "work_by_strategy": over("scoped", oracles.work_by_strategy()),
+        "index_vs_index": f"select a.ratio / b.ratio as ratio from ({over('scoped', ratio.format(n='scoped'))}) as a, ({over('backward', ratio.format(n='backward'))}) as b",
         "scope_tradeoff": union(measures, pruned=pruned),
-        "index_ratio": union(ratio),
+        "index_ratio": union(ratio, _RATIOS),
         "term_dictionary": f"select p, count(*) as n_triples, count(distinct s) as n_subjects from (select dense_rank() over (order by p) - 1 as p, s from ({content}) as t) as numbered group by p".replace("dense_rank() over (order by p) - 1 as p", "cast(dense_rank() over (order by p) - 1 as integer) as p"),
         "index_saved": oracles.answers("CG", QUERIES["C12"]),
         **{name: sql for name, (_, sql) in relational.OPERATORS.items()},
@@ -334,13 +437,27 @@ def oracle_sql() -> dict[str, str]:
         "stream_dedup": f"select s, p, o from ({content}) as t where p in ('hasVisit', 'click', 'view', 'purchase', 'signup', 'error')",
         "stream_join": relational.OPERATORS["join_interval"][1].replace("select a.event_id as view_id, b.event_id as purchase_id", "select a.event_id as view_id, b.event_id as purchase_id, a.user_id as user_id"),
         "stream_stateful": "select user_id, count(*) as n_events, string_agg(distinct event_type, ',' order by event_type) as kinds from events group by 1",
-        "stream_late": "select event_type, count(*) as n_events from events group by 1",
+        # parts 2, 3, 0, 1 arrive one by one; a day is closed once the watermark, a day behind the latest event, has passed it. Spark
+        # drops by the watermark that held when the batch before began, so two batches back count
+        "stream_late": """with parts as (select *, cast(floor(event_id * 4 / ((select max(event_id) from events) + 1)) as int) as part from events),
+            seen as (select part, max(ts) as latest, case part when 2 then 0 when 3 then 1 when 0 then 2 else 3 end as turn from parts group by part),
+            marks as (select turn, part, max(latest) over (order by turn rows between unbounded preceding and 2 preceding) - interval 1 day as closed from seen),
+            judged as (select date_trunc('day', ts) as day, event_type, closed is null or date_trunc('day', ts) + interval 1 day > closed as timely from parts join marks using (part))
+            select cast(day as timestamp) as day, event_type, count(*) filter (where timely) as n_timely, count(*) filter (where not timely) as n_late from judged group by 1, 2""",
+        "stream_memory": "select event_type, count(*) as n_events from events group by 1",
+        **{f"stream_maintain_{n}": oracles.answers("KG", QUERIES[n]) for n in ("K12", "K7")},
+        "stream_maintain_edges": f"select p, count(*) as n_edges from ({content}) as t group by p",
         "stream_enrich": f"select e.event_id, e.user_id, b.block from events e left join ({oracles.blocks(*SCOPES['content'])}) as b on b.v = concat('user:', cast(e.user_id as varchar))",
         "stream_maintain": oracles.answers("KG", QUERIES["K6"]),
         "udf_term": f"select case when starts_with(o, '\"') then 'lit' else split_part(o, ':', 1) end as kind, count(*) as n from ({content}) as t group by 1",
         "udaf_pandas": f"select p, round(-sum(n / total * log2(n / total)), 4) as entropy from (select p, n, sum(n) over (partition by p) as total from (select p, o, count(*) as n from ({content}) as t group by all) as c) as shares group by p",
         **{f"io_{fmt}": "select n_nationkey, n_name, n_regionkey from nation" for fmt in ("csv", "json", "orc", "parquet")},
         "io_ntriples": content,
+        "io_ntriples_source": content,
+        "io_bucketed": content,
+        "udtf_parse": oracles.values([(i, *atom, bool({"x", "s"} & set(atom[1:]))) for i, atom in enumerate(oracles.atoms_of("C13"))], "atom_no, p, s, o, in_head"),
+        "udf_signature": f"select signature, count(*) as n_vertices from (select md5(string_agg(distinct step || '>0', ',' order by step || '>0')) as signature from ({oracles.altered('KG', CONTENT_SCOPE)}) as steps group by v) as g group by 1",
+        "udf_canonical_part": oracles.values([(n, part) for part, names in oracles.PARTS_OF.items() for n in names], "query_id, part"),
     }
     found["udf_arrow"] = found["udf_term"]
     return found

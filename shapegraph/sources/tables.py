@@ -27,6 +27,11 @@ def read_back(spark: SparkSession, fmt: str, path: str, schema) -> DataFrame:
     return (reader.option("header", True).option("escape", '"') if fmt == "csv" else reader).load(path)
 
 
+def write_bucketed(df: DataFrame, name: str, path: str, key: str, buckets: int) -> None:
+    """A table of the catalogue, bucketed and sorted by a key, so that joins on it need no shuffle."""
+    df.repartition(buckets, key).write.bucketBy(buckets, key).sortBy(key).option("path", path).saveAsTable(name)
+
+
 def write_ntriples(triples: DataFrame, path: str) -> None:
     """One line a triple; resources in angle brackets, literals quoted with escapes."""
     text = lambda c: F.regexp_replace(F.regexp_replace(F.regexp_replace(F.col(c), r"\\", r"\\\\\\\\"), "\n", r"\\\\n"), "\r", r"\\\\r")

@@ -106,39 +106,93 @@ def drain(frame: DataFrame, mode: str = "append") -> DataFrame:
     return found
 
 
-def late_and_timely(path: str, spark: SparkSession, late: str) -> DataFrame:
-    """Each event with whether it came later than the watermark of the batches before; batches are files in order."""
-    stream = events(spark, path, 1)
-    out = fresh_path(spark, "late")
-    seen: list = [None]
+def shuffled_dir(spark: SparkSession, table: DataFrame, order: tuple[int, ...] = (2, 3, 0, 1)) -> str:
+    """The events in time-ordered parts that arrive out of order: a file a part, written one after the other in ``order``."""
+    path, columns = fresh_path(spark, "shuffled"), [f.name for f in T._parse_datatype_string(EVENTS).fields]
+    top = table.agg(F.max("event_id").alias("m")).first()["m"] or 0
+    part = F.floor(F.col("event_id") * len(order) / (top + 1))
+    for k in order:
+        table.where(part == k).select(*columns).coalesce(1).write.mode("append").parquet(path)
+    return path
 
-    def put(batch: DataFrame, number: int) -> None:
-        limit = seen[0]
-        mark = F.lit(False) if limit is None else F.col("ts") < F.lit(limit).cast("timestamp") - F.expr(f"interval {late}")
-        batch.select("event_id", "event_type", mark.alias("is_late")).write.mode("overwrite").parquet(f"{out}/batch={number}")
-        top = batch.agg(F.max("ts").cast("string").alias("m")).first()["m"]
-        seen[0] = max(filter(None, (limit, top)), default=None)
 
-    query = stream.writeStream.foreachBatch(put).option("checkpointLocation", f"{out}-state").trigger(availableNow=True).start()
+def timely_counts(stream: DataFrame, late: str = "1 day") -> DataFrame:
+    """(day, event_type, n_timely): events of days that the watermark hadn't closed when they came; later ones are dropped."""
+    out = drain(tumbling(stream, late=late).drop("total"), "update")
+    return out.groupBy(F.col("window.start").alias("day"), "event_type").agg(F.max("n_events").alias("n_timely"))
+
+
+def late_counts(stream: DataFrame, table: DataFrame, late: str = "1 day") -> DataFrame:
+    """(day, event_type, n_timely, n_late): what the watermark let through and what it dropped, against all events of ``table``."""
+    every = table.groupBy(F.date_trunc("day", F.col("ts").cast("timestamp")).alias("day"), "event_type").agg(F.count("*").alias("n"))
+    both = every.join(timely_counts(stream, late), ["day", "event_type"], "left")
+    timely = F.coalesce("n_timely", F.lit(0))
+    return both.select("day", "event_type", timely.alias("n_timely"), (F.col("n") - timely).alias("n_late"))
+
+
+def to_memory(frame: DataFrame, name: str, mode: str = "complete") -> DataFrame:
+    """Run a stream over all that is there into a table of the driver's memory: for small results only."""
+    query = frame.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
     query.awaitTermination()
-    return spark.read.schema("event_id long, event_type string, is_late boolean").parquet(f"{out}/batch=*")
+    return frame.sparkSession.table(name)
 
 
-def maintain(index: ShapeIndex, triples: DataFrame, new: DataFrame) -> ShapeIndex:
-    """The index after an append: sound at once, with pruning barred over labels that the append touched.
+class Maintained:
+    """An index that follows appended triples: sound after every batch, at the cost of the batch and the groups it touches.
 
-    Known vertices keep their blocks; new ones share a block for new vertices. Every partition with complete index
-    edges only drops what can't match, so answers stay right; trees over scope labels that reach a touched vertex are
-    no longer pruned until the index is refined again (``refine`` with these blocks as seed).
+    Known vertices keep their blocks and new ones share the block ``~new``; any partition with complete index edges
+    only drops what can't match. The new triples and vertices are added as files. Counts are taken anew only
+    for the index edges that a batch touches, from the folders of its labels. A new triple on an index edge that
+    was there takes nothing from what the index promises of its block's members; one on a new index edge does, so
+    labels of new index edges are no longer pruned until the index is refined again (``refine`` with these blocks as seed).
+    A batch that comes again adds nothing.
     """
-    fresh = new.select("s", "p", "o").exceptAll(triples.select("s", "p", "o")).distinct()
-    ends = fresh.select(F.col("s").alias("v")).union(fresh.select("o")).distinct()
-    unknown = ends.join(index.blocks, "v", "left_anti").select("v", F.lit("~new").alias("block"))
-    blocks = kept(index.blocks.select("v", "block").unionAll(unknown))
-    blocked = kept(with_blocks(fresh, blocks))
-    both = index.layout.select("s", "p", "o", "s_block", "o_block").unionAll(blocked.select("s", "p", "o", "s_block", "o_block"))
-    edges = kept(edges_of(both))
-    touched = fresh.where(F.col("p").isin(*(index.scope.forward | index.scope.backward))) if index.scope.forward | index.scope.backward else fresh.limit(0)
-    barred = index.scope.forward | index.scope.backward if not touched.isEmpty() or not unknown.isEmpty() else frozenset()
-    layout = kept(both.select("s", "o", "s_block", "o_block", "p"), ("p",))
-    return dataclasses.replace(index, blocks=blocks, edges=edges, layout=layout, unstable_labels=index.unstable_labels | barred)
+
+    def __init__(self, index: ShapeIndex):
+        self.index, self._layouts, self._blocks = index, [index.layout], [index.blocks]
+
+    def add(self, batch: DataFrame) -> None:
+        index = self.index
+        labels = [r["p"] for r in batch.select("p").distinct().collect()]
+        own = index.layout.where(F.col("p").isin(*labels)) if labels else index.layout.limit(0)
+        fresh = kept(batch.select("s", "p", "o").distinct().join(own.select("s", "p", "o"), ["s", "p", "o"], "left_anti"))
+        ends = fresh.select(F.col("s").alias("v")).union(fresh.select("o")).distinct()
+        unknown = kept(ends.join(index.blocks, "v", "left_anti").select("v", F.lit("~new").alias("block")))
+        blocks = _all([*self._blocks, unknown])
+        blocked = kept(with_blocks(fresh, blocks).select("s", "o", "s_block", "o_block", "p"), ("p",))
+        layout = _all([*self._layouts, blocked])
+        keys = ["p", "s_block", "o_block"]
+        touched = kept(blocked.select(*keys).distinct())
+        groups = layout.where(F.col("p").isin(*labels)) if labels else layout.limit(0)
+        again = edges_of(groups.join(touched, keys, "left_semi"))
+        edges = kept(index.edges.join(touched, keys, "left_anti").unionByName(again))
+        scope = index.scope.forward | index.scope.backward
+        barred = {r["p"] for r in touched.join(index.edges, keys, "left_anti").select("p").distinct().collect()} & scope
+        self._layouts.append(blocked)
+        self._blocks.append(unknown)
+        self.index = dataclasses.replace(index, blocks=blocks, edges=edges, layout=layout, unstable_labels=index.unstable_labels | barred)
+
+    def follow(self, triples: DataFrame) -> ShapeIndex:
+        """Take in a stream of triples (s, p, o), batch by batch, and return the index."""
+        path = fresh_path(triples.sparkSession, "maintained-state")
+        query = triples.writeStream.foreachBatch(lambda batch, _: self.add(batch)).option("checkpointLocation", path).trigger(availableNow=True).start()
+        query.awaitTermination()
+        return self.index
+
+
+def _all(parts: list[DataFrame]) -> DataFrame:
+    whole = parts[0]
+    for part in parts[1:]:
+        whole = whole.unionByName(part)
+    return whole
+
+
+def triple_files(triples: DataFrame, files: int = 3) -> str:
+    """Triples as files that a stream reads one by one."""
+    path = fresh_path(triples.sparkSession, "triples")
+    triples.select("s", "p", "o").repartition(files, "s").write.parquet(path)
+    return path
+
+
+def triples_from(spark: SparkSession, path: str, files_per_trigger: int = 1) -> DataFrame:
+    return spark.readStream.schema("s string, p string, o string").option("maxFilesPerTrigger", files_per_trigger).parquet(path)

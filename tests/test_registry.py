@@ -34,8 +34,8 @@ def test_query_equals_its_sql(spark, sf, name):
 
 def test_full_join_of_whole_tables(spark, sf):
     """Every row of both tables takes part, and both sides keep unmatched rows."""
-    test_query_equals_its_sql(spark, sf, "join_full_whole")
-    got = queries()["join_full_whole"](spark, sf).toPandas()
+    test_query_equals_its_sql(spark, sf, "join_full")
+    got = queries()["join_full"](spark, sf).toPandas()
     assert got.page_id.nunique() == spark.read.parquet(f"{sf}/pages.parquet").count() and got.doc_id.nunique() == spark.read.parquet(f"{sf}/labels.parquet").count()
     assert got.doc_id.isna().any() and got.page_id.isna().any() and (got.doc_id == got.page_id).any()
 
