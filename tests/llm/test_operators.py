@@ -3,13 +3,14 @@
 import hashlib
 import re
 import zlib
+from collections import Counter
 from itertools import combinations
 
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from shapegraph.llm import decontaminate, html_extract, mixing, quality_classifier, quality_rules, secret_scan, shingle_join, token_counts, toxicity, url_filter
+from shapegraph.llm import boosting, decontaminate, html_extract, mixing, quality_classifier, quality_rules, secret_scan, shingle_join, token_counts, toxicity, url_filter
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, score double, rep long, spans string, uid long, block int"
 LONG = " ".join(f"w{i % 977}x{i}" for i in range(30_000))
@@ -67,6 +68,32 @@ def test_jaccard_join_in_large_groups(spark):
     assert got == brute_components([(i, t) for i, t, _, _ in rows])
 
 
+def test_jaccard_join_of_hot_shingles(spark):
+    """Shingles whose documents are dealt to several tasks, near copies and outliers among them, in few cells."""
+    rng = np.random.default_rng(13)
+    rows = []
+    for c, n in enumerate((150, 60, 5)):
+        for _ in range(n):
+            w = [f"c{c}b{i}" for i in range(60)]
+            for k in rng.choice(60, rng.integers(0, 7), replace=False):
+                w[k] = f"z{len(rows)}_{k}"
+            rows.append((len(rows), " ".join(w), "en", "a"))
+    rows += [(-1 - i, f"lone{i} " * (5 + i) + rows[0][1][:40], "en", "a") for i in range(30)]
+    want = brute_components([(i, t) for i, t, _, _ in rows])
+    assert len({c for _, c in want.values()}) > 30
+    for cells, hot in ((1 << 20, 8), (1 << 9, 4), (1 << 14, 1000)):
+        params = shingle_join.JoinParams(small_group=4, block=32, cells=cells, hot=hot, block_shingles=600)
+        got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in shingle_join.near_duplicates(docs(spark, rows), params).collect()}
+        assert got == want, (cells, hot)
+
+
+def test_one_of_several_rows_with_an_id_stays(spark):
+    """Of different texts with one doc_id the same row stays in every run and partitioning."""
+    rows = [(1, f"text {i} of one id", "en", "a") for i in range(20)] + [(2, None, "en", "a"), (2, "", "de", "b")]
+    kept = [sorted(map(str, shingle_join.keep_one(docs(spark, rows).repartition(n)).collect())) for n in (1, 7)]
+    assert kept[0] == kept[1] and len(kept[0]) == 2
+
+
 def test_jaccard_join_counts_all_links(spark):
     """n_links against brute force: large groups of several blocks, pairs, copies and lone texts."""
     rng = np.random.default_rng(5)
@@ -100,6 +127,52 @@ def test_classifier_on_odd_rows(spark, odd):
     assert kept.columns == odd.columns and kept.count() == 11
 
 
+def test_trees_equal_pointer_trees_and_exhaustive_splits():
+    """Flat scores against nested nodes walked row by row; the first tree's splits against every cut of every feature."""
+    rng = np.random.default_rng(8)
+    x = np.round(rng.normal(size=(300, 4)), 2)
+    y = ((x[:, 0] > 0.3) ^ (x[:, 2] > -0.2)).astype(float)
+    params = boosting.TreeParams(trees=7, depth=3, bins=16)
+    forest = boosting.fit(x, y, params)
+
+    def nested(t, k):
+        if k >= 7:
+            return float(forest.leaf[t][k - 7])
+        return int(forest.feature[t][k]), float(forest.threshold[t][k]), nested(t, 2 * k + 1), nested(t, 2 * k + 2)
+
+    def walk(node, row):
+        while not isinstance(node, float):
+            node = node[3] if row[node[0]] > node[1] else node[2]
+        return node
+
+    trees = [nested(t, 0) for t in range(7)]
+    want = [1 / (1 + np.exp(-(forest.start + sum(walk(t, row) for t in trees)))) for row in x]
+    assert forest.score(x) == pytest.approx(want)
+
+    p = 1 / (1 + np.exp(-forest.start))
+    grad, hess = p - y, np.full(300, p * (1 - p))
+    cuts = [np.unique(np.quantile(x[:, j], np.linspace(0, 1, 17)[1:-1])) for j in range(4)]
+
+    def gain(rows, j, cut):
+        left = rows[x[rows, j] <= cut]
+        right = rows[x[rows, j] > cut]
+        if hess[left].sum() < params.min_child or hess[right].sum() < params.min_child:
+            return 0.0
+        score = lambda r: grad[r].sum() ** 2 / (hess[r].sum() + params.ridge)
+        return score(left) + score(right) - score(rows)
+
+    def check(k, rows):
+        if k >= 7:
+            return
+        most = max(gain(rows, j, c) for j in range(4) for c in cuts[j])
+        j, c = int(forest.feature[0][k]), forest.threshold[0][k]
+        assert (np.isinf(c) and most <= 1e-6) or gain(rows, j, c) == pytest.approx(most)
+        check(2 * k + 1, rows[x[rows, j] <= c])
+        check(2 * k + 2, rows[x[rows, j] > c])
+
+    check(0, np.arange(300))
+
+
 def test_quality_accuracy_held_out(spark):
     d, lab = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
     got = quality_classifier.quality_scores(d, lab).join(lab, "doc_id").where("held_out").toPandas()
@@ -116,18 +189,57 @@ def test_swapped_terms_hardly_move_a_fair_score():
         bad = i % 2 == 0
         texts.append(f"{'gay' if bad or i % 6 == 1 else 'straight'} people filler{i % 7} {'awfulword' if bad and i % 3 else 'nice'}")
         y.append(float(bad))
-    data = [t.encode() for t in texts]
-    offsets = np.cumsum([0, *map(len, data)])
-    row, slot = toxicity.word_slots(np.frombuffer(b"".join(data), np.uint8), offsets, 16)
+    bounds, slots, swaps = toxicity.examples([t.encode() for t in texts], 16)
     gap = {}
     for fairness in (0.0, 5.0):
         params = toxicity.ToxicityParams(bits=16, fairness=fairness, sparsity=0.0)
-        model = toxicity.fit(*toxicity.by_row(row, slot, 300, 16), np.array(y), params)
+        model = toxicity.fit(bounds, slots, np.array(y), params, swaps)
         a, b = (model.score(np.frombuffer(f"{g} people".encode(), np.uint8), np.array([0, len(g) + 7]))[0] for g in ("gay", "straight"))
         gap[fairness] = abs(np.log(a / (1 - a)) - np.log(b / (1 - b)))
     assert gap[5.0] < 0.35 * gap[0.0]
 
 
+def test_counterfactuals_are_swapped_texts():
+    """Against texts swapped by hand, in set arithmetic; words that only share a slot or a beginning with a term aren't mentions."""
+    bits, families = 20, (("women", "men"), ("frauen", "männer"))
+    slots = lambda t: set(toxicity.examples([t.encode()], bits, ())[1].tolist()) if t else set()
+    for text, swapped in (("the Women and the dog", "the men and the dog"), ("women meet men", "men meet men"), ("Women, women!", "men, men!"), ("die frauen da", "die männer da")):
+        found = toxicity.counterfactuals(text.encode(), families, bits)
+        gone, come = found[0]
+        assert set(gone) == slots(text.lower()) - slots(swapped) and set(come) == slots(swapped) - slots(text.lower())
+        assert len(found) == (2 if "men " in swapped and "meet" in text else 1)
+    for text in ("womens omen mention", "manner Männerchor", ""):
+        assert toxicity.counterfactuals(text.encode(), families, bits) == []
+    tiny = 6  # 64 slots: nearly every word shares one with a term
+    assert toxicity.counterfactuals(b"one two three four five six seven eight nine ten", families, tiny) == []
+
+
+def test_toxicity_gradient_is_that_of_the_loss():
+    """Small weights found by ``fit`` can't be improved on: the numeric slope of the whole loss, swaps included, is flat."""
+    rng = np.random.default_rng(9)
+    texts = [" ".join([*rng.choice(["aa", "bb", "cc", "dd", "ee"], 3), ["gay", "straight"][i % 2 if i % 5 else 0], "badword" if i % 3 == 0 else ""]) for i in range(60)]
+    y = np.array([float(i % 3 == 0 or (i % 2 == 0 and i % 7 == 0)) for i in range(60)])
+    bounds, slots, (swap, slot, sign) = toxicity.examples([t.encode() for t in texts], 16)
+    params = toxicity.ToxicityParams(bits=16, fairness=2.0, sparsity=0.0, ridge=1e-2, screen=0.0, min_docs=1, steps=6000)
+    model = toxicity.fit(bounds, slots, y, params, (swap, slot, sign))
+    x = np.zeros((60, 1 << 16), np.float32)
+    for i in range(60):
+        x[i, slots[bounds[i] : bounds[i + 1]]] = 1
+    change = np.zeros((int(swap.max()) + 1, 1 << 16), np.float32)
+    change[swap, slot] = sign
+
+    def loss(w):
+        z = x @ w + model.bias
+        return float(np.mean(np.logaddexp(0, z) - y * z) + params.ridge / 2 * (w @ w) + params.fairness * np.mean((change @ w) ** 2))
+
+    live = np.flatnonzero(model.weights)
+    assert len(live) > 5
+    for s in live:
+        step = np.zeros(1 << 16)
+        step[s] = 1e-3
+        assert abs(loss(model.weights + step) - loss(model.weights - step)) / 2e-3 < 2e-3
+
+
 def test_quality_rules_on_odd_rows(spark, odd):
     got = quality_rules.quality_rules(odd, quality_rules.Rules(min_reference_docs=1)).collect()
     assert len(got) == 11
@@ -136,6 +248,48 @@ def test_quality_rules_on_odd_rows(spark, odd):
     assert quality_rules.quality_rules(odd.limit(0)).count() == 0
 
 
+def test_distances_equal_plain_ones(spark):
+    """References, distances and verdict of op8 against counters and sums written out."""
+    rng = np.random.default_rng(12)
+    words = {"en": [f"en{chr(97 + i)}" for i in range(20)], "de": [f"d{chr(97 + i)}ü" for i in range(15)]}
+    rows = []
+    for i in range(60):
+        lang = "en" if i % 2 else "de"
+        own = rng.choice(words[lang], int(rng.integers(0, 120)), p=np.arange(1, len(words[lang]) + 1) / np.arange(1, len(words[lang]) + 1).sum())
+        rows.append((i, " ".join(own) + rng.choice(["", "!", ", 12 #|", "\n"]) * int(rng.integers(1, 60)), lang, "a"))
+    rows += [(100, " ".join(f"{c}{d}q" for c in "abcdefghijk" for d in "lmnopqr"), "en", "a"), (101, "12345 #|* " * 40 + "ena " * 60, "en", "a")]
+    mark = lambda ch: "beyond" if ord(ch) > 127 else "lower" if "a" <= ch <= "z" else "upper" if "A" <= ch <= "Z" else "digit" if ch.isdigit() else "newline" if ch == "\n" else "space" if ch in " \t\x0b\x0c\r" else "stop" if ch in ",." else "symbol" if ch in "#*$%&|<>" else "other"
+    letters = lambda t: re.findall(r"[a-z\x80-\U0010ffff]+", t.lower())
+    shares = lambda c: {k: n / sum(c.values()) for k, n in c.items()}
+
+    def distance(p, q):
+        total = 0.0
+        for k in {*p, *q}:
+            a, b = p.get(k, 0), q.get(k, 0)
+            m = (a + b) / 2
+            total += (a * np.log2(a / m) if a else 0) + (b * np.log2(b / m) if b else 0)
+        return np.sqrt(max(total, 0) / 2)
+
+    refs = {}
+    for lang in words:
+        mine = [t for _, t, x, _ in rows if x == lang]
+        common = sorted(Counter(w for t in mine for w in letters(t)).items(), key=lambda kv: -kv[1])[:40]
+        refs[lang] = (shares(Counter(mark(ch) for t in mine for ch in t)), shares(dict(common)))
+    got = {r["doc_id"]: r for r in quality_rules.quality_rules(docs(spark, rows)).collect()}
+    judged = 0
+    for i, t, lang, _ in rows:
+        hits = [Counter(w for w in letters(t) if w in ref[1]) for ref in refs.values()]
+        by_word = min(distance(shares(c), ref[1]) if c else 1.0 for c, ref in zip(hits, refs.values(), strict=True)) if len(letters(t)) >= 50 else 0.0
+        by_class = min(distance(shares(Counter(map(mark, t))), ref[0]) for ref in refs.values()) if len(t) >= 200 else 0.0
+        if i < 100:  # of rarer words than the commonest 40 only some are listed
+            assert got[i]["word_distance"] == pytest.approx(by_word, abs=1e-9)
+        assert got[i]["class_distance"] == pytest.approx(by_class, abs=1e-9)
+        failed = len(t.split()) < 20 or 100 * got[i]["n_repeat_words"] > 30 * len(t.split())
+        assert got[i]["base_failed"] == failed and got[i]["kept"] == (not failed and got[i]["class_distance"] <= 0.35 and got[i]["word_distance"] <= 0.8)
+        judged += by_word > 0 and by_class > 0
+    assert judged > 15 and not got[100]["kept"]
+
+
 def test_distribution_rules_part_prose_from_junk(spark):
     d, lab = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
     got = quality_rules.quality_rules(d).join(lab, "doc_id").where("not base_failed").toPandas()
@@ -167,6 +321,52 @@ def test_decontamination(spark, odd):
     assert clean.columns == d.columns and sorted(r["doc_id"] for r in clean.collect()) == [3, 4]
     assert decontaminate.contaminated(d, bench.limit(0)).count() == 0 and decontaminate.contaminated(d.limit(0), bench).count() == 0
     assert decontaminate.contaminated(odd, bench).count() == 0
+    assert decontaminate.contaminated(d.union(d), bench).count() == 2 * len(got)  # repeated rows repeat their pairs
+
+
+def naive_tiles(item, doc, least):
+    """Marks the longest common run of unmarked words, earliest in item, then doc, until none is long enough."""
+    free_a, free_b, found = [True] * len(item), [True] * len(doc), []
+    while True:
+        best = (least - 1, 0, 0)
+        for i in range(len(item)):
+            for j in range(len(doc)):
+                n = 0
+                while i + n < len(item) and j + n < len(doc) and item[i + n] == doc[j + n] and free_a[i + n] and free_b[j + n]:
+                    n += 1
+                if n > best[0]:
+                    best = (n, i, j)
+        if best[0] < least:
+            return found
+        n, i, j = best
+        found.append((i, j, n))
+        for k in range(n):
+            free_a[i + k] = free_b[j + k] = False
+
+
+def test_decontamination_equals_naive_tiling(spark):
+    """Random texts of few words, so that windows repeat; hot seeds are split."""
+    rng = np.random.default_rng(11)
+    text = lambda n, k: " ".join(f"t{x}" for x in rng.integers(0, k, n))
+    items = [(i, text(int(rng.integers(6, 30)), 3), "x") for i in range(12)] + [(50, "spam " * 40, "x")]
+    rows = [(i, text(int(rng.integers(0, 60)), 3), "en", "a") for i in range(40)] + [(90, "spam " * 300, "en", "a"), (91, None, None, None)]
+    rows += [(100 + i, f"{items[0][1]} x{i}", "en", "a") for i in range(30)]
+    d = docs(spark, rows).withColumn("found_key", F.lit(1)).withColumn("row_key", F.lit("x"))
+    bench = spark.createDataFrame(items, "item_id long, text string, seeds string")
+    want = {}
+    for i, t, *_ in rows:
+        for k, item, _ in items:
+            found = naive_tiles(item.split(), (t or "").split(), 5)
+            if 2 * sum(n for *_, n in found) >= len(item.split()):
+                want[i, k] = (sum(n for *_, n in found), len(found))
+    for params in (decontaminate.TilingParams(), decontaminate.TilingParams(hot=40)):
+        got = {(r["doc_id"], r["item_id"]): (r["tiled_tokens"], r["n_tiles"]) for r in decontaminate.contaminated(d, bench, params).collect()}
+        assert got == want and len(want) > 50
+    clean = decontaminate.keep_clean(d, bench)
+    assert clean.columns == d.columns and {r["doc_id"] for r in clean.collect()} == {i for i, *_ in rows} - {i for i, _ in want}
+    whole = [np.concatenate(x) for x in zip(*decontaminate.common_runs(*(np.array(v) for v in ([0] * 9, range(9), [0] * 30, range(30))), 5), strict=True)]
+    bands = [np.concatenate(x) for x in zip(*decontaminate.common_runs(*(np.array(v) for v in ([0] * 9, range(9), [0] * 30, range(30))), 5, most=20), strict=True)]
+    assert sorted(zip(*map(list, whole), strict=True)) == sorted(zip(*map(list, bands), strict=True)) and len(whole[0]) == 38
 
 
 def greedy(word, pieces, inner):
@@ -225,6 +425,29 @@ def test_secret_spans(spark):
     assert secret_scan.secret_spans(d.limit(0)).count() == 0 and secret_scan.without_secrets(d.limit(0)).count() == 0
 
 
+def test_secret_spans_by_owners_and_repositories(spark):
+    """A value's owners and repositories decide whether a further span is added; switching the verdict off changes both."""
+    value = "Zx9_Ab12-Cd34Ef56Gh78Ij90Kl"
+    rows = [(1, f"see {value}", "en", "a"), (2, f"and {value}!", "de", "a")]
+    copied = [(10 + i, f"see {value}q", "en", f"s{i}") for i in range(3)]
+    spread = [(20 + i, f"see {value}r", f"l{i}", "one") for i in range(5)]
+    d = docs(spark, [*rows, *copied, *spread, (30, "x" * 40 + " MANY1234CAPITALSONLY5678HERE90 none", "en", "a")])
+    got = {r["doc_id"]: (r["spans"], r["n_live"], r["n_copied"]) for r in secret_scan.secret_spans(d).collect()}
+    assert got[1] == ("mixed:4:31", 1, 0) and got[2] == ("mixed:4:31", 1, 0) and got[30] == ("", 0, 0)
+    assert all(got[i] == ("", 0, 1) for i in (10, 11, 12, 20, 21, 22, 23, 24))
+    open_ = {r["doc_id"]: r["spans"] for r in secret_scan.secret_spans(d, widely=99, spread=99).collect()}
+    assert all(open_[i] == "mixed:4:32" for i in (10, 11, 12, 20, 21, 22, 23, 24))
+
+
+def test_secret_spans_in_very_long_texts(spark):
+    """Spans of several parts of the walk, schemes and users of any length."""
+    text = "é " + " ".join(f"k{'=' * (i % 3)} {i:016x}" for i in range(1500)) + f" {'s' * 40}://{'u' * 100}:pass12word@host"
+    r = secret_scan.secret_spans(docs(spark, [(1, text, "en", "a")])).first()
+    base = base_spans(text)
+    assert r["n_hex"] == 1500 and r["base_sha256"] == hashlib.sha256(",".join(base).encode()).hexdigest()
+    assert [x for x in r["spans"].split(",") if x not in base] == [f"url:{text.index('://')}:{text.index('@') + 1}"]
+
+
 def test_schedule_keeps_within_one_block():
     for weights in ({"a": 5.0, "b": 3.0, "c": 1.0, "d": 0.4}, {"a": 1.0}, {str(i): 1.0 + i for i in range(17)}):
         own = mixing.shares(weights, 400)
@@ -236,6 +459,54 @@ def test_schedule_keeps_within_one_block():
             assert all(abs(given[x] - own[x] * t / 400) < 1 for x in own)
 
 
+def plain_phases(blocks, weights, cycle):
+    """The slots one by one: at each, of the released blocks the one due first; shares anew where a source has no block for its slot."""
+    left, done, out = {s: n for s, n in blocks.items() if n}, dict.fromkeys(blocks, 0), []
+    while left:
+        own = mixing.shares({s: weights[s] for s in left}, max(cycle, 4 * len(left)))
+        size, given, t = sum(own.values()), dict.fromkeys(left, 0), 0
+        while True:
+            due = {s: (-(-(given[s] + 1) * size // own[s]), s) for s in left if given[s] * size // own[s] <= t}
+            s = min(due, key=due.get)
+            if given[s] == left[s]:
+                break
+            out.append((s, done[s] + given[s]))
+            given[s] += 1
+            t += 1
+        for s in list(left):
+            done[s] += given[s]
+            left[s] -= given[s]
+            if not left[s]:
+                del left[s]
+    return out
+
+
+def test_schedule_equals_a_plain_scheduler():
+    rng = np.random.default_rng(4)
+    for _ in range(25):
+        n = int(rng.integers(1, 9))
+        blocks = {f"s{i}": int(rng.integers(0, 150)) for i in range(n)}
+        weights = {s: float(rng.random() + 0.01) for s in blocks}
+        slots = {}
+        for s, block, share, slot, cycle, times in mixing.phases(blocks, weights, 20):
+            for r in range(times):
+                assert slot + r * cycle not in slots
+                slots[slot + r * cycle] = (s, block + r * share)
+        assert [slots[t] for t in range(len(slots))] == plain_phases(blocks, weights, 20)
+
+
+def test_mixing_of_very_many_sources(spark):
+    """5,000 sources of few blocks beside a hot one: no more slots are planned than there are blocks."""
+    blocks = {f"s{i}": 1 + i % 5 for i in range(5000)} | {"hot": 7000}
+    plan = list(mixing.phases(blocks, mixing.target_weights(blocks, 0.5), 1000))
+    assert sum(p[5] for p in plan) == sum(blocks.values()) and len(plan) <= sum(blocks.values())
+    rows = spark.range(20_000).select(F.col("id").alias("doc_id"), F.when(F.col("id") % 3 == 0, F.lit("hot")).otherwise(F.concat(F.lit("s"), F.col("id") % 5000)).alias("source"))
+    got = mixing.mixed(rows, params=mixing.MixParams(block=4)).toPandas()
+    assert len(got) == 20_000 and got.doc_id.is_unique and got.mix_order.is_unique
+    slots = got.groupby("mix_slot").source.nunique()
+    assert (slots == 1).all() and sorted(slots.index) == list(range(len(slots)))
+
+
 def test_mixing_gives_each_row_once(spark):
     rows = [(i, "t", "en", "hot" if i % 3 else f"s{i % 5}") for i in range(2000)] + [(5000, None, None, None), (1, "t", "en", "hot")]
     d = docs(spark, rows).withColumn("mix_slot", F.lit("mine"))
@@ -271,6 +542,31 @@ def test_html_extraction(spark):
     assert html_extract.extracted(frame.limit(0)).count() == 0
 
 
+def test_templates_alone_find_the_article(spark):
+    """Without marks and rules the count decides: against a plain count of each host's blocks over pages of different text."""
+    rng = np.random.default_rng(6)
+    pages, want = [], {}
+    for i in range(60):
+        host = ("a", "b", "small")[0 if i < 30 else 1 if i < 57 else 2]
+        site = [f"<div><ul><li>{host} home<li>{host} about</ul></div>", f"<p>{host} slogan</p>", f"<div>made by {host}</div>"]
+        own = [f"text {i} {rng.integers(10**6)}" for _ in range(3)] + ([f"{host} seldom"] if i % 15 == 0 else [])
+        pages.append((i, f"http://{host}.org/{i}", f"<html><body>{site[0]}{site[1]}" + "".join(f"<div><p>{t}</p></div>" for t in own) + f"{site[2]}</body></html>"))
+        mine = own if host != "small" else [f"{host} home", f"{host} about", f"{host} slogan", *own, f"made by {host}"]
+        want[i] = "\n".join(mine)
+    pages += [(100 + i, pages[0][1], pages[0][2]) for i in range(9)]  # copies of one page don't make its text a template
+    frame = spark.createDataFrame(pages, "page_id long, url string, html string")
+    alone = html_extract.ExtractParams(rules=False, marks=False)
+    got = {r["page_id"]: r["text"] for r in html_extract.extracted(frame, alone).collect()}
+    assert got == want | {100 + i: want[0] for i in range(9)}
+    off = html_extract.ExtractParams(rules=False, marks=False, min_pages=10**9)
+    assert all("slogan" in r["text"] for r in html_extract.extracted(frame, off).collect())
+
+
+def test_removed_inline_elements_part_no_block():
+    blocks, _ = html_extract.walk('<article><p>one <span class="ad">buy</span> two<button>go<div>x</div></button> three</p><aside>no</aside><p>four</article>')
+    assert blocks == ["one two three", "four"]
+
+
 def test_url_filter_is_exact(spark):
     listed = spark.createDataFrame([(f"bad{i}.net",) for i in range(400)] + [("elsewhere.org",), (None,)], "domain string")
     urls = [f"http://{s}{k}{i}.net/p" for i in range(400) for k in ("bad", "good") for s in ("", "www.")] + [None, "no scheme", "://", "HTTP://Example.ORG/es/1?x", "http://a.example.org/en/17#t", "http://a.com/fr/2", "http://a.com/de", "http://a.com/de/", "http://x.com", "http://org", "http://org/"]
@@ -280,4 +576,8 @@ def test_url_filter_is_exact(spark):
         assert got[i]["verdict"] == ("block" if "bad" in urls[i] else "allow")
     tail = [(got[i]["host"], got[i]["path"], got[i]["rule"], got[i]["verdict"]) for i in range(1600, len(urls))]
     assert tail == [("", "", None, "allow")] * 3 + [("example.org", "/es/1", "example.org/es/", "block"), ("a.example.org", "/en/17", "example.org/en/1", "block"), ("a.com", "/fr/2", "com/fr/", "allow"), ("a.com", "/de", None, "allow"), ("a.com", "/de/", "com/de/", "block"), ("x.com", "", None, "allow"), ("org", "", None, "allow"), ("org", "/", "org/", "allow")]
+    by_join = url_filter.judged(pages, listed, params=url_filter.CascadeParams(most_bytes=1))
+    assert sorted(map(str, by_join.collect())) == sorted(map(str, url_filter.judged(pages, listed).collect()))  # a list too large for a cascade
+    twice = url_filter.judged(pages.union(pages), listed).groupBy("page_id", "verdict").count().collect()
+    assert len(twice) == len(urls) and all(r["count"] == 2 for r in twice)
     assert url_filter.judged(pages.limit(0), listed).count() == 0 and url_filter.judged(pages, listed.limit(0)).where("verdict = 'block'").count() == 3

@@ -60,6 +60,27 @@ def test_stages_one_by_one(spark):
     assert set(ran.doc_id) == left and list(ran.columns) == [*columns, "mix_slot", "mix_order"]
 
 
+def test_pipeline_on_odd_tables(spark, tmp_path):
+    """Null and empty texts, null and repeated ids, columns with the operators' own names, and empty tables."""
+    text = lambda i: " ".join(f"word{i}x{j}" for j in range(30))
+    rows = [(i, text(i), "en", f"s{i % 3}", 1, f"k{i}", "x", 0, "r", 1.0) for i in range(12)]
+    rows += [(50, None, None, None, None, None, None, None, None, None), (51, "", "en", "s0", 0, None, None, None, None, None), (None, text("none"), "en", "s1", 1, None, None, None, None, None), rows[0]]
+    schema = "doc_id long, text string, lang string, source string, n_chars long, row_key string, found_key string, uid long, own string, score double"
+    labels = "doc_id long, quality int, toxic int"
+    for name, docs in (("odd", rows), ("empty", [])):
+        d = f"file://{tmp_path}/{name}"
+        spark.createDataFrame(docs, schema).write.parquet(f"{d}/documents.parquet")
+        spark.createDataFrame([], labels).write.parquet(f"{d}/labels.parquet")
+        spark.createDataFrame([(1, text(3)), (2, None)] if docs else [], "item_id long, text string").write.parquet(f"{d}/benchmark.parquet")
+        got = corpus_pipeline.run(spark, d).toPandas()
+        assert list(got.columns) == [*spark.createDataFrame([], schema).columns, "mix_slot", "mix_order"]
+        if docs:
+            ids = sorted(got.doc_id.fillna(-1).astype(int))
+            assert set(ids) <= {-1, *range(12), 50, 51} and 50 in ids and 51 in ids and 3 not in ids and len(ids) == len(set(ids))
+        else:
+            assert len(got) == 0
+
+
 @pytest.mark.parametrize("name", sorted(SQL))
 def test_sql_twins(spark, name):
     con = duckdb.connect()
