@@ -74,7 +74,7 @@ def common_runs(item_seed: np.ndarray, item_at: np.ndarray, doc_seed: np.ndarray
         yield np.diff(np.append(begin, len(i))) - 1 + least, i[begin], i[begin] + diagonal[begin]
 
 
-def tiles(item_seed: np.ndarray, item_at: np.ndarray, doc_seed: np.ndarray, doc_at: np.ndarray, least: int) -> list[tuple[int, int, int]]:
+def tiled(item_seed: np.ndarray, item_at: np.ndarray, doc_seed: np.ndarray, doc_at: np.ndarray, least: int) -> list[tuple[int, int, int]]:
     """(start in item, start in doc, length) of the tiles, longest first; among equals the earliest in item, then doc."""
     if not len(item_at) or not len(doc_at):
         return []
@@ -97,6 +97,13 @@ def tiles(item_seed: np.ndarray, item_at: np.ndarray, doc_seed: np.ndarray, doc_
     return found
 
 
+def tiles(item: np.ndarray, doc: np.ndarray, least: int) -> list[tuple[int, int, int]]:
+    """``tiled`` for two sequences of token hashes."""
+    a, b = kernel.window_hashes(item, least), kernel.window_hashes(doc, least)
+    kinds = np.unique(np.concatenate([a, b]))
+    return tiled(np.searchsorted(kinds, a), np.arange(len(a)), np.searchsorted(kinds, b), np.arange(len(b)), least)
+
+
 def _seeds_of_items(items: DataFrame, params: TilingParams) -> DataFrame:
     """(item_id, n_tokens, seeds) of each item that has a seed."""
 
@@ -191,7 +198,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, params: TilingParams = T
         for batch in batches:
             covered, count = np.zeros(batch.num_rows, np.int64), np.zeros(batch.num_rows, np.int64)
             for r in range(batch.num_rows):
-                found = tiles(*spread(batch.column("item_at"), r), *spread(batch.column("doc_at"), r), params.seed)
+                found = tiled(*spread(batch.column("item_at"), r), *spread(batch.column("doc_at"), r), params.seed)
                 covered[r], count[r] = sum(x[2] for x in found), len(found)
             size = batch.column("n_tokens").to_numpy()
             share = covered / np.maximum(size, 1)
