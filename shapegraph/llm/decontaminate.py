@@ -206,8 +206,8 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, params: TilingParams = T
             yield out.filter(pa.array(share >= params.coverage))
 
     kind = items.schema["item_id"].dataType.simpleString()
-    tiled = pairs.select("row", "item_id", "n_tokens", "doc_at", "item_at").mapInArrow(tile, f"row long, item_id {kind}, n_item_tokens long, tiled_tokens long, n_tiles long, coverage double")
-    return tiled.join(near.select("row", "doc_id", "row_key"), "row").select("doc_id", "item_id", "n_item_tokens", "tiled_tokens", "n_tiles", "coverage", "row_key")
+    covered_pairs = pairs.select("row", "item_id", "n_tokens", "doc_at", "item_at").mapInArrow(tile, f"row long, item_id {kind}, n_item_tokens long, tiled_tokens long, n_tiles long, coverage double")
+    return covered_pairs.join(near.select("row", "doc_id", "row_key"), "row").select("doc_id", "item_id", "n_item_tokens", "tiled_tokens", "n_tiles", "coverage", "row_key")
 
 
 def keep_clean(docs: DataFrame, benchmark: DataFrame, params: TilingParams = TilingParams()) -> DataFrame:
