@@ -8,7 +8,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.planner import connected_order
+from ..plans.planner import Stats, connected_order, sized_order
 from ..plans.query import Atom, PatternQuery, is_constant
 from ..storage import fresh_path, kept
 
@@ -42,24 +42,26 @@ def join_all(q: PatternQuery, fetch: Callable[[Atom], DataFrame], order: list[At
 class PerProperty:
     """A two-column table for each property (a folder each); all triples of every query label are loaded and joined.
 
-    Atoms are joined smallest table first, by the tables' row counts, or in the order given.
+    Atoms are joined in the order with the fewest estimated rows, by the tables' row counts and distinct ends, or in the order given.
     """
 
     def __init__(self, triples: DataFrame, write: bool = True):
         self.triples = kept(triples.select("s", "o", "p").sortWithinPartitions("s"), ("p",)) if write else triples
-        self._counts: dict[str, float] | None = None
+        self._stats: dict[str, Stats] | None = None
 
-    def label_counts(self) -> dict[str, float]:
-        if self._counts is None:
-            self._counts = {r["p"]: float(r["count"]) for r in self.triples.groupBy("p").count().collect()}
-        return self._counts
+    def statistics(self) -> dict[str, Stats]:
+        """Gathered once, over all tables."""
+        if self._stats is None:
+            rows = self.triples.groupBy("p").agg(F.count("*").alias("n"), F.approx_count_distinct("s").alias("s"), F.approx_count_distinct("o").alias("o")).collect()
+            self._stats = {r["p"]: Stats(r["n"], r["s"], r["o"]) for r in rows}
+        return self._stats
 
     def scan(self, p: str) -> DataFrame:
         return self.triples.where(F.col("p") == p).select("s", "o")
 
     def run(self, q: PatternQuery, order: str = "stats") -> DataFrame:
-        cost = {a: self.label_counts().get(a.p, 0.0) for a in q.atoms} if order == "stats" else None
-        return join_all(q, lambda a: self.scan(a.p), connected_order(q.atoms, cost))
+        ordered = sized_order(q.atoms, {a: self.statistics().get(a.p, Stats(0, 0, 0)) for a in q.atoms}) if order == "stats" else connected_order(q.atoms)
+        return join_all(q, lambda a: self.scan(a.p), ordered)
 
 
 class MergeJoined:

@@ -2,15 +2,16 @@
 
 A data vertex has one block, so a partial data match belongs to one match class, and classes never overlap.
 The set-wise form joins all classes in one plan. Matches are the join of what each core atom may have, so a data
-match whose atoms all have a pair of blocks that some match gives them has a match as a whole: it is enough to
-keep, at each atom's scan and before any join, the triples whose pair of blocks is some class's. The
+match whose atoms all have a pair of blocks that some match gives them has a match as a whole. What the join of the
+data doesn't see to by itself is only that the roots of pruned trees lie in their blocks: that is filtered at one
+scan for each root, before any join. Other pairs of blocks are filtered where that saves half of a scan or more. The
 class-by-class form follows one class at a time; the match-by-match form joins for each match anew.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 from functools import reduce
 from itertools import islice
 
@@ -18,12 +19,14 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.planner import Stats
 from ..plans.prune import PrunedQuery
 from ..plans.query import Atom, PatternQuery, is_constant
 from ..storage import kept
 from .index_graph import ShapeIndex
 from .shape_match import column
 
+SAVING = 0.5  # pairs of blocks are filtered at a scan if they leave at most this share
 IN_LIST = 500  # blocks pushed to a scan as a list; more are joined
 
 
@@ -59,11 +62,13 @@ Retrieve = Callable[..., DataFrame]
 
 @dataclass(frozen=True)
 class Pairs:
-    """The pairs of blocks that the matches give an atom's ends. ``every``: all pairs of its label (and constants), so nothing is to be filtered."""
+    """The pairs of blocks that the matches give an atom's ends. With ``whole`` triples are filtered by the pairs, else by the blocks of ``ends`` only."""
 
     rows: pd.DataFrame  # s_block, o_block
-    every: bool
-    n_edges: float  # triples to be retrieved
+    share: float  # of the label's triples (with its constants) that the pairs leave
+    stats: Stats  # of those triples
+    whole: bool = True
+    ends: tuple[str, ...] = ()
 
     @property
     def s_blocks(self) -> list[str]:
@@ -80,12 +85,28 @@ def pairs_of(p: PrunedQuery, matches: pd.DataFrame, index: ShapeIndex, a: Atom)
     rows = pd.DataFrame({"s_block": matches[column(q, a.s)], "o_block": matches[column(q, a.o)]}).drop_duplicates()
     hit = edges.merge(rows, on=["s_block", "o_block"])
     found = edges
-    n = hit.n_edges
-    for end, count, v in (("s_block", "n_s", a.s), ("o_block", "n_o", a.o)):
+    for end, v in (("s_block", a.s), ("o_block", a.o)):
         if is_constant(v):
             found = found[found[end].isin(rows[end])]
-            n = n / hit[count]
-    return Pairs(rows, len(hit) == len(found), float(n.sum()))
+    ends = (float(hit.groupby(end)[n].max().sum()) for end, n in (("s_block", "n_s"), ("o_block", "n_o")))
+    return Pairs(rows, 1.0 if len(hit) == len(found) else float(hit.n_edges.sum() / found.n_edges.sum()), Stats(float(hit.n_edges.sum()), *ends))
+
+
+def filters(p: PrunedQuery, matches: pd.DataFrame, index: ShapeIndex) -> dict[Atom, Pairs]:
+    """What is filtered at each core atom's scan: pairs of blocks where they leave at most half of it, and for each root of a pruned
+    tree its blocks at the smallest scan that has it, unless an atom's whole pairs see to that."""
+    found = {a: pairs_of(p, matches, index, a) for a in p.core}
+    found = {a: replace(x, whole=x.share <= SAVING) for a, x in found.items()}
+    for v in {stays for _, stays in p.order if any(stays in a.ends for a in p.core)}:
+        own = [a for a in p.core if v in a.ends]
+        if any(found[a].whole for a in own):
+            continue
+        least = min(own, key=lambda a: (found[a].stats.n, p.core.index(a)))
+        end = "s_block" if least.s == v else "o_block"
+        edges = index.local_edges()[least.p]
+        if set(edges[end]) - set(found[least].rows[end]):
+            found[least] = replace(found[least], ends=(*found[least].ends, end))
+    return found
 
 
 def _allowed(q: PatternQuery, a: Atom, matches: DataFrame, index: ShapeIndex, fetch: Retrieve, pairs: Pairs | None) -> DataFrame:
@@ -95,13 +116,17 @@ def _allowed(q: PatternQuery, a: Atom, matches: DataFrame, index: ShapeIndex, fe
         ends = {"s_block": column(q, a.s), "o_block": column(q, a.o)}
         wanted = matches.select(*(F.col(c).alias(end) for end, c in ends.items())).distinct()
         return fetch(a.p, **consts).join(wanted, ["s_block", "o_block"], "left_semi").select("s", "o")
-    if pairs.every:
-        return fetch(a.p, **consts).select("s", "o")
-    s_blocks, o_blocks = pairs.s_blocks, pairs.o_blocks
-    found = fetch(a.p, s_blocks if len(s_blocks) <= IN_LIST else None, o_blocks if len(o_blocks) <= IN_LIST else None, **consts)
-    if len(pairs.rows) < len(s_blocks) * len(o_blocks) or max(len(s_blocks), len(o_blocks)) > IN_LIST:
-        table = index.blocks.sparkSession.createDataFrame(pairs.rows, "s_block string, o_block string")
-        found = found.join(F.broadcast(table), ["s_block", "o_block"], "left_semi")  # at most LOCAL_EDGES short rows
+    few = lambda blocks, end: blocks if (pairs.whole or end in pairs.ends) and len(blocks) <= IN_LIST else None
+    spark, s_blocks, o_blocks = index.blocks.sparkSession, pairs.s_blocks, pairs.o_blocks
+    found = fetch(a.p, few(s_blocks, "s_block"), few(o_blocks, "o_block"), **consts)
+    if pairs.whole:
+        if len(pairs.rows) < len(s_blocks) * len(o_blocks) or max(len(s_blocks), len(o_blocks)) > IN_LIST:
+            table = spark.createDataFrame(pairs.rows, "s_block string, o_block string")
+            found = found.join(F.broadcast(table), ["s_block", "o_block"], "left_semi")  # at most LOCAL_MATCHES short rows
+        return found.select("s", "o")
+    for end, blocks in (("s_block", s_blocks), ("o_block", o_blocks)):
+        if end in pairs.ends and len(blocks) > IN_LIST:
+            found = found.join(F.broadcast(spark.createDataFrame([(x,) for x in blocks], f"{end} string")), end, "left_semi")
     return found.select("s", "o")
 
 

@@ -12,7 +12,7 @@ from ..operators import baselines, match_classes, shape_match
 from ..operators.index_graph import ShapeIndex
 from ..storage import kept
 from . import costs, prune
-from .planner import connected_order
+from .planner import connected_order, sized_order
 from .query import Atom, PatternQuery, parse_pattern, to_sql
 from .scope import LabelScope
 
@@ -74,10 +74,14 @@ class ShapeEngine:
             n_matches, cost = table.count(), {a: self.label_counts().get(a.p, 0.0) for a in p.core}
         else:
             n_matches = len(local)
-            pairs = {a: match_classes.pairs_of(p, local, index, a) for a in p.core} if n_matches else {}
+            pairs = match_classes.filters(p, local, index) if n_matches else {}
             blocks = {v: sorted(set(local[shape_match.column(q, v)])) for v in p.isolated}
-            cost = {a: own.n_edges for a, own in pairs.items()}
-        ordered = list(p.core) if order == "given" else connected_order(p.core, cost if order == "stats" else None, weighed=local is not None)
+        if order == "given":
+            ordered = list(p.core)
+        elif order == "stats" and pairs:
+            ordered = sized_order(p.core, {a: own.stats for a, own in pairs.items()})
+        else:
+            ordered = connected_order(p.core, cost if order == "stats" and local is None else None)
         return Plan(q, p, spark, local, table, n_matches, ordered, pairs, blocks)
 
     def empty(self, q: PatternQuery) -> DataFrame:
