@@ -193,3 +193,22 @@ def test_matches_beyond_one_batch(spark):
     for run, limit in ((match_classes.evaluate, "max_classes"), (match_classes.per_match, "max_matches")):
         for most in (3, matches.count()):
             assert sorted(tuple(r) for r in run(p, matches, ix, list(p.core), **{limit: most}).collect()) == want
+
+
+def test_matches_on_the_driver_equal_joined_ones(spark, monkeypatch):
+    """Above the bound of the driver's copy the same matches come from joins, and the same answers."""
+    rng = random.Random(77)
+    triples = random_graph(rng, 8)
+    t = frame(spark, triples)
+    engine = ShapeEngine(index_graph.ShapeIndex.build(t, LabelScope.of("pq", "r")))
+    queries = [parse_pattern(x) for x in ("x y <- p(x,y), q(y,z), r(w,x)", f"x <- p(x,{triples[0][2]}:0), q(x,y)", "x <- p(x,x), r(x,y), r(z,y)")]
+    for q in queries:
+        p = prune.core(q, engine.index.scope)
+        local = shape_match.match_core_local(p, engine.index)
+        assert {tuple(r) for r in local.itertuples(index=False)} == {tuple(r) for r in shape_match.match_core(p, engine.index).collect()}
+    with monkeypatch.context() as m:
+        m.setattr(index_graph, "LOCAL_EDGES", -1)
+        large = ShapeEngine(index_graph.ShapeIndex(**{k: getattr(engine.index, k) for k in ("scope", "blocks", "edges", "layout", "rounds", "stable", "sizes")}))
+        assert large.index.local_edges() is None
+        for q in queries:
+            assert {tuple(r) for r in large.run(q).collect()} == {tuple(r) for r in engine.run(q).collect()} == brute_answers(triples, q)

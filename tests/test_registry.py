@@ -61,3 +61,14 @@ def test_imports_without_the_optional_part(tmp_path):
             os.symlink(f"{ROOT}/shapegraph/{name}", tmp_path / "shapegraph" / name)
     out = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; n = e.queries(); e.oracle_sql(); print(len(n), any(k.startswith('op1_') for k in n))"], cwd=tmp_path, capture_output=True, text=True, env={**os.environ, "PYTHONPATH": str(tmp_path)})
     assert out.returncode == 0 and out.stdout.split()[1] == "False" and int(out.stdout.split()[0]) > 150, out.stderr
+
+
+def test_approximate_aggregates_keep_their_bounds(spark, sf):
+    """A relative error of 0.02 (three deviations) of distinct counts; a middle whose rank is within 1 in 10,000 of a half."""
+    lines = spark.read.parquet(f"{sf}/lineitem.parquet").toPandas()
+    for r in queries()["agg_approx_distinct"](spark, sf).collect():
+        exact = lines[lines.l_returnflag == r["l_returnflag"]].l_partkey.nunique()
+        assert abs(r["parts"] - exact) <= 3 * 0.02 * exact
+    for r in queries()["agg_approx_percentile"](spark, sf).collect():
+        own = lines[lines.l_returnflag == r["l_returnflag"]].l_extendedprice
+        assert (own < r["middle"]).mean() <= 0.5 + 1e-4 + 1 / len(own) and (own <= r["middle"]).mean() >= 0.5 - 1e-4 - 1 / len(own)
