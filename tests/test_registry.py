@@ -72,3 +72,13 @@ def test_approximate_aggregates_keep_their_bounds(spark, sf):
     for r in queries()["agg_approx_percentile"](spark, sf).collect():
         own = lines[lines.l_returnflag == r["l_returnflag"]].l_extendedprice
         assert (own < r["middle"]).mean() <= 0.5 + 1e-4 + 1 / len(own) and (own <= r["middle"]).mean() >= 0.5 - 1e-4 - 1 / len(own)
+
+
+def test_range_frame_rounds_seconds_as_its_sql(spark, tmp_path):
+    """A day apart by whole seconds cut off, but not by rounded ones, and the other way round; halves go to the even second."""
+    from shapegraph.operators import relational
+
+    duckdb.sql("select i as event_id, 1 as user_id, timestamp '2024-01-01 00:00:00' + to_microseconds(us) as ts from (values (1, 400000), (2, 86400600000), (3, 1600000), (4, 86401400000), (5, 500000), (6, 2500000), (7, 86402500000)) as v(i, us)").write_parquet(str(tmp_path / "events.parquet"))
+    f, sql = relational.OPERATORS["win_range_frame"]
+    want = duckdb.sql(sql.replace("from events", f"from '{tmp_path}/events.parquet'")).fetchall()
+    assert sorted(tuple(r) for r in f(lambda t: spark.read.parquet(f"{tmp_path}/{t}.parquet")).collect()) == sorted(want)
