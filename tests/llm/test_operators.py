@@ -2,6 +2,7 @@
 
 import hashlib
 import re
+import time
 import zlib
 from collections import Counter
 from itertools import combinations
@@ -10,7 +11,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from shapegraph.llm import boosting, decontaminate, html_extract, mixing, quality_classifier, quality_rules, secret_scan, shingle_join, token_counts, toxicity, url_filter
+from shapegraph.llm import boosting, decontaminate, html_extract, mixing, quality_classifier, quality_rules, secret_scan, shingle_join, storage, token_counts, toxicity, url_filter
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, score double, rep long, spans string, uid long, block int"
 LONG = " ".join(f"w{i % 977}x{i}" for i in range(30_000))
@@ -114,6 +115,36 @@ def test_jaccard_join_counts_all_links(spark):
     assert {r["doc_id"]: r["n_links"] for r in got} == {i: want[s] for i, s in sets.items()}
 
 
+def test_jaccard_join_holds_no_texts_and_prefixes(spark):
+    """What stays in the shared folder are short rows; shuffle files go as the write that made them ends."""
+    files = lambda: {x for x in spark._jsc.sc().env().blockManager().diskBlockManager().getAllFiles().mkString("\n").split("\n") if x.endswith(".data")}
+    before = files()
+    found = storage.kept(spark.range(1000).repartition(3).groupBy((F.col("id") % 7).alias("k")).count())
+    until = time.time() + 5
+    while files() - before and time.time() < until:
+        time.sleep(0.1)
+    assert not files() - before and found.count() == 7
+    assert spark.conf.get(storage._CLEANUP, None) is None
+    storage.dropped(found)
+    before = len(storage._KEPT)
+    base = [f"b{i}" for i in range(60)]
+    rows = [(i, " ".join([*base[: i % 20], f"z{i}", *base[i % 20 :]]), "en", "a") for i in range(30)]
+    got = shingle_join.near_duplicates(docs(spark, rows), shingle_join.JoinParams(small_group=6, cells=1 << 14))
+    columns = {c for _, path in storage._KEPT[before:] for c in spark.read.parquet(path).columns}
+    assert "component" in columns and not columns & {"prefix", "text", "packed"}
+    assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in got.collect()} == brute_components([(i, t) for i, t, _, _ in rows])
+
+
+def test_texts_come_whole(spark):
+    """Every text of a wanted id, of a table with more ids than marks, repeats and odd texts; hardly any other."""
+    odd = [(-1, None), (-2, ""), (-3, "\u00e9\u4e2d\n" * 50_000), (-3, "another text of one id"), (-4, "same"), (-4, "same"), (None, "no id")]
+    texts = spark.createDataFrame([*odd, *((i, f"text {i}") for i in range(500))], "doc_id long, text string")
+    ids = spark.createDataFrame([(i,) for i in (-1, -2, -3, -4, 7, 7, 12345)], "doc_id long")
+    got = [(r["doc_id"], shingle_join._unpacked(r["packed"]).decode()) for r in shingle_join.texts_of(ids, 7, texts).collect()]
+    assert sorted(x for x in got if x[0] < 0 or x[0] == 7) == sorted([*((i, t or "") for i, t in odd if i is not None), (7, "text 7")])
+    assert len(got) < 20
+
+
 def test_classifier_on_odd_rows(spark, odd):
     labels = spark.createDataFrame([(1, 1, 0), (2, 0, 1), (None, 1, 1), (7, None, None), (99, 1, 0)], "doc_id long, quality int, toxic int")
     for module, threshold in ((quality_classifier.quality_scores, 0.5), (toxicity.toxicity_scores, 0.7)):
